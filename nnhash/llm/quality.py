@@ -7,6 +7,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .common import small_batches
 from .hashing import HashedWords
@@ -111,7 +112,7 @@ def grade(docs: DataFrame, model: Ordinal, tail: float | None = None, least: flo
     at_least = model.grades[-1] if tail is None else tail
     keep = [c for c in docs.columns if c not in ("expected_grade", "tail_probability", "selected")]
     rows = docs.select(*keep)
-    kind = rows.schema.add("expected_grade", "double").add("tail_probability", "double").add("selected", "boolean")
+    kind = T.StructType([*rows.schema.fields, T.StructField("expected_grade", T.DoubleType()), T.StructField("tail_probability", T.DoubleType()), T.StructField("selected", T.BooleanType())])
 
     def of(batches):
         model = sent.value
