@@ -19,13 +19,13 @@ def embedding_vectors(embeddings: DataFrame) -> DataFrame:
     return embeddings.select(F.col("vec_id").alias("id"), F.col("embedding").cast("array<double>").alias("vec"))
 
 
-def lineitem_columns(lineitem: DataFrame) -> DataFrame:
+def lineitem_columns(lineitem: DataFrame, key: Column | None = None) -> DataFrame:
     """The pricing vector with its correlated parts: net, gross; the order key stays for splits."""
     net = F.col("l_extendedprice") * (1 - F.col("l_discount"))
     day = F.datediff(F.col("l_shipdate").cast("date"), F.lit("1992-01-01").cast("date")).cast("double")
     vec = F.array("l_quantity", F.col("l_extendedprice") / 1000, net / 1000, net * (1 + F.col("l_tax")) / 1000, F.col("l_discount") * 100, F.col("l_tax") * 100, day / 100, _flag("l_returnflag", "A"), _flag("l_returnflag", "R"), _flag("l_linestatus", "F"), F.col("l_linenumber").cast("double"))
     # rows have no key of their own: a hash of all that tells them apart
-    key = F.xxhash64("l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_extendedprice")
+    key = key if key is not None else F.xxhash64("l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_extendedprice")
     return lineitem.select(key.alias("id"), vec.alias("vec"), "l_orderkey")
 
 

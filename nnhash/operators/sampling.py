@@ -38,7 +38,8 @@ def sample_queries(objects: DataFrame, count: int | None = None, rate: float = 0
 
 def pick_order() -> Column:
     """A pseudo-random order of pairs that SQL can compute too."""
-    return F.pmod(F.col("id") * 7919 + F.col("qid") * 104729, F.lit(1000003))
+    small = lambda c: F.pmod(F.col(c), F.lit(1000003))  # noqa: E731  products of any ids stay in range
+    return F.pmod(small("id") * 7919 + small("qid") * 104729, F.lit(1000003))
 
 
 def near_pairs(objects: DataFrame, queries: DataFrame, k: int, keep: int = 10, search=None, metric: str = "l2") -> DataFrame:
@@ -53,7 +54,7 @@ def far_pairs(objects: DataFrame, queries: DataFrame, k: int, c: float = 5, keep
     """``keep`` objects outside the c*k nearest of each query, from a pool of ``pool`` objects (least hashes of the
     id), by the pair order. inner: the c*k nearest, if known already."""
     inner = inner if inner is not None else exact_knn(objects, queries, round(c * k), metric)
-    some = objects.select("id").orderBy(F.pmod(F.col("id") * 7919, F.lit(1000003)), "id").limit(pool)
+    some = objects.select("id").orderBy(F.pmod(F.pmod("id", F.lit(1000003)) * 7919, F.lit(1000003)), "id").limit(pool)
     both = queries.select("qid").crossJoin(F.broadcast(some)).where("qid <> id")  # a bounded sample times a bounded pool
     outside = both.join(inner.select("qid", "id"), ["qid", "id"], "left_anti")
     w = Window.partitionBy("qid").orderBy(pick_order(), "id")
