@@ -6,30 +6,31 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.functions import udtf
 
 from .distance import dist_udf
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def nn_hit_share(a: pd.Series, b: pd.Series, planes: pd.Series) -> pd.Series:
     x = (a.to_numpy(np.int64) ^ b.to_numpy(np.int64)).view(np.uint64)
     return pd.Series(1 - np.bitwise_count(x) / planes.to_numpy(float))
 
 
-@F.pandas_udf("array<double>")
+@F.pandas_udf(T.ArrayType(T.DoubleType()))
 def nn_gram(v: pd.Series) -> np.ndarray:
     """Flattened sum of outer products of a group's vectors."""
     x = np.stack(v.to_numpy())
     return (x.T @ x).ravel().tolist()
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def nn_recall(hit: pd.Series, k: pd.Series) -> float:
     return float(hit.sum() / k.iloc[0])
 
 
-@F.pandas_udf("long")
+@F.pandas_udf(T.LongType())
 def nn_code(sig: pd.Series, planes: pd.Series) -> pd.Series:
     """The bucket that the given planes' bits of a signature make."""
     s = sig.to_numpy(np.int64)
@@ -40,7 +41,7 @@ def nn_code(sig: pd.Series, planes: pd.Series) -> pd.Series:
     return pd.Series(out)
 
 
-@udtf(returnType="probe_no int, bucket long")
+@udtf(returnType=T.StructType([T.StructField("probe_no", T.IntegerType()), T.StructField("bucket", T.LongType())]))
 class NnProbe:
     """Buckets of a query in one table by its margins: its own first, then the ones next likely."""
 
@@ -54,7 +55,7 @@ class NnProbe:
             yield n, int("".join(map(str, bits)), 2)
 
 
-@udtf(returnType="table_no int, bucket long")
+@udtf(returnType=T.StructType([T.StructField("table_no", T.IntegerType()), T.StructField("bucket", T.LongType())]))
 class NnCodes:
     """All table codes of a signature; layout: the planes of each table."""
 

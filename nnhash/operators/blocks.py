@@ -41,7 +41,7 @@ def collect_vectors(df: DataFrame, limit_bytes: int = 1 << 30) -> tuple[np.ndarr
         raise ValueError(f"{row['n']} vectors of {row['d']} numbers are too many for the driver")
     t = df.select(*df.columns[:1], "vec").toArrow()
     ids = t.column(0).to_numpy()
-    x = np.array(t["vec"].to_pylist(), float).reshape(len(ids), -1)
+    x = np.array(t["vec"].to_pylist(), float).reshape(len(ids), row["d"] or 0)
     order = np.argsort(ids, kind="stable")
     return ids[order], x[order]
 

@@ -85,9 +85,20 @@ def candidates(hits: DataFrame, max_candidates: int | None = None) -> DataFrame:
     return c.withColumn("__n", F.row_number().over(w)).where(F.col("__n") <= max_candidates).drop("__n")
 
 
-def verify(cand: DataFrame, objects: DataFrame, queries: DataFrame, metric: str = "l2") -> DataFrame:
-    """(qid, id, dist): distances in the original space. Candidate ids travel to the vectors; a query's vector is
-    looked up in the task."""
+def _top(q: np.ndarray, ids: np.ndarray, d: np.ndarray, k: int | None) -> np.ndarray:
+    """Positions of the best k of each query, or of all."""
+    order = np.lexsort((ids, np.round(d, 9), q))
+    if k is None:
+        return order
+    s = q[order]
+    first = np.flatnonzero(np.concatenate([[True], s[1:] != s[:-1]]))
+    place = np.arange(len(s)) - np.repeat(first, np.diff(np.append(first, len(s))))
+    return order[place < k]
+
+
+def _measured(asked: DataFrame, objects: DataFrame, queries: DataFrame, metric: str, k: int | None, exclude_self: bool = False) -> DataFrame:
+    """(qid, id, dist) for rows (id, qids): an object's vector meets all its queries at once, whose vectors the task
+    holds, and with k each task passes on the best k of a query only. A query named twice for an object counts once."""
     sc = objects.sparkSession.sparkContext
     blocks = query_blocks(queries)
     ids = np.concatenate([b[0] for b in blocks]) if blocks else np.zeros(0, np.int64)
@@ -95,17 +106,56 @@ def verify(cand: DataFrame, objects: DataFrame, queries: DataFrame, metric: str
     sent = sc.broadcast((ids, x))
 
     def of(batches):
-        ids, x = sent.value
-        for b in batches:
-            if b.num_rows:
-                at = np.searchsorted(ids, b.column(0).to_numpy())
-                yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(np.round(dist_rows(metric, x[at], block_of(b.column(2))), 15))], ["qid", "id", "dist"])
-
-    return cand.join(objects.select("id", "vec"), "id").select("qid", "id", "vec").mapInArrow(of, "qid long, id long, dist double")
+        qids, x = sent.value
+        held = [np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0)]
+
+        def out(at):
+            return pa.RecordBatch.from_arrays([pa.array(qids[held[0][at]]), pa.array(held[1][at]), pa.array(held[2][at])], ["qid", "id", "dist"])
+
+        for whole in batches:
+            for s in range(0, whole.num_rows, 500):
+                b = whole.slice(s, 500)
+                lists = b.column(1)
+                row = np.repeat(np.arange(b.num_rows), lists.value_lengths().to_numpy(zero_copy_only=False))
+                q = np.searchsorted(qids, lists.flatten().to_numpy(zero_copy_only=False))
+                pair = np.unique(row * np.int64(max(1, len(qids))) + q)
+                row, q = pair // max(1, len(qids)), pair % max(1, len(qids))
+                own = b.column(0).to_numpy()[row]
+                if exclude_self:
+                    keep = own != qids[q]
+                    row, q, own = row[keep], q[keep], own[keep]
+                d = np.round(dist_rows(metric, x[q], block_of(b.column(2))[row]), 15)
+                held = [np.concatenate([a, c]) for a, c in zip(held, (q, own, d), strict=True)]
+                if len(held[0]) > 500_000:
+                    at = _top(*held, k)
+                    if k is None:
+                        yield out(at)
+                        at = at[:0]
+                    held = [a[at] for a in held]
+        if len(held[0]):
+            yield out(_top(*held, k))
+
+    return asked.join(objects.select("id", "vec"), "id").select("id", "qids", "vec").mapInArrow(of, "qid long, id long, dist double")
+
+
+def verify(cand: DataFrame, objects: DataFrame, queries: DataFrame, metric: str = "l2", k: int | None = None) -> DataFrame:
+    """(qid, id, dist) of candidates (qid, id): distances in the original space."""
+    return _measured(cand.groupBy("id").agg(F.collect_list("qid").alias("qids")), objects, queries, metric, k)
 
 
 def search(index: Index, objects: DataFrame, queries: DataFrame, k: int, metric: str = "l2", probes: int = 1, max_candidates: int | None = None, exclude_self: bool = False) -> DataFrame:
-    """(qid, id, dist, rank): the best k of each query's candidates."""
-    cand = candidates(collisions(index, queries, probes), max_candidates)
-    cand = cand.where("qid <> id") if exclude_self else cand
-    return ranked(verify(cand, objects, queries, metric), k)
+    """(qid, id, dist, rank): the best k of each query's candidates.
+
+    The queries of a bucket travel as one list: an index row meets them all in one join row, an object gathers its
+    lists, and its vector is read once. With a budget the candidates are counted first.
+    """
+    if max_candidates is not None:
+        cand = candidates(collisions(index, queries, probes), max_candidates)
+        cand = cand.where("qid <> id") if exclude_self else cand
+        return ranked(verify(cand, objects, queries, metric, k), k)
+    codes = query_codes(index, queries, probes)
+    lists = codes.groupBy("table_no", "bucket").agg(F.collect_list("qid").alias("qids"))
+    small = codes.count() <= 2_000_000
+    hit = index.rows.join(F.broadcast(lists) if small else lists, ["table_no", "bucket"])
+    asked = hit.groupBy("id").agg(F.flatten(F.collect_list("qids")).alias("qids"))
+    return ranked(_measured(asked, objects, queries, metric, k, exclude_self), k)

@@ -360,5 +360,5 @@ WORKLOADS = {
 }
 
 
-def run(name: str, spark: SparkSession, sf_dir: str, **grid) -> DataFrame:
-    return WORKLOADS[name](spark, sf_dir, **grid)
+def run(number: str, spark: SparkSession, sf_dir: str, **grid) -> DataFrame:
+    return WORKLOADS[number](spark, sf_dir, **grid)

@@ -31,12 +31,13 @@ def with_time(events: DataFrame) -> DataFrame:
     return events.withColumn("ts", F.col("ts").cast("timestamp"))
 
 
-def drift_monitor(events: DataFrame, watermark: str = "1 hour", window: str = "1 day", slide: str | None = None, gap: str | None = None, key: str = "event_type", value: str = "value") -> DataFrame:
+def drift_monitor(events: DataFrame, watermark: str | None = "1 hour", window: str = "1 day", slide: str | None = None, gap: str | None = None, key: str = "event_type", value: str = "value") -> DataFrame:
     """(start, key, n, mean, dev): windowed statistics of a value, tumbling, sliding or by sessions; late rows beyond
-    the watermark are dropped. Works on streams and, without effect of the watermark, on tables."""
+    the watermark are dropped. Works on streams and, without effect of the watermark, on tables; no watermark is set
+    where it is None, as for a stream that has one."""
     w = F.session_window("ts", gap) if gap else F.window("ts", window, slide) if slide else F.window("ts", window)
-    e = with_time(events)
-    e = e.withWatermark("ts", watermark) if e.isStreaming else e
+    e = with_time(events) if watermark else events
+    e = e.withWatermark("ts", watermark) if e.isStreaming and watermark else e
     return e.groupBy(w.alias("w"), F.col(key).alias("key")).agg(F.count("*").alias("n"), F.avg(value).alias("mean"), F.stddev_pop(value).alias("dev")).select(F.col("w.start").alias("start"), "key", "n", "mean", "dev")
 
 
