@@ -53,7 +53,7 @@ class Myers:
     def best(self, text: str, most: int) -> int:
         """The least distance, or ``most`` + 1 if it is above ``most``."""
         ones, top = (1 << self.n) - 1, 1 << (self.n - 1)
-        up, down, score, best = ones, 0, self.n, most + 1
+        up, down, score, best = ones, 0, self.n, min(self.n, most + 1)  # an empty substring is n edits away
         get = self.peq.get
         for c in text:
             eq = get(c, 0)

@@ -92,6 +92,8 @@ def repeated_starts(text: np.ndarray, room: np.ndarray, length: int) -> np.ndarr
     n = len(text)
     bucket = np.full(n, -1, np.int64)
     key, k = text.astype(np.uint64), 1
+    if n < length:
+        return np.zeros(0, np.int64)
     while k < 8:  # the first buckets: equal 8-grams
         key[: n - k] = (key[: n - k] << np.uint64(8 * k)) | key[k:]
         k *= 2
