@@ -18,9 +18,9 @@ from pyspark.sql import functions as F
 
 from .common import Scratch, random_u64, small_batches, text_bytes
 
-LEAST, MEAN_BITS, MOST = 1024, 12, 16384
+LEAST, MEAN_BITS, MOST = 4096, 14, 65536
 _GEAR = (random_u64(41, 256) >> np.uint64(32)).astype(np.uint32)
-_MASK = np.uint32(((1 << MEAN_BITS) - 1) << 20)  # the upper bits depend on the last 32 bytes
+_MASK = np.uint32(((1 << MEAN_BITS) - 1) << (32 - MEAN_BITS))  # the upper bits depend on the last 32 bytes
 
 
 def cuts(data: bytes) -> list[int]:
@@ -96,7 +96,7 @@ def chunk_store(rows: DataFrame, encode=text_medium) -> DataFrame:
     def of(batches):
         import zstandard
 
-        press, seen = zstandard.ZstdCompressor(level=3), set()
+        press, seen = zstandard.ZstdCompressor(level=9), set()
         for b in batches:
             digests, data, size = [], [], 0
             for text in b.column(0).to_pylist():
@@ -123,12 +123,15 @@ def chunk_store(rows: DataFrame, encode=text_medium) -> DataFrame:
     return rows.toDF("id", "b").select("b").mapInArrow(of, "digest binary, data binary").groupBy("digest").agg(F.any_value("data").alias("data"))
 
 
-def rebuilt(listed: DataFrame, store: DataFrame) -> DataFrame:
-    """(media_sha256, seq, data): the chunks of each distinct medium of ``listed`` (manifests), decompressed by
-    the reader, in order and together within a partition. Every chunk is joined from the store."""
+def rebuilt(listed: DataFrame, store: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """(media_sha256, seq, digest, data): the chunks of each distinct medium of ``listed`` (manifests), compressed
+    as stored. Every chunk is joined from the store. The first table has the media of one chunk, which need no
+    further exchange; the second the others, in order and together within a partition."""
     media = listed.groupBy("media_sha256").agg(F.any_value("chunks").alias("chunks"))
-    places = media.select("media_sha256", F.posexplode("chunks").alias("seq", "digest"))
-    return places.join(store, "digest").select("media_sha256", "seq", "digest", "data").repartition("media_sha256").sortWithinPartitions("media_sha256", "seq")
+    places = media.select("media_sha256", F.size("chunks").alias("n"), F.posexplode("chunks").alias("seq", "digest"))
+    found = places.join(store, "digest").select("media_sha256", "seq", "digest", "data", "n")
+    several = found.where("n > 1").drop("n").repartition("media_sha256").sortWithinPartitions("media_sha256", "seq")
+    return found.where("n = 1").drop("n"), several
 
 
 FEATURES = "media_sha256 string, payload_bytes long, payload_sha256 string, tail_crc32 long, stored_bytes long, stored_sha256 string, feature string"
@@ -200,5 +203,6 @@ def stored_texts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     scratch = scratch or Scratch(docs.sparkSession, "media")
     rows = docs.select(F.col(id_col).cast("long").alias("id"), text_bytes(text_col).alias("b"))
     listed = scratch.store(manifests(rows), "manifests")
-    read = features(rebuilt(listed, chunk_store(rows)))
+    single, several = rebuilt(listed, chunk_store(rows))
+    read = features(single).union(features(several))
     return listed.select("id", "source_bytes", "media_sha256").join(read, "media_sha256")
