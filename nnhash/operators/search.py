@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.distance import dist_rows
-from .blocks import block_of, query_blocks
+from .blocks import MAX_SENT, block_of, query_blocks
 from .exact import ranked
 from .index import Index, table_codes
 
@@ -159,3 +159,17 @@ def search(index: Index, objects: DataFrame, queries: DataFrame, k: int, metric:
     hit = index.rows.join(F.broadcast(lists) if small else lists, ["table_no", "bucket"])
     asked = hit.groupBy("id").agg(F.flatten(F.collect_list("qids")).alias("qids"))
     return ranked(_measured(asked, objects, queries, metric, k, exclude_self), k)
+
+
+def indexed_graph(index: Index, objects: DataFrame, k: int, metric: str = "l2", blocks: int | None = None) -> DataFrame:
+    """(id, nb, dist, rank): approximate k-NN graph of all objects through the index. The objects ask in blocks of a
+    bounded size, dealt by a hash of the id; each block is one search against all rows."""
+    if blocks is None:
+        d = len(objects.first()["vec"])
+        blocks = max(1, -(-index.n * d * 8 // MAX_SENT))
+    out = None
+    for b in range(blocks):
+        q = objects.where(F.pmod(F.xxhash64("id"), F.lit(blocks)) == b).select(F.col("id").alias("qid"), F.col("vec").alias("qvec"))
+        part = search(index, objects, q, k, metric, exclude_self=True)
+        out = part if out is None else out.unionByName(part)
+    return out.select(F.col("qid").alias("id"), F.col("id").alias("nb"), "dist", "rank")

@@ -17,7 +17,7 @@ from .operators import boost, exact, families, lsh, metrics, native, sampling
 from .operators.embedding import QuerySensitiveEmbedding, training_triples
 from .operators.gram import gram, pair_scatter, plane_loss, relaxed_loss
 from .operators.index import Index, build_index, signatures
-from .operators.search import candidates, collisions, probe_codes, search
+from .operators.search import candidates, collisions, indexed_graph, probe_codes, search
 from .plans import planner, workloads
 from .sources.tables import load
 from .streaming import streams
@@ -457,6 +457,22 @@ def pinned_search(spark, sf):
     return answer(search(i, v, asked(v), K))
 
 
+@query(f"WITH {CODES}, g AS (SELECT DISTINCT a.id AS id, b.id AS nb FROM c a JOIN c b USING (table_no, bucket) WHERE a.id <> b.id), x AS (SELECT g.id, g.nb, list_distance(a.v, b.v) AS dist FROM g JOIN e a ON a.id = g.id JOIN e b ON b.id = g.nb) SELECT id, nb, k::INT AS rank FROM (SELECT *, row_number() OVER (PARTITION BY id ORDER BY round(dist, 9), nb) AS k FROM x) WHERE k <= 5")
+def knn_graph_indexed(spark, sf):
+    """Every object asks, in three blocks, against the index of all."""
+    v, i = _index(spark, sf)
+    return indexed_graph(i, v, 5, blocks=3).select("id", "nb", F.col("rank").cast("int").alias("rank"))
+
+
+@query(f"SELECT count(*) * {TABLES} AS index_rows, count(*) AS objects, count(*) * {TABLES} * 20 AS row_bytes, count(*) * {DIMS} * 8 AS vector_bytes FROM embeddings")
+def index_size(spark, sf):
+    """Space of the index rows (table, bucket and id, 20 bytes) beside the vectors."""
+    v, i = _index(spark, sf)
+    n = v.agg(F.count("*").alias("objects"))
+    r = i.rows.agg(F.count("*").alias("index_rows"))
+    return r.crossJoin(n).select("index_rows", "objects", (F.col("index_rows") * 20).alias("row_bytes"), (F.col("objects") * DIMS * 8).alias("vector_bytes"))
+
+
 @query(knn_sql(L2))
 def full_probe_equals_exact(spark, sf):
     """With all 2**m probes a table holds every object."""
