@@ -44,3 +44,20 @@ def test_pipeline_on_planted_cases(spark, tmp_path):
     for x in sorted(now.collect(), key=lambda x: (x["doc_id"] or -1, x["start"])):
         ids.setdefault(x["doc_id"], []).extend(np.frombuffer(x["ids"], "<u4").tolist())
     assert ids == {k: [*tok.encode(x["text"], add_special_tokens=False).ids, 2] for k, x in seen["decontamination"].items()}
+
+
+def test_pipeline_on_empty_and_null_tables(spark, tmp_path):
+    """Without labels nothing is toxic; without benchmark nothing is contaminated; null and empty texts stay."""
+    schema = "doc_id long, text string, lang string, source string, n_chars long, score string, digest string"
+    rows = [(1, None, None, None, None, "a", "b"), (1, None, None, None, None, "a", "b"), (None, None, None, None, None, None, None), (2, "", "en", "s", 0, "a", "b"), (3, "same words here in a row", "en", "s", 9, None, None), (3, "same words here in a row", "en", "s", 9, None, None), (4, "x" * 300_000, "en", "s", 300_000, None, None)]
+    for name, docs in (("none", []), ("odd", rows)):
+        d = tmp_path / name
+        spark.createDataFrame(docs, schema).write.parquet(str(d / "documents.parquet"))
+        spark.createDataFrame([], "doc_id long, quality int, toxic int").write.parquet(str(d / "labels.parquet"))
+        spark.createDataFrame([], "item_id long, text string").write.parquet(str(d / "benchmark.parquet"))
+        out = corpus_pipeline.run(spark, str(d)).collect()
+        if not docs:
+            assert out == []
+        else:
+            # one of each repeated row stays; document 4 repeats itself and is gone
+            assert sorted(((x["doc_id"] or -1), x["doc_tokens"]) for x in out) == [(-1, 1), (1, 1), (2, 1), (3, 7)]
