@@ -347,8 +347,7 @@ def tune(d: Data, grid: list[dict], target: float = 0.9, k: int = 10, tables: in
     truth = exact_knn(d.objects, half, k, d.metric).persist()
     out = []
     for g in grid:
-        g = dict(g)
-        idx = index(d, g.pop("method"), g.pop("m", None), tables, **g)
+        idx = index(d, g["method"], g.get("m"), tables, **{k: v for k, v in g.items() if k not in ("method", "m")})
         points = curve(part, idx, truth, k).where(F.col("recall") >= target).orderBy("tables").limit(1).collect()
         out.append({**g, "tables": points[0]["tables"] if points else None, "check_rate": points[0]["check_rate"] if points else float("inf")})
     return sorted(out, key=lambda r: r["check_rate"])

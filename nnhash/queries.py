@@ -978,3 +978,83 @@ for _name, _fn in {
     "w15_drift": _workload("W-15"), "w17_ablations": _workload("W-17", tables=10),
 }.items():
     query(None, _name)(_fn)
+
+
+# --- further methods one by one -----------------------------------------------------------------------------------
+
+
+@query(f"WITH {_PHITS} SELECT qid, id, round(dist, 6) AS dist, k::INT AS rank FROM (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY round(dist, 9), id) AS k FROM x WHERE dist <= 1.3::DOUBLE) WHERE k <= {K}")
+def fixed_radius_knn(spark, sf):
+    """k-NN among what collides within one radius chosen beforehand."""
+    v = vectors(spark, sf)
+    return answer(lsh.fixed_radius_knn(_pstable_index(v), v, asked(v), K, 1.0, 1.3))
+
+
+@query(f"WITH {_CURVE}, lc AS (SELECT l + 1 AS tables, (SELECT count(*) FROM ft JOIN tr USING (qid, id) WHERE t <= l) / ({K}.0::DOUBLE * (SELECT n FROM nq)) AS recall FROM range({TABLES}) AS x(l)) SELECT d::DOUBLE AS delta, (SELECT min(tables) FROM lc WHERE recall >= d)::INT AS tables FROM (SELECT unnest([0.1, 0.2, 0.99])::DOUBLE AS d)")
+def calibrated_tables(spark, sf):
+    """The least number of tables whose recall reaches delta, null where none does."""
+    v, i = _index(spark, sf)
+    curve = metrics.table_curve(collisions(i, asked(v)), exact.exact_knn(v, asked(v), K), K, i.n, TABLES).persist()
+    rows = [(d, metrics.calibrate_tables(curve, d)) for d in (0.1, 0.2, 0.99)]
+    curve.unpersist()
+    return spark.createDataFrame(rows, "delta double, tables int")
+
+
+@query("SELECT round(corr(l_quantity, l_extendedprice), 8) AS quantity_price, round(corr(l_extendedprice, l_extendedprice * (1 - l_discount)), 8) AS price_net, round(corr(l_extendedprice * (1 - l_discount), l_extendedprice * (1 - l_discount) * (1 + l_tax)), 8) AS net_gross FROM lineitem")
+def feature_correlation(spark, sf):
+    """How far the line item features are correlated."""
+    net = F.col("l_extendedprice") * (1 - F.col("l_discount"))
+    c = lambda a, b, name: F.round(F.corr(a, b), 8).alias(name)
+    return load(spark, sf, "lineitem").agg(c(F.col("l_quantity"), F.col("l_extendedprice"), "quantity_price"), c(F.col("l_extendedprice"), net, "price_net"), c(net, net * (1 + F.col("l_tax")), "net_gross"))
+
+
+@query("SELECT 4 AS axes, true AS agree")
+def mllib_pca_crosscheck(spark, sf):
+    """Explained shares of the first axes against the library's."""
+    from pyspark.ml.feature import PCA
+    from pyspark.ml.functions import array_to_vector
+
+    v = vectors(spark, sf)
+    theirs = PCA(k=4, inputCol="f", outputCol="p").fit(v.select(array_to_vector("vec").alias("f"))).explainedVariance.toArray()
+    _, p = ft.pca(v, 4)
+    return spark.createDataFrame([(4, bool(np.allclose(theirs, p.eigenvalues[:4] / p.eigenvalues.sum(), atol=1e-8)))], "axes int, agree boolean")
+
+
+@query()
+def ideal_family_check(spark, sf):
+    """Over pools of random planes: the least near and the largest far hit share that the pairs have on average."""
+    v = vectors(spark, sf)
+    p = sampling.Pairs.collect(sampling.training_pairs(v, asked(v, 25), K, 3))
+    g = gram(v)
+    near, far = boost.check_ideal([families.random_planes(g.mean, 32, s) for s in range(8)], p)
+    return spark.createDataFrame([(near, far)], "near double, far double")
+
+
+@query()
+def best_partition_tiny(spark, sf):
+    """Twelve objects, six queries, three dimensions: the best of all partitions beside the learned plane."""
+    from .operators.gram import best_partition, solve_plane
+
+    rows = vectors(spark, sf).where("id < 18").orderBy("id").collect()  # a fixture of fixed size
+    x = np.array([r["vec"][:3] for r in rows])
+    pairs = [(12 + q, o, 1.0 if (q + o) % 3 == 0 else -1.0) for q in range(6) for o in range(12)]
+    loss, mask = best_partition(18, pairs)
+    delta, y = np.array([x[i] - x[j] for i, j, _ in pairs]), np.array([w for *_, w in pairs])
+    c = x - x.mean(0)
+    a, _ = solve_plane((delta * y[:, None]).T @ delta, c.T @ c)
+    bits = c @ a > 0
+    return spark.createDataFrame([(loss, mask, float(sum(w for i, j, w in pairs if bits[i] != bits[j])))], "best double, mask long, plane double")
+
+
+@query()
+def tuning_grid(spark, sf):
+    """Settings ordered by what they check at a recall of one half on the tuning half of the queries."""
+    import pandas as pd
+
+    try:
+        d = workloads.data(spark, sf, "skew")
+        grid = [{"method": "random", "m": 5}, {"method": "lsh", "m": 5}, {"method": "pairwise", "m": 5, "alpha": 1.3}, {"method": "pairwise", "m": 5, "alpha": 1.1}]
+        got = workloads.tune(d, grid, target=0.5, tables=10)
+        return spark.createDataFrame(pd.DataFrame([{"method": r["method"], "alpha": float(r.get("alpha", 0)), "check_rate": float(r["check_rate"])} for r in got]))
+    finally:
+        workloads.forget()
