@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import uuid
 
@@ -89,3 +90,20 @@ class Powers:
     def __init__(self, base: int, n: int):
         inv = pow(base, -1, 2**64)
         self.up, self.down = (np.cumprod(np.concatenate([[np.uint64(1)], np.full(n, b, np.uint64)]), dtype=np.uint64) for b in (base, inv))
+
+
+def lean(fn):
+    """Gives the memory of a task's batches back to the system when the task ends: the worker lives on, beside the
+    executor's heap, through stages that have no Python part."""
+
+    def run(batches):
+        try:
+            yield from fn(batches)
+        finally:
+            pa.default_memory_pool().release_unused()
+            try:
+                ctypes.CDLL(None).malloc_trim(0)
+            except (AttributeError, OSError):  # not glibc
+                pass
+
+    return run

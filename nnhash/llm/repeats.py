@@ -8,7 +8,7 @@ whole surroundings (all windows around them) are equal need no order: everything
 such class, and all others of the q-gram, have (4) their surroundings ordered by bucket-pointer refinement:
 buckets of equal 8-grams, refined again and again by the bucket numbers of the suffixes that start as many
 bytes later, which the previous rounds have refined, until buckets agree in ``length`` bytes. A bucket with
-two positions is a repeat. (5) The intervals of a document are merged and cut.
+two positions is a repeat. A q-gram with very many different surroundings has its windows counted instead. (5) The intervals of a document are merged and cut.
 """
 
 from __future__ import annotations
@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, lists, random_u64, small_batches, spread, text_bytes
+from .common import lean, lists, random_u64, Scratch, small_batches, spread, text_bytes
 
 GRAM = 64
 _LETTER = random_u64(23, 256)
@@ -142,16 +142,106 @@ def _refine(rows: list[tuple], length: int) -> list[tuple]:
     return [(segments[of[a]][0], int(starts[a] - begin[of[a]]) + segments[of[a]][1], int(starts[b] - begin[of[b]]) + segments[of[b]][1] + length) for a, b in zip(lo, hi, strict=True)]
 
 
-def find_repeats(docs: DataFrame, length: int = 400, id_col: str = "doc_id", text_col: str = "text", scratch: Scratch | None = None, batch_bytes: int = 1 << 20) -> tuple[DataFrame, DataFrame]:
+#: Parts that a range of window starts is split into, level by level, until a part is one start.
+PARTS = 8
+PLACE = "doc_id long, digest binary, gram long, at int"
+
+
+def _hash(*parts: bytes) -> bytes:
+    h = hashlib.blake2b(digest_size=16)
+    for p in parts:
+        h.update(p)
+    return h.digest()
+
+
+def _ranges(lo: int, hi: int) -> list[tuple[int, int]]:
+    """At most PARTS consecutive ranges (first, last) of starts."""
+    n = hi - lo + 1
+    edge = [lo + i * n // PARTS for i in range(PARTS + 1)]
+    return [(a, b - 1) for a, b in zip(edge, edge[1:], strict=False) if b > a]
+
+
+def _counted(places: DataFrame, length: int, scratch: Scratch) -> DataFrame:
+    """(doc_id, digest, lo, hi) that repeats around anchors of q-grams with very many different surroundings; places:
+    doc_id, digest, gram, at, begin, bytes. No group of them is gathered anywhere: windows are counted by hashes.
+
+    Starts are told by their distance from the anchor. For a range of starts two strings are counted: the core, which
+    all its windows share, and the whole. A range whose core occurs once repeats nowhere; one whose whole occurs
+    twice repeats throughout; others are split. A window that has the q-gram twice may have another anchor elsewhere
+    (long runs have fewer anchors than equal q-grams), so such windows are counted one by one, without the distance.
+    """
+    w = length - GRAM
+    kind = f"{PLACE}, first int, last int, core binary, whole binary, lo int, hi int"
+
+    def rows_of(batches, ranged):
+        out = []
+
+        def batch():
+            c = list(zip(*out, strict=True))
+            out.clear()
+            types = (pa.int64(), pa.binary(), pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.binary(), pa.binary(), pa.int32(), pa.int32())
+            return pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(c, types, strict=True)], [x.split()[0] for x in kind.split(", ")])
+
+        for b in batches:
+            cols = [c.to_pylist() for c in b.columns]
+            for doc, dg, gram, at, begin, data, *ranges in zip(*cols, strict=True):
+                tag, end = gram.to_bytes(8, "little", signed=True), begin + len(data)
+                for first, last in [(r["first"], r["last"]) for r in ranges[0]] if ranged else _ranges(-w, 0):
+                    lo, hi = max(at + first, begin), min(at + last + length, end)
+                    if hi - lo < length:
+                        continue
+                    own = tag + first.to_bytes(4, "little", signed=True) + last.to_bytes(4, "little", signed=True)
+                    core = data[at + last - begin : at + first + length - begin]
+                    clip = (lo - at).to_bytes(4, "little", signed=True)
+                    out.append((doc, dg, gram, at, first, last, _hash(own, b"c", core), _hash(own, b"w", clip, data[lo - begin : hi - begin]), lo, hi))
+                if not ranged:
+                    gram_at = data[at - begin : at - begin + GRAM]
+                    spots, k = [], data.find(gram_at)
+                    while k >= 0:
+                        spots.append(k)
+                        k = data.find(gram_at, k + 1)
+                    x = np.array(spots)
+                    for r in range(len(data) - length + 1) if len(spots) > 1 else ():
+                        if np.searchsorted(x, r + w, side="right") - np.searchsorted(x, r) > 1:
+                            key = _hash(tag, b"m", data[r : r + length])
+                            out.append((doc, dg, gram, at, None, None, key, None, begin + r, begin + r + length))
+                if len(out) > 5000:
+                    yield batch()
+            if out:
+                yield batch()
+
+    level = scratch.store(places.mapInArrow(lean(lambda it: rows_of(it, False)), kind), "windows")
+    singles = level.where("whole is null").select("doc_id", "digest", "core", "lo", "hi").distinct()
+    twice = singles.groupBy("core").agg(F.count("*").alias("n")).where("n > 1").select("core")
+    found = singles.join(twice, "core").select("doc_id", "digest", "lo", "hi")
+    level = level.where("whole is not null")
+    while True:
+        kinds = scratch.store(level.groupBy("core", "whole").agg(F.count("*").alias("n"), F.min(F.struct("doc_id", "digest", "gram", "at", "first", "last")).alias("one")), "kinds")
+        found = found.union(level.join(kinds.where("n > 1").select("core", "whole"), ["core", "whole"]).select("doc_id", "digest", "lo", "hi"))
+        # one of each whole goes on wherever its core has several; equal ones need no second look
+        several = kinds.groupBy("core").agg(F.count("*").alias("k")).where("k > 1").select("core")
+        split = kinds.join(several, "core").select("one.*").where("last > first")
+        if not split.limit(1).count():
+            return found
+        parts = F.udf(lambda a, b: [{"first": x, "last": y} for x, y in _ranges(a, b)], "array<struct<first: int, last: int>>")
+        asked = split.groupBy("doc_id", "digest", "gram", "at").agg(F.flatten(F.collect_list(parts("first", "last"))).alias("ranges"))
+        same = [F.col("p.digest") == F.col("a.digest"), F.col("p.doc_id").eqNullSafe(F.col("a.doc_id")), F.col("p.gram") == F.col("a.gram"), F.col("p.at") == F.col("a.at")]
+        again = places.alias("p").join(asked.alias("a"), same).select("p.doc_id", "p.digest", "p.gram", "p.at", "begin", "bytes", "ranges")
+        level = scratch.store(again.mapInArrow(lean(lambda it: rows_of(it, True)), kind), "windows")
+
+
+def find_repeats(docs: DataFrame, length: int = 400, id_col: str = "doc_id", text_col: str = "text", scratch: Scratch | None = None, batch_bytes: int = 1 << 20, most: int = 2000) -> tuple[DataFrame, DataFrame]:
     """(documents, spans). documents: doc_id, digest, n_bytes, copied for each row, where copied says that the
     whole text repeats as it has an equal one and ``length`` bytes. spans: doc_id, digest and the sorted,
     disjoint spans (from, to) to remove, for the other texts that have some.
 
+    The different surroundings of a q-gram are ordered in one task, in batches of ``batch_bytes`` or one q-gram; where
+    there are more than ``most`` of them, windows are counted instead, which gathers no group.
     Texts are UTF-8 bytes, null is empty; matches lie inside documents. A repeated row is another document.
     Rows without an id are told apart by their texts.
     """
     spark = docs.sparkSession
-    small_batches(spark)
+    small_batches(spark, 250)
     scratch = scratch or Scratch(spark, "repeats")
     texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), text_bytes(text_col).alias("b")).withColumn("digest", F.unhex(F.sha2("b", 256)))
     w = length - GRAM
@@ -172,7 +262,7 @@ def find_repeats(docs: DataFrame, length: int = 400, id_col: str = "doc_id", tex
             offsets = pa.array(np.concatenate([[0], np.cumsum(counts)]).astype(np.int32), pa.int32())
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(sizes, pa.int64()), lists(np.concatenate([empty, *grams]), counts, pa.int64()), lists(np.concatenate([empty, *places]).astype(np.int32), counts, pa.int32()), pa.ListArray.from_arrays(offsets, pa.array(around, pa.binary()))], ["doc_id", "digest", "n_bytes", "gram", "at", "around"])
 
-    base = scratch.store(texts.mapInArrow(scan, "doc_id long, digest binary, n_bytes long, gram array<long>, at array<int>, around array<binary>"), "anchors")
+    base = scratch.store(texts.mapInArrow(lean(scan), "doc_id long, digest binary, n_bytes long, gram array<long>, at array<int>, around array<binary>"), "anchors")
     texts_of = base.groupBy("digest").agg(F.count("*").alias("copies"), F.min("doc_id").alias("rep"))
     copies = scratch.store(texts_of.where("copies > 1"), "copies")
     # copies of a text add nothing to what is found with one of them
@@ -184,28 +274,28 @@ def find_repeats(docs: DataFrame, length: int = 400, id_col: str = "doc_id", tex
     classes = scratch.store(shared.groupBy("gram", "around").agg(F.count("*").alias("n"), F.min(F.struct("doc_id", "digest", "at")).alias("one")), "classes")
     equal = shared.join(classes.where("n > 1").select("gram", "around"), ["gram", "around"])
     equal = equal.select("doc_id", "digest", F.greatest(F.col("at") - w, F.lit(0)).alias("lo"), (F.col("at") + length).alias("hi"))
-    several = classes.groupBy("gram").agg(F.count("*").alias("k")).where("k > 1").select("gram")
-    needed = classes.join(several, "gram").select("gram", "one.*")
-    needed = needed.groupBy("doc_id", "digest").agg(F.collect_list(F.struct("gram", "at")).alias("places"))
+    several = classes.groupBy("gram").agg(F.count("*").alias("k")).where("k > 1")
+    needed = scratch.store(classes.join(several, "gram").select("gram", "one.*", (F.col("k") > most).alias("many")), "needed")
+    wanted = needed.groupBy("doc_id", "digest").agg(F.collect_list(F.struct("gram", "at", "many")).alias("places"))
     same = [F.col("t.digest") == F.col("p.digest"), F.col("t.doc_id").eqNullSafe(F.col("p.doc_id"))]
-    found = texts.where(F.length("b") >= length).alias("t").join(needed.alias("p"), same).select("t.doc_id", "t.digest", "b", "places.gram", "places.at")
+    found = texts.where(F.length("b") >= length).alias("t").join(wanted.alias("p"), same).select("t.doc_id", "t.digest", "b", "places.gram", "places.at", "places.many")
 
     def surroundings(batches):
         for batch in batches:
             rows = []
-            for doc, dg, data, grams, at in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                rows += [(g, doc, dg, max(0, p - w), data[max(0, p - w) : p + length]) for g, p in zip(grams, at, strict=True)]
+            for doc, dg, data, grams, at, many in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                rows += [(g, doc, dg, max(0, p - w), data[max(0, p - w) : p + length], p, m) for g, p, m in zip(grams, at, many, strict=True)]
                 if len(rows) > 5000:
                     yield _rows(rows)
                     rows = []
             if rows:
                 yield _rows(rows)
 
-    kind = "gram long, doc_id long, digest binary, lo int, bytes binary"
+    kind = "gram long, doc_id long, digest binary, lo int, bytes binary, at int, many boolean"
 
     def _rows(rows):
         c = list(zip(*rows, strict=True))
-        return pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(c, (pa.int64(), pa.int64(), pa.binary(), pa.int32(), pa.binary()), strict=True)], ["gram", "doc_id", "digest", "lo", "bytes"])
+        return pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(c, (pa.int64(), pa.int64(), pa.binary(), pa.int32(), pa.binary(), pa.int32(), pa.bool_()), strict=True)], ["gram", "doc_id", "digest", "lo", "bytes", "at", "many"])
 
     def order(batches):
         held, size, last = [], 0, None
@@ -225,11 +315,16 @@ def find_repeats(docs: DataFrame, length: int = 400, id_col: str = "doc_id", tex
         if held:
             yield done()
 
-    near = found.mapInArrow(surroundings, kind)
-    near = near.repartition("gram").sortWithinPartitions("gram")
-    refined = near.mapInArrow(order, "doc_id long, digest binary, lo int, hi int")
+    around = found.mapInArrow(lean(surroundings), kind)
+    hot = needed.where("many").limit(1).count() > 0
+    around = scratch.store(around, "around") if hot else around
+    near = around.where("not many").select("gram", "doc_id", "digest", "lo", "bytes").repartition("gram").sortWithinPartitions("gram")
+    refined = near.mapInArrow(lean(order), "doc_id long, digest binary, lo int, hi int")
     missing = F.when(F.col("doc_id") == -1, None).otherwise(F.col("doc_id"))
     refined = scratch.store(refined.withColumn("doc_id", missing), "refined")
+    if hot:
+        places = around.where("many").select("doc_id", "digest", "gram", "at", F.col("lo").alias("begin"), "bytes")
+        refined = refined.unionByName(_counted(places, length, scratch))
     documents = base.select("doc_id", "digest", "n_bytes").join(copies.select("digest", "copies"), "digest", "left")
     documents = documents.select("doc_id", "digest", "n_bytes", (F.col("copies").isNotNull() & (F.col("n_bytes") >= length)).alias("copied"))
     parts = equal.select("doc_id", "digest", "lo", F.col("hi").cast("int")).unionByName(refined)
@@ -249,12 +344,12 @@ def merged(parts: list, n: int) -> list[tuple[int, int]]:
     return [(a, b) for a, b in out]
 
 
-def cut_repeats(docs: DataFrame, length: int = 400, id_col: str = "doc_id", text_col: str = "text", scratch: Scratch | None = None) -> DataFrame:
+def cut_repeats(docs: DataFrame, length: int = 400, id_col: str = "doc_id", text_col: str = "text", scratch: Scratch | None = None, most: int = 2000) -> DataFrame:
     """One row for each row: doc_id, digest (SHA-256 of the text), n_bytes, n_removed, spans (from, to), kept, the
     remaining bytes, and kept_text, the same without pieces of cut characters. The last two are null where
     nothing was removed or the whole text is a copy; spans tell which."""
     scratch = scratch or Scratch(docs.sparkSession, "repeats")
-    documents, spans = find_repeats(docs, length, id_col, text_col, scratch)
+    documents, spans = find_repeats(docs, length, id_col, text_col, scratch, most=most)
     texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), text_bytes(text_col).alias("b")).where(F.length("b") >= length).withColumn("digest", F.unhex(F.sha2("b", 256)))
     same = [F.col("t.digest") == F.col("s.digest"), F.col("t.doc_id").eqNullSafe(F.col("s.doc_id"))]
     some = texts.alias("t").join(spans.alias("s"), same).select("t.doc_id", "t.digest", "b", "parts")
@@ -271,7 +366,7 @@ def cut_repeats(docs: DataFrame, length: int = 400, id_col: str = "doc_id", text
                 removed.append([{"from": a, "to": b} for a, b in runs])
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(keep, pa.binary()), pa.array(plain), pa.array(removed, pa.list_(pa.struct([("from", pa.int64()), ("to", pa.int64())])))], ["doc_id", "digest", "kept", "kept_text", "spans"])
 
-    cuts = some.mapInArrow(cut, "doc_id long, digest binary, kept binary, kept_text string, spans array<struct<from: long, to: long>>")
+    cuts = some.mapInArrow(lean(cut), "doc_id long, digest binary, kept binary, kept_text string, spans array<struct<from: long, to: long>>")
     same = [F.col("d.digest") == F.col("c.digest"), F.col("d.doc_id").eqNullSafe(F.col("c.doc_id"))]
     whole = F.array(F.struct(F.lit(0).cast("long").alias("from"), F.col("n_bytes").alias("to")))
     spans = F.when(F.col("copied"), whole).otherwise(F.coalesce("spans", F.array().cast("array<struct<from: long, to: long>>")))
