@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, random_u64, small_batches, text_bytes
+from .common import lean, random_u64, Scratch, small_batches, text_bytes
 
 LEAST, MEAN_BITS, MOST = 4096, 14, 65536
 _GEAR = (random_u64(41, 256) >> np.uint64(32)).astype(np.uint32)
@@ -85,7 +85,7 @@ def manifests(rows: DataFrame, encode=text_medium) -> DataFrame:
                     into.append(x)
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(sizes, pa.int64()), pa.array(shas), pa.array(lens, pa.int64()), pa.array(chunks, pa.list_(pa.binary()))], ["id", "source_bytes", "media_sha256", "media_bytes", "chunks"])
 
-    return rows.toDF("id", "b").mapInArrow(of, "id long, source_bytes long, media_sha256 string, media_bytes long, chunks array<binary>")
+    return rows.toDF("id", "b").mapInArrow(lean(of), "id long, source_bytes long, media_sha256 string, media_bytes long, chunks array<binary>")
 
 
 def chunk_store(rows: DataFrame, encode=text_medium) -> DataFrame:
@@ -120,7 +120,7 @@ def chunk_store(rows: DataFrame, encode=text_medium) -> DataFrame:
                     digests, data, size = [], [], 0
             yield pa.RecordBatch.from_arrays([pa.array(digests, pa.binary()), pa.array(data, pa.binary())], ["digest", "data"])
 
-    return rows.toDF("id", "b").select("b").mapInArrow(of, "digest binary, data binary").groupBy("digest").agg(F.any_value("data").alias("data"))
+    return rows.toDF("id", "b").select("b").mapInArrow(lean(of), "digest binary, data binary").groupBy("digest").agg(F.any_value("data").alias("data"))
 
 
 def rebuilt(listed: DataFrame, store: DataFrame) -> tuple[DataFrame, DataFrame]:
@@ -192,7 +192,7 @@ def features(parts: DataFrame) -> DataFrame:
         if out:
             yield batch()
 
-    return parts.mapInArrow(of, FEATURES)
+    return parts.mapInArrow(lean(of), FEATURES)
 
 
 def stored_texts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", scratch: Scratch | None = None) -> DataFrame:

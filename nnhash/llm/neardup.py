@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import Powers, Scratch, lists, random_u64, small_batches, spread, text_bytes
+from .common import lean, lists, Powers, random_u64, Scratch, small_batches, spread, text_bytes
 from .components import connected_components
 
 _SPACE = np.zeros(256, bool)
@@ -115,7 +115,7 @@ def signatures(docs: DataFrame, words: int, bands: int, rows: int, id_col: str,
                 lens.append(len(k))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(digests, pa.binary()), pa.array(sizes, pa.int64()), lists(np.concatenate([np.zeros(0, np.int64), *keys]), lens, pa.int64())], ["doc_id", "digest", "n_shingles", "keys"])
 
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), text_bytes(text_col).alias("b")).mapInArrow(of, "doc_id long, digest binary, n_shingles long, keys array<long>")
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), text_bytes(text_col).alias("b")).mapInArrow(lean(of), "doc_id long, digest binary, n_shingles long, keys array<long>")
 
 
 class Linker:
@@ -206,7 +206,7 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, bands: i
             sets = [shingle_set(b, words) for b in batch.column(3).to_pylist()]
             yield pa.RecordBatch.from_arrays([*batch.columns[:3], batch.column(4), pa.array([s.tobytes() for s in sets], pa.binary()), pa.array([minima.of(s).tobytes() for s in sets], pa.binary())], ["rep", "fam", "part", "large", "shingles", "sig"])
 
-    members = text.join(wanted, "rep").select("rep", "fam", "part", "b", "large").mapInArrow(sets_of, "rep long, fam long, part int, large boolean, shingles binary, sig binary")
+    members = text.join(wanted, "rep").select("rep", "fam", "part", "b", "large").mapInArrow(lean(sets_of), "rep long, fam long, part int, large boolean, shingles binary, sig binary")
     members = scratch.store(members, "members")
 
     def link_part(table: pa.Table) -> pa.Table:

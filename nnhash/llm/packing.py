@@ -17,7 +17,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import small_batches, text_bytes
+from .common import lean, small_batches, text_bytes
 
 PIECES = "doc_id long, start long, ids binary, length long, doc_tokens long"
 PACKED = "doc_id long, start long, length long, ids binary, doc_tokens long, sequence_id long, offset long"
@@ -102,7 +102,7 @@ def token_pieces(docs: DataFrame, tokenizer: str, window: int = 4096, end_id: in
             if rows:
                 yield _piece_batch(rows)
 
-    return docs.select(F.col(id_col).cast("long"), F.col(text_col)).mapInArrow(cut, PIECES)
+    return docs.select(F.col(id_col).cast("long"), F.col(text_col)).mapInArrow(lean(cut), PIECES)
 
 
 def _piece_batch(rows) -> pa.RecordBatch:
@@ -200,7 +200,7 @@ def pack(docs: DataFrame, tokenizer: str, window: int = 4096, end_id: int = 2, s
             yield from out
 
     dealt = pieces.repartition(shards, F.xxhash64("doc_id", "start", F.crc32("ids")))
-    return dealt.mapInArrow(fill, PACKED)
+    return dealt.mapInArrow(lean(fill), PACKED)
 
 
 def padding(packed: DataFrame, window: int = 4096) -> DataFrame:

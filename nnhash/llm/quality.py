@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import small_batches
+from .common import lean, small_batches
 from .hashing import HashedWords
 from .toxicity import hashed_sample
 
@@ -123,4 +123,4 @@ def grade(docs: DataFrame, model: Ordinal, tail: float | None = None, least: flo
             top = p[:, values >= at_least].sum(axis=1)
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(p @ values, pa.float64()), pa.array(top, pa.float64()), pa.array(top >= least, pa.bool_())], [*b.schema.names, "expected_grade", "tail_probability", "selected"])
 
-    return rows.mapInArrow(of, kind)
+    return rows.mapInArrow(lean(of), kind)

@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Scratch, small_batches, text_bytes
+from .common import lean, Scratch, small_batches, text_bytes
 
 MAGIC = b"\x1f\x8b\x08"
 #: Payloads below this size are never revisits (fixed value of the contract).
@@ -85,7 +85,7 @@ def write(pages: DataFrame, folder: str, date: str = "2024-01-01T00:00:00Z") ->
             out.close()
             yield pa.RecordBatch.from_arrays([pa.array([name]), pa.array([size], pa.int64()), pa.array([n], pa.int64())], ["file", "bytes", "records"])
 
-    return rows.mapInArrow(save, "file string, bytes long, records long")
+    return rows.mapInArrow(lean(save), "file string, bytes long, records long")
 
 
 def _headers(text: bytes) -> dict[str, str]:
@@ -192,7 +192,7 @@ def read(spark: SparkSession, files: DataFrame, split: int = 8 << 20) -> DataFra
         if rows:
             yield batch(rows)
 
-    return ranges.mapInArrow(of, RECORDS)
+    return ranges.mapInArrow(lean(of), RECORDS)
 
 
 def round_trip(pages: DataFrame, scratch: Scratch | None = None) -> DataFrame:
