@@ -15,7 +15,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import small_batches
+from .common import lean, small_batches
 
 _GAP = re.compile(r"[\W_]+")
 #: Characters of benchmark text that one block of items may have; it bounds what is sent to each task.
@@ -140,31 +140,36 @@ def _blocks(benchmark: DataFrame, item_col: str, text_col: str):
 
 
 def matches(docs: DataFrame, benchmark: DataFrame, words: int = 20, percent: int = 8, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text") -> DataFrame:
-    """(doc_id, items): one row for each row of ``docs`` and each block of items; items is an array of
-    (item, distance), the least edit distance of any window of the item that lies in the document.
+    """(doc_id, items), one row for each row of ``docs``; items is an array of (item, distance), the least edit
+    distance of any window of the item that lies in the document within its edits.
 
     Null texts and texts without words match nothing; null or wordless items are left out; a null item id
-    is reported as null. Whole texts are searched, and every item, in as many passes as there are blocks.
+    is reported as null. Whole texts are searched for every item; where the items fill several blocks, the
+    rows pass through one search after another, without an exchange.
     """
     small_batches(docs.sparkSession)
     spark = docs.sparkSession
-    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    kind = "doc_id long, items array<struct<item: long, distance: int>>"
+    items_type = "array<struct<item: long, distance: int>>"
+    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.array().cast(items_type).alias("items"), F.col(text_col).alias("text"))
     arrow = pa.list_(pa.struct([("item", pa.int64()), ("distance", pa.int32())]))
-    out = None
-    for items in _blocks(benchmark, item_col, item_text):
-        sent = spark.sparkContext.broadcast(items)
+    blocks = list(_blocks(benchmark, item_col, item_text))
+    for number, items in enumerate(blocks):
+        sent, last = spark.sparkContext.broadcast(items), number == len(blocks) - 1
 
-        def search(batches, sent=sent):
+        def search(batches, sent=sent, last=last):
             matcher = Matcher(sent.value, words, percent)
             for batch in batches:
-                got = [matcher.match(normal(t)) for t in batch.column(1).to_pylist()]
-                got = [[{"item": i, "distance": d} for i, d in sorted(g.items(), key=lambda x: (x[0] is None, x[0]))] for g in got]
-                yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(got, arrow)], ["doc_id", "items"])
+                got = []
+                for before, text in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
+                    found = {x["item"]: x["distance"] for x in before}
+                    for item, distance in matcher.match(normal(text)).items():
+                        found[item] = min(distance, found.get(item, distance))
+                    got.append([{"item": i, "distance": d} for i, d in sorted(found.items(), key=lambda x: (x[0] is None, x[0]))])
+                names = ["doc_id", "items"] + ([] if last else ["text"])
+                yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(got, arrow), batch.column(2)][: len(names)], names)
 
-        part = rows.mapInArrow(search, kind)
-        out = part if out is None else out.union(part)
-    return out if out is not None else rows.select("doc_id", F.array().cast("array<struct<item: long, distance: int>>").alias("items"))
+        rows = rows.mapInArrow(lean(search), f"doc_id long, items {items_type}" + ("" if last else ", text string"))
+    return rows.select("doc_id", "items")
 
 
 def clean(docs: DataFrame, benchmark: DataFrame, words: int = 20, percent: int = 8, text_col: str = "text") -> DataFrame:
@@ -182,5 +187,5 @@ def clean(docs: DataFrame, benchmark: DataFrame, words: int = 20, percent: int =
                 ok = pa.array([not matcher.match(normal(t)) for t in batch.column(at).to_pylist()], pa.bool_())
                 yield batch.filter(ok)
 
-        out = out.mapInArrow(keep, docs.schema)
+        out = out.mapInArrow(lean(keep), docs.schema)
     return out

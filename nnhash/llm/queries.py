@@ -33,8 +33,6 @@ def op2_media_chunks(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op3_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     got = decontam.matches(read_table(spark, sf_dir, "documents"), read_table(spark, sf_dir, "benchmark"))
-    if "union" in got._jdf.queryExecution().logical().nodeName().lower():
-        got = got.groupBy("doc_id").agg(F.flatten(F.collect_list("items")).alias("items"))
     return got.select("doc_id", (F.size("items") > 0).alias("contaminated"), F.size("items").cast("long").alias("n_items"), F.transform("items", lambda x: x["item"]).alias("item_ids"), F.array_min(F.transform("items", lambda x: x["distance"])).alias("least_distance"))
 
 

@@ -205,8 +205,10 @@ def test_decontamination_equals_brute_force(spark):
     old, decontam.BLOCK_CHARS = decontam.BLOCK_CHARS, 200
     try:  # the same in several blocks of items
         assert {r["doc_id"] for r in decontam.clean(df, bench).collect()} == set(range(len(texts))) - {0, 2, 3, 4}
+        assert {r["doc_id"]: {x["item"]: x["distance"] for x in r["items"]} for r in decontam.matches(df, bench).collect()} == want
     finally:
         decontam.BLOCK_CHARS = old
+    assert decontam.matches(df, bench.limit(0)).where("size(items) > 0").count() == 0
     assert decontam.clean(df, bench.limit(0)).count() == len(texts) and decontam.clean(df.limit(0), bench).count() == 0
 
 
@@ -324,11 +326,13 @@ def repeat_texts(r):
     return t
 
 
-def test_repeats_equal_brute_force(spark):
+@pytest.mark.parametrize("most", [2000, 1])
+def test_repeats_equal_brute_force(spark, most):
+    """most=1: every q-gram counts as one with too many surroundings for a task."""
     texts = repeat_texts(rng(7))
     want = repeat_brute(texts, 400)
     got = {}
-    for r in repeats.cut_repeats(docs_of(spark, texts)).collect():
+    for r in repeats.cut_repeats(docs_of(spark, texts), most=most).collect():
         b = (texts[r["doc_id"]] or "").encode()
         ends = [0, *(x for s in r["spans"] for x in (s["from"], s["to"])), len(b)]
         got[r["doc_id"]] = (r["n_bytes"], r["n_removed"], len(r["spans"]), b"".join(b[x:y] for x, y in zip(ends[::2], ends[1::2], strict=True)))
