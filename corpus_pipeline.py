@@ -22,8 +22,11 @@ def toxic_out(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def near_copies_out(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of each component of near copies the document with the least id stays. Rows without an id, or without
     words, stay; of rows that repeat both id and text one stays."""
-    found = neardup.near_duplicates(docs, WORDS, PERCENT).where("doc_id is not null")
+    scratch = Scratch(spark, "neardup")
+    found = neardup.near_duplicates(docs, WORDS, PERCENT, scratch=scratch).where("doc_id is not null")
     kept = found.groupBy(F.col("doc_id").alias("__id")).agg(F.max("kept").alias("__kept"), F.count("*").alias("__n")).where("__kept")
+    kept = scratch.store(kept, "kept")
+    scratch.drop("kept")  # what led to it is not read again
     out = docs.join(kept, F.col("doc_id") == F.col("__id"))
     once = out
     if kept.where("__n > 1").limit(1).count():
@@ -35,7 +38,10 @@ def near_copies_out(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 def repeats_out(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Passages of 400 bytes and more that occur elsewhere are cut out of the texts; a document that has nothing
     left goes, and so does a piece of a character that a cut leaves."""
-    cut = repeats.cut_repeats(docs).where("n_removed > 0").select(F.col("doc_id").alias("__id"), F.col("digest").alias("__digest"), "n_removed", "n_bytes", "kept_text").dropDuplicates(["__id", "__digest"])
+    scratch = Scratch(spark, "repeats")
+    cut = repeats.cut_repeats(docs, scratch=scratch).where("n_removed > 0").select(F.col("doc_id").alias("__id"), F.col("digest").alias("__digest"), "n_removed", "n_bytes", "kept_text").dropDuplicates(["__id", "__digest"])
+    cut = scratch.store(cut, "cut")
+    scratch.drop("cut")
     digest = F.unhex(F.sha2(F.coalesce("text", F.lit("")).cast("binary"), 256))
     both = docs.withColumn("__d", digest).join(cut, (F.col("__d") == F.col("__digest")) & F.col("doc_id").eqNullSafe(F.col("__id")), "left")
     both = both.where("n_removed is null or n_removed < n_bytes")
