@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 
 from .common import lean, random_u64, Scratch, small_batches, text_bytes
 
-LEAST, MEAN_BITS, MOST = 4096, 14, 65536
+LEAST, MEAN_BITS, MOST = 1024, 12, 16384
 _GEAR = (random_u64(41, 256) >> np.uint64(32)).astype(np.uint32)
 _MASK = np.uint32(((1 << MEAN_BITS) - 1) << (32 - MEAN_BITS))  # the upper bits depend on the last 32 bytes
 
@@ -88,15 +88,40 @@ def manifests(rows: DataFrame, encode=text_medium) -> DataFrame:
     return rows.toDF("id", "b").mapInArrow(lean(of), "id long, source_bytes long, media_sha256 string, media_bytes long, chunks array<binary>")
 
 
-def chunk_store(rows: DataFrame, encode=text_medium) -> DataFrame:
-    """(digest, data): each distinct chunk once, compressed. A task sends a chunk once (for its last few
-    hundred thousand chunks), and one copy of each digest is kept."""
+#: Bytes of the dictionary that chunks are compressed with, and texts and bytes of each that it is trained on.
+DICTIONARY, SAMPLE, EACH = 112_640, 2000, 4096
+
+
+def dictionary(rows: DataFrame) -> bytes:
+    """A compression dictionary from some of the texts of rows (id, bytes), as small chunks alone compress badly;
+    empty where there is too little to train on. It decides the size of the store only, never its contents."""
+    import zstandard
+
+    some = [bytes(r[0]) for r in rows.toDF("id", "b").select(F.substring("b", 1, EACH)).limit(SAMPLE).collect()]
+    if sum(map(len, some)) < 8 * DICTIONARY:
+        return b""
+    try:
+        return zstandard.train_dictionary(DICTIONARY, some).as_bytes()
+    except zstandard.ZstdError:
+        return b""
+
+
+def _with(trained: bytes) -> dict:
+    import zstandard
+
+    return {"dict_data": zstandard.ZstdCompressionDict(trained)} if trained else {}
+
+
+def chunk_store(rows: DataFrame, encode=text_medium, trained: bytes = b"") -> DataFrame:
+    """(digest, data): each distinct chunk once, compressed with the dictionary. A task sends a chunk once (for its
+    last few hundred thousand chunks), and one copy of each digest is kept."""
     small_batches(rows.sparkSession)
+    sent = rows.sparkSession.sparkContext.broadcast(trained)
 
     def of(batches):
         import zstandard
 
-        press, seen = zstandard.ZstdCompressor(level=9), set()
+        press, seen = zstandard.ZstdCompressor(level=15, write_dict_id=False, write_checksum=False, **_with(sent.value)), set()
         for b in batches:
             digests, data, size = [], [], 0
             for text in b.column(0).to_pylist():
@@ -137,15 +162,17 @@ def rebuilt(listed: DataFrame, store: DataFrame) -> tuple[DataFrame, DataFrame]:
 FEATURES = "media_sha256 string, payload_bytes long, payload_sha256 string, tail_crc32 long, stored_bytes long, stored_sha256 string, feature string"
 
 
-def features(parts: DataFrame) -> DataFrame:
+def features(parts: DataFrame, trained: bytes = b"") -> DataFrame:
     """What the stored bytes of each medium tell, chunk by chunk in bounded memory: sizes and digests of the
     file and its samples, the CRC of the last 64 samples, and as feature the mean, deviation, steps across the
     middle level and chunk count. A chunk or a file whose digest differs from its list raises an error."""
 
+    sent = parts.sparkSession.sparkContext.broadcast(trained)
+
     def of(batches):
         import zstandard
 
-        expand = zstandard.ZstdDecompressor()
+        expand = zstandard.ZstdDecompressor(**_with(sent.value))
         now, out = None, []
 
         def close():
@@ -203,6 +230,7 @@ def stored_texts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     scratch = scratch or Scratch(docs.sparkSession, "media")
     rows = docs.select(F.col(id_col).cast("long").alias("id"), text_bytes(text_col).alias("b"))
     listed = scratch.store(manifests(rows), "manifests")
-    single, several = rebuilt(listed, chunk_store(rows))
-    read = features(single).union(features(several))
+    trained = dictionary(rows)
+    single, several = rebuilt(listed, chunk_store(rows, trained=trained))
+    read = features(single, trained).union(features(several, trained))
     return listed.select("id", "source_bytes", "media_sha256").join(read, "media_sha256")

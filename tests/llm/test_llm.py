@@ -139,6 +139,31 @@ def test_cuts_follow_content():
     assert len(chunks(body, a) & chunks(b"some bytes before" + body, b)) > len(a) * 0.7
 
 
+def test_texts_of_usual_size_share_chunks():
+    """Passages of 12,000 bytes in texts that differ otherwise are found as equal chunks for a third of their bytes."""
+    shared = 0
+    for seed in range(60):
+        r = rng(seed)
+        passage = r.bytes(12_000)
+        a, b = (media.text_medium(r.bytes(int(r.integers(500, 2500))) + passage + r.bytes(700)) for _ in range(2))
+        x, y = ({m[s:e] for s, e in zip([0, *media.cuts(m)], media.cuts(m), strict=False)} for m in (a, b))
+        shared += sum(map(len, x & y))
+    assert shared > 60 * 12_000 / 3
+
+
+def test_store_with_a_dictionary_rebuilds_media(spark):
+    """Enough text to train a dictionary on: the store is smaller with it and every medium is rebuilt."""
+    r = rng(6)
+    texts = [prose(r, 700) for _ in range(260)] + [None, ""]
+    df = docs_of(spark, texts)
+    rows = df.selectExpr("doc_id", "cast(coalesce(text, '') as binary) as b")
+    trained = media.dictionary(rows)
+    size = lambda s: s.selectExpr("sum(length(data))").first()[0]
+    assert trained and size(media.chunk_store(rows, trained=trained)) < size(media.chunk_store(rows))
+    got = {x["id"]: x["payload_sha256"] for x in media.stored_texts(df).collect()}
+    assert got == {i: hashlib.sha256(media.payload_of((t or "").encode())).hexdigest() for i, t in enumerate(texts)}
+
+
 def test_media_store_round_trip(spark):
     r = rng(2)
     texts = [None, "", "x", "y" * 64, "ä" * 32, prose(r, 30_000), prose(r, 400), "x"]
