@@ -36,10 +36,10 @@ def near_copies_out(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def repeats_out(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Passages of 400 bytes and more that occur elsewhere are cut out of the texts; a document that has nothing
-    left goes, and so does a piece of a character that a cut leaves."""
+    """Passages of over 50 words, or of 400 bytes and more, that occur elsewhere are cut out of the texts; a document
+    that has nothing left goes, and so does a piece of a character that a cut leaves."""
     scratch = Scratch(spark, "repeats")
-    cut = repeats.cut_repeats(docs, scratch=scratch).where("n_removed > 0").select(F.col("doc_id").alias("__id"), F.col("digest").alias("__digest"), "n_removed", "n_bytes", "kept_text").dropDuplicates(["__id", "__digest"])
+    cut = repeats.cut_passages(docs, words=51, scratch=scratch).where("n_removed > 0").select(F.col("doc_id").alias("__id"), F.col("digest").alias("__digest"), "n_removed", "n_bytes", "kept_text").dropDuplicates(["__id", "__digest"])
     cut = scratch.store(cut, "cut")
     scratch.drop("cut")
     digest = F.unhex(F.sha2(F.coalesce("text", F.lit("")).cast("binary"), 256))

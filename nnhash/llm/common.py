@@ -60,8 +60,8 @@ def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def text_bytes(col: str = "text"):
-    """A text as UTF-8; null is empty."""
-    return F.coalesce(F.col(col), F.lit("")).cast("binary")
+    """A text as UTF-8, or bytes as they are; null is empty."""
+    return F.coalesce(F.col(col).cast("binary"), F.lit("").cast("binary"))
 
 
 def lists(values: np.ndarray, lengths, kind: pa.DataType) -> pa.Array:

@@ -14,6 +14,7 @@ two positions is a repeat. A q-gram with very many different surroundings has it
 from __future__ import annotations
 
 import hashlib
+import re
 
 import numpy as np
 import pyarrow as pa
@@ -373,3 +374,100 @@ def cut_repeats(docs: DataFrame, length: int = 400, id_col: str = "doc_id", text
     out = documents.alias("d").join(cuts.alias("c"), same, "left").select("d.doc_id", "d.digest", "n_bytes", spans.alias("spans"), F.when(~F.col("copied"), F.col("kept")).alias("kept"), F.when(~F.col("copied"), F.col("kept_text")).alias("kept_text"))
     gone = F.aggregate("spans", F.lit(0).cast("long"), lambda a, s: a + s["to"] - s["from"])
     return out.select("doc_id", "digest", "n_bytes", gone.alias("n_removed"), "spans", "kept", "kept_text")
+
+
+CODE = 8
+_WORD = re.compile(r"\S+")
+
+
+class _Codes(dict):
+    """A code of ``CODE`` bytes for each word."""
+
+    def __missing__(self, word: str) -> bytes:
+        if len(self) > 500_000:
+            self.clear()
+        self[word] = code = hashlib.blake2b(word.encode("utf-8", "surrogatepass"), digest_size=CODE).digest()
+        return code
+
+
+def coded(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(doc_id, digest, codes): the words of each text as codes of equal size, and the digest of the text."""
+    small_batches(docs.sparkSession, 250)
+
+    def of(batches):
+        code = _Codes()
+        for b in batches:
+            texts = b.column(1).to_pylist()
+            out = [b"".join([code[w] for w in _WORD.findall(t or "")]) for t in texts]
+            digests = [hashlib.sha256((t or "").encode()).digest() for t in texts]
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(digests, pa.binary()), pa.array(out, pa.binary())], ["doc_id", "digest", "codes"])
+
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col)).mapInArrow(lean(of), "doc_id long, digest binary, codes binary")
+
+
+def word_spans(parts: list[dict], text: str, words: int) -> list[dict]:
+    """Byte spans of the text's runs of at least ``words`` words that lie in ``parts``, spans of its codes. A run that
+    begins with the first word has the space before it too, one that ends with the last word the space after it."""
+    at = [m.span() for m in _WORD.finditer(text)]
+    runs = []
+    for lo, hi in merged(sorted(parts, key=lambda p: (p["lo"], p["hi"])), CODE * len(at)):
+        a, b = -(-lo // CODE), hi // CODE  # a byte or two of the next word's code may be equal by chance
+        if b - a >= words:
+            runs += [at[a][0] if a else 0, at[b - 1][1] if b < len(at) else len(text)]
+    out, char, byte = [], 0, 0
+    for x in runs:
+        byte, char = byte + len(text[char:x].encode()), x
+        out.append(byte)
+    return [{"lo": a, "hi": b} for a, b in zip(out[::2], out[1::2], strict=True)]
+
+
+def cut_passages(docs: DataFrame, words: int = 51, length: int = 400, id_col: str = "doc_id", text_col: str = "text", scratch: Scratch | None = None, most: int = 2000) -> DataFrame:
+    """(doc_id, digest, n_bytes, n_removed, kept_text) of the texts that have a passage of ``words`` words or of
+    ``length`` bytes that also starts elsewhere, without those passages.
+
+    Repeats of words are those of word codes, found as repeats of bytes are: whatever space parts the words,
+    passages are equal, and a word's length does not matter. Both kinds are looked for in the texts as they
+    come, and cut together. Where only space would be left, the whole text is removed.
+    """
+    spark = docs.sparkSession
+    scratch = scratch or Scratch(spark, "passages")
+    span = "array<struct<lo: int, hi: int>>"
+    whole = lambda n: F.array(F.struct(F.lit(0).alias("lo"), F.col(n).cast("int").alias("hi"))).cast(span)
+    found = []
+    for kind in ("bytes", "words"):
+        inner = Scratch(spark, f"repeats-{kind}")
+        source, column, n = (docs, text_col, length) if kind == "bytes" else (coded(docs, id_col, text_col), "codes", CODE * words)
+        documents, spans = find_repeats(source, n, id_col if kind == "bytes" else "doc_id", column, inner, most=most)
+        got = spans.select("doc_id", "digest", F.col("parts").cast(span).alias("parts"))
+        got = got.unionByName(documents.where("copied").select("doc_id", "digest", whole("n_bytes").alias("parts")).distinct())
+        if kind == "words":  # known by the digest of their codes
+            keys = coded(docs, id_col, text_col).select("doc_id", "digest", F.unhex(F.sha2("codes", 256)).alias("of")).distinct()
+            same = [F.col("k.of") == F.col("g.digest"), F.col("k.doc_id").eqNullSafe(F.col("g.doc_id"))]
+            got = keys.alias("k").join(got.alias("g"), same).select("k.doc_id", "k.digest", "parts")
+        found.append(scratch.store(got.withColumn("of_words", F.lit(kind == "words")), kind))
+        inner.drop()
+    wanted = found[0].unionByName(found[1]).groupBy("doc_id", "digest")
+    wanted = wanted.agg(*[F.flatten(F.collect_list(F.when(F.col("of_words") == x, F.col("parts")))).alias(c) for c, x in (("of_bytes", False), ("of_words", True))])
+    texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"), F.unhex(F.sha2(text_bytes(text_col), 256)).alias("digest"))
+    same = [F.col("t.digest") == F.col("s.digest"), F.col("t.doc_id").eqNullSafe(F.col("s.doc_id"))]
+    some = texts.alias("t").join(wanted.alias("s"), same).select("t.doc_id", "t.digest", "text", "of_bytes", "of_words")
+
+    def cut(batches):
+        for batch in batches:
+            sizes, removed, plain = [], [], []
+            for text, by_bytes, by_words in zip(*(batch.column(k).to_pylist() for k in (2, 3, 4)), strict=True):
+                text = text or ""
+                data = text.encode()
+                parts = [*by_bytes, *(word_spans(by_words, text, words) if by_words else [])]
+                runs = merged(sorted(parts, key=lambda p: (p["lo"], p["hi"])), len(data))
+                ends = [0, *(x for r in runs for x in r), len(data)]
+                kept = "".join(data[a:b].decode("utf-8", "ignore") for a, b in zip(ends[::2], ends[1::2], strict=True))
+                gone = sum(b - a for a, b in runs)
+                if gone and not kept.strip():
+                    kept, gone = "", len(data)
+                sizes.append(len(data))
+                removed.append(gone)
+                plain.append(kept)
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(sizes, pa.int64()), pa.array(removed, pa.int64()), pa.array(plain, pa.string())], ["doc_id", "digest", "n_bytes", "n_removed", "kept_text"])
+
+    return some.mapInArrow(lean(cut), "doc_id long, digest binary, n_bytes long, n_removed long, kept_text string")

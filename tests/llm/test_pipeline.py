@@ -61,3 +61,40 @@ def test_pipeline_on_empty_and_null_tables(spark, tmp_path):
         else:
             # one of each repeated row stays; document 4 repeats itself and is gone
             assert sorted(((x["doc_id"] or -1), x["doc_tokens"]) for x in out) == [(-1, 1), (1, 1), (2, 1), (3, 7)]
+
+
+def test_repeats_of_51_short_words_are_cut(spark):
+    """Passages far below 400 bytes, with other space between the words, in one document and at both ends; 50 words stay."""
+    r = rng(31)
+    short = lambda n: " ".join("".join(chr(97 + x) for x in r.integers(26, size=3)) for _ in range(n))
+    p, q, s, fifty = short(51), short(51), short(60), short(50)
+    own = [short(30) for _ in range(12)]
+    texts = {1: f"{own[0]} {p} {own[1]}", 2: own[2] + "\n" + p.replace(" ", "\n "), 3: f"{q} é{own[3]} {q} {own[4]}", 4: f"{own[5]} {fifty} {own[6]}", 5: f"{own[7]} {fifty} {own[8]}", 6: f" {s} ", 7: f"ü{own[9]} {s}", 8: None, 9: own[10]}
+    df = spark.createDataFrame([(k, t, len(t or "")) for k, t in texts.items()], "doc_id long, text string, n_chars long")
+    got = {x["doc_id"]: x for x in corpus_pipeline.repeats_out(spark, df, "").collect()}
+    words = {k: (x["text"] or "").split() for k, x in got.items()}
+    want = {1: f"{own[0]} {own[1]}", 2: own[2], 3: f"é{own[3]} {own[4]}", 4: texts[4], 5: texts[5], 7: f"ü{own[9]}", 8: "", 9: own[10]}
+    assert words == {k: t.split() for k, t in want.items()}
+    assert all(x["n_chars"] == len(x["text"] or "") for x in got.values()) and got[4]["text"] == texts[4] and got[8]["text"] is None
+
+
+def test_word_repeats_equal_brute_force(spark):
+    r = rng(32)
+    vocabulary = ["a", "be", "é", "dog"]
+    texts = [" ".join(vocabulary[i] for i in r.integers(4, size=120)) for _ in range(6)]
+    texts += [" ".join(texts[0].split()[9:80] + texts[3].split()[30:83]), " ".join(texts[1].split()[:51]), "a " * 70, "be a " * 26]
+    count = {}
+    for t in texts:
+        w = t.split()
+        for i in range(len(w) - 50):
+            count[tuple(w[i : i + 51])] = count.get(tuple(w[i : i + 51]), 0) + 1
+    want = {}
+    for k, t in enumerate(texts):
+        w = t.split()
+        gone = {j for i in range(len(w) - 50) if count[tuple(w[i : i + 51])] > 1 for j in range(i, i + 51)}
+        if gone:
+            want[k] = [x for j, x in enumerate(w) if j not in gone]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    for most in (2000, 1):
+        got = {x["doc_id"]: x["kept_text"].split() for x in corpus_pipeline.repeats.cut_passages(df, words=51, length=10_000, most=most).where("n_removed > 0").collect()}
+        assert got == want
