@@ -1,15 +1,18 @@
 """Benchmark decontamination by pigeonhole edit matching.
 
-A test item is taken as its words in lower case with single spaces, and cut into overlapping windows of
-some words (a short item is one window). A window may differ from a document in a number of edits in
-proportion to its size; cut into one piece more than that, at least one piece must occur unchanged. All
-pieces of a block of items are looked for in every document at once by an automaton, and every hit is
-verified with Myers' bit-parallel edit distance of the window against the surrounding text.
+A test item is taken as its words in lower case with single spaces. Any of its runs of some words is a window
+(a short item is one window), so a passage is found wherever in the item it starts. A window may differ from
+a document in a number of edits in proportion to its size. Items are cut into tiles so short that every window
+holds one whole tile more than it may have edits: at least one tile of it must occur unchanged. All tiles of a
+block of items are looked for in every document at once by an automaton, and every hit is verified once for all
+windows around the tile: from the hit on, to the left and to the right, it is computed how much of the item
+each number of edits reaches, and a window is there if the edits of its two sides are few enough together.
 """
 
 from __future__ import annotations
 
 import re
+from bisect import bisect_left
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -26,20 +29,53 @@ def normal(text: str | None) -> str:
     return _GAP.sub(" ", (text or "").lower()).strip()
 
 
-def windows_of(text: str, words: int) -> list[str]:
-    """Windows of ``words`` words, each half a window after the other, and the last one; a shorter text whole."""
-    w = text.split(" ") if text else []
-    if len(w) <= words:
-        return [text] if w else []
-    starts = [*range(0, len(w) - words, max(1, words // 2)), len(w) - words]
-    return [" ".join(w[s : s + words]) for s in starts]
+def window_places(text: str, words: int) -> list[tuple[int, int]]:
+    """(from, to) of the windows of ``words`` words, one from every word on; a shorter text whole."""
+    if not text:
+        return []
+    start = [0, *(m.end() for m in re.finditer(" ", text))]
+    if len(start) <= words:
+        return [(0, len(text))]
+    end = [*(x - 1 for x in start[1:]), len(text)]
+    return [(a, b) for a, b in zip(start, end[words - 1 :], strict=False)]
 
 
-def pieces_of(window: str, edits: int) -> list[tuple[int, str]]:
-    """``edits`` + 1 pieces (offset, piece) of nearly equal size."""
-    n = edits + 1
-    at = [i * len(window) // n for i in range(n + 1)]
-    return [(a, window[a:b]) for a, b in zip(at, at[1:], strict=False)]
+def windows_of(text: str, words: int) -> list[str]:
+    return [text[a:b] for a, b in window_places(text, words)]
+
+
+def tiles_of(text: str, places: list[tuple[int, int]], percent: int) -> list[tuple[int, str]]:
+    """Tiles (offset, tile) of equal size, such that each window has one more whole tile than edits; for a single
+    window tiles of nearly equal size, the fewest that do."""
+    if len(places) == 1:
+        n = percent * len(text) // 100 + 1
+        at = [i * len(text) // n for i in range(n + 1)]
+        return [(a, text[a:b]) for a, b in zip(at, at[1:], strict=False)]
+    size = max(1, min((b - a + 1) // (percent * (b - a) // 100 + 2) for a, b in places))
+    return [(a, text[a : a + size]) for a in range(0, len(text) - size + 1, size)]
+
+
+def reaches(pattern: str, text: str, most: int) -> list[int]:
+    """For 0, 1, ... ``most`` edits: how long a prefix of ``pattern`` is so near to some prefix of ``text``. Furthest
+    points of the diagonals of the edit table, round by round; the list ends with the whole pattern."""
+    m, n = len(pattern), len(text)
+    i, top = 0, min(m, n)
+    while i < top and pattern[i] == text[i]:
+        i += 1
+    out, far = [i], {0: i}  # by diagonal: place in the text less place in the pattern
+    while out[-1] < m and len(out) <= most:
+        e, now = len(out), {}
+        for d in range(-e, e + 1):
+            i = max(far.get(d, -2) + 1, far.get(d - 1, -2), far.get(d + 1, -2) + 1)
+            i = min(i, m, n - d)
+            if i < 0 or i + d < 0:
+                continue
+            while i < m and i + d < n and pattern[i] == text[i + d]:
+                i += 1
+            now[d] = i
+        far = now
+        out.append(max(out[-1], max(now.values(), default=0)))
+    return out
 
 
 class Myers:
@@ -74,58 +110,65 @@ class Myers:
 
 
 class Matcher:
-    """Windows of a block of items and the automaton over their pieces."""
+    """Items of a block and the automaton over their tiles."""
 
     def __init__(self, items: list[tuple[int, str]], words: int, percent: int):
         import ahocorasick
 
-        self.windows: list[tuple[int, str, int]] = []
         seen: dict[str, list[int]] = {}
-        pieces: dict[str, list[tuple[int, int]]] = {}
         for item, text in items:
-            for w in windows_of(normal(text), words):
-                seen.setdefault(w, []).append(item)
-        for w, own in seen.items():
-            edits = percent * len(w) // 100
-            for at, p in pieces_of(w, edits):
-                pieces.setdefault(p, []).append((len(self.windows), at))
-            self.windows.append((own, w, edits))
+            if name := normal(text):
+                seen.setdefault(name, []).append(item)
+        self.items: list[tuple[list[int], str]] = []
+        tiles: dict[str, list[tuple]] = {}
+        for text, own in seen.items():
+            places = window_places(text, words)
+            first = last = 0
+            for at, tile in tiles_of(text, places, percent):
+                end = at + len(tile)
+                while last < len(places) and places[last][0] <= at:
+                    last += 1
+                while first < len(places) and places[first][1] < end:
+                    first += 1
+                if first < last:
+                    # what the windows around the tile have on its left and right, with their edits
+                    around = [(at - a, b - end, percent * (b - a) // 100) for a, b in places[first:last]]
+                    left, right, edits = (max(x[k] for x in around) for k in range(3))
+                    tiles.setdefault(tile, []).append((len(self.items), text[at - left : at][::-1], text[end : end + right], edits, around))
+            self.items.append((own, text))
         self.auto = ahocorasick.Automaton()
-        for p, where in pieces.items():
-            self.auto.add_word(p, (len(p), where))
-        if pieces:
+        for tile, where in tiles.items():
+            self.auto.add_word(tile, (len(tile), where))
+        if tiles:
             self.auto.make_automaton()
-        self.myers: dict[int, Myers] = {}
-        self.known: dict[tuple[int, str], int] = {}
+        self.size = len(tiles)
 
-    def match(self, text: str) -> dict[int, int]:
-        """Least distance of each item that has a window in the (normal) text within its edits."""
+    def match(self, text: str, any_one: bool = False) -> dict[int, int]:
+        """Least distance of each item that has a window in the (normal) text within its edits; with ``any_one``
+        of the first such item met."""
         found: dict[int, int] = {}
-        if not self.windows:
+        if not self.size:
             return found
-        tried = set()
         for end, (n, where) in self.auto.iter(text):
-            for k, at in where:
-                own, w, edits = self.windows[k]
-                start = end + 1 - n - at
-                if all(found.get(i) == 0 for i in own):
-                    continue
-                lo, hi = max(0, start - edits), min(len(text), start + len(w) + edits)
-                part = text[lo:hi]
-                if (k, part) in tried:
+            for item, left, right, edits, around in where:
+                own = self.items[item][0]
+                if found.get(own[0]) == 0:
                     continue
-                tried.add((k, part))
-                d = self.known.get((k, part))
-                if d is None:
-                    if k not in self.myers:
-                        self.myers[k] = Myers(w)
-                    d = 0 if w in part else self.myers[k].best(part, edits)
-                    if len(self.known) > 50_000:
-                        self.known.clear()
-                    self.known[k, part] = d
-                if d <= edits:
-                    for item in own:
-                        found[item] = min(d, found.get(item, d))
+                start = end + 1 - n
+                a = reaches(left, text[max(0, start - len(left) - edits) : start][::-1], edits)
+                b = reaches(right, text[end + 1 : end + 1 + len(right) + edits], edits)
+                best = edits + 1
+                for x, y, most in around:
+                    if x > a[-1] or y > b[-1]:
+                        continue
+                    d = bisect_left(a, x) + bisect_left(b, y)
+                    if d <= most and d < best:
+                        best = d
+                if best <= edits:
+                    for i in own:
+                        found[i] = min(best, found.get(i, best))
+                    if any_one:
+                        return found
         return found
 
 
@@ -184,7 +227,7 @@ def clean(docs: DataFrame, benchmark: DataFrame, words: int = 20, percent: int =
             at = None
             for batch in batches:
                 at = batch.schema.get_field_index(text_col) if at is None else at
-                ok = pa.array([not matcher.match(normal(t)) for t in batch.column(at).to_pylist()], pa.bool_())
+                ok = pa.array([not matcher.match(normal(t), any_one=True) for t in batch.column(at).to_pylist()], pa.bool_())
                 yield batch.filter(ok)
 
         out = out.mapInArrow(lean(keep), docs.schema)

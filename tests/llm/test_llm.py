@@ -237,6 +237,44 @@ def test_decontamination_equals_brute_force(spark):
     assert decontam.clean(df, bench.limit(0)).count() == len(texts) and decontam.clean(df.limit(0), bench).count() == 0
 
 
+def test_passages_from_any_word_on_are_found(spark):
+    """20 words of an item from every word on, plain and with edits, against every window of 20 words."""
+    r = rng(14)
+    item = prose(r, 47)
+    w = item.split()
+    texts = []
+    for s in range(28):
+        part = " ".join(w[s : s + 20])
+        texts += [f"{prose(r, 15)} {part} {prose(r, 15)}", f"{prose(r, 9)} {part[:30]}q{part[31:70]}{part[72:]} {prose(r, 9)}", f"{prose(r, 15)} {' '.join(w[s : s + 12])} {prose(r, 15)}"]
+    bench = spark.createDataFrame([(7, item), (8, item)], "item_id long, text string")
+    df = docs_of(spark, texts)
+    windows = [" ".join(w[s : s + 20]) for s in range(28)]
+    want = {}
+    for d, t in enumerate(texts):
+        near = [(decontam.Myers(x).best(t, len(x)), 8 * len(x) // 100) for x in windows]
+        want[d] = {i: min(e for e, most in near if e <= most) for i in (7, 8) if any(e <= most for e, most in near)}
+    got = {x["doc_id"]: {y["item"]: y["distance"] for y in x["items"]} for x in decontam.matches(df, bench).collect()}
+    assert got == want and all(want[d] for d in range(len(texts)) if d % 3 < 2)
+    assert {x["doc_id"] for x in decontam.clean(df, bench).collect()} == {d for d in want if not want[d]}
+
+
+@settings(max_examples=200, deadline=None)
+@given(st.text("ab", max_size=9), st.text("ab", max_size=12), st.integers(0, 5))
+def test_reaches_equal_dynamic_programming(p, t, most):
+    def nearest(a):  # least distance of a to any prefix of t
+        row = list(range(len(t) + 1))
+        for i, x in enumerate(a):
+            new = [i + 1]
+            for j, y in enumerate(t):
+                new.append(min(row[j] + (x != y), row[j + 1] + 1, new[-1] + 1))
+            row = new
+        return min(row)
+
+    want = [max(i for i in range(len(p) + 1) if nearest(p[:i]) <= e) for e in range(most + 1)]
+    want = want[: want.index(len(p)) + 1] if len(p) in want else want
+    assert decontam.reaches(p, t, most) == want
+
+
 # --- WARC ---------------------------------------------------------------------------------------------------------
 
 
