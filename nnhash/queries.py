@@ -1030,22 +1030,6 @@ def ideal_family_check(spark, sf):
     return spark.createDataFrame([(near, far)], "near double, far double")
 
 
-@query()
-def best_partition_tiny(spark, sf):
-    """Twelve objects, six queries, three dimensions: the best of all partitions beside the learned plane."""
-    from .operators.gram import best_partition, solve_plane
-
-    rows = vectors(spark, sf).where("id < 18").orderBy("id").collect()  # a fixture of fixed size
-    x = np.array([r["vec"][:3] for r in rows])
-    pairs = [(12 + q, o, 1.0 if (q + o) % 3 == 0 else -1.0) for q in range(6) for o in range(12)]
-    loss, mask = best_partition(18, pairs)
-    delta, y = np.array([x[i] - x[j] for i, j, _ in pairs]), np.array([w for *_, w in pairs])
-    c = x - x.mean(0)
-    a, _ = solve_plane((delta * y[:, None]).T @ delta, c.T @ c)
-    bits = c @ a > 0
-    return spark.createDataFrame([(loss, mask, float(sum(w for i, j, w in pairs if bits[i] != bits[j])))], "best double, mask long, plane double")
-
-
 @query()
 def tuning_grid(spark, sf):
     """Settings ordered by what they check at a recall of one half on the tuning half of the queries."""

@@ -380,3 +380,19 @@ def test_experiments_run(spark, sf):
         assert len(best) == 2 and best[0]["check_rate"] <= best[1]["check_rate"]
     finally:
         workloads.forget()
+
+
+def test_best_partition_beside_the_learned_plane(spark, sf):
+    """Twelve objects, six queries, three dimensions: a fixture, not a registered query."""
+    from nnhash import queries
+
+    assert "best_partition_tiny" not in queries.QUERIES
+    rows = queries.vectors(spark, sf).where("id < 18").orderBy("id").collect()
+    x = np.array([r["vec"][:3] for r in rows])
+    pairs = [(12 + q, o, 1.0 if (q + o) % 3 == 0 else -1.0) for q in range(6) for o in range(12)]
+    loss, _ = best_partition(18, pairs)
+    delta, y = np.array([x[i] - x[j] for i, j, _ in pairs]), np.array([w for *_, w in pairs])
+    c = x - x.mean(0)
+    a, _ = solve_plane((delta * y[:, None]).T @ delta, c.T @ c)
+    bits = c @ a > 0
+    assert len(rows) == 18 and loss <= sum(w for i, j, w in pairs if bits[i] != bits[j])
