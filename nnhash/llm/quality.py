@@ -11,7 +11,7 @@ from pyspark.sql import types as T
 
 from .common import lean, small_batches
 from .hashing import HashedWords
-from .toxicity import hashed_sample
+from .toxicity import MAX_KINDS, hashed_sample
 
 MAX_TRAIN = 6000
 SHAPES = 48  # slots for what a text looks like, after the word slots
@@ -89,11 +89,11 @@ class Ordinal:
 
 
 def train(docs: DataFrame, ratings: DataFrame, grade_col: str = "quality", bound: int = MAX_TRAIN) -> Ordinal:
-    """Fitted on at most ``bound`` rated rows; the grades are the values that occur (at most 64), in order.
+    """Fitted on at most ``bound`` rated rows; the grades are the values that occur, in order; more than 64 are refused.
     Null grades are left out; with fewer than two grades every text gets that one, or 0."""
     small_batches(docs.sparkSession)
     slots = 1 << 15
-    kinds = ratings.where(F.col(grade_col).isNotNull()).select(F.col(grade_col).cast("double")).distinct().limit(64).count()
+    kinds = ratings.where(F.col(grade_col).isNotNull()).select(F.col(grade_col).cast("double")).distinct().limit(MAX_KINDS + 1).count()
     rows = hashed_sample(docs, ratings, grade_col, bound, slots, kinds=max(1, kinds))
     grades = sorted({r[1] for r in rows})
     model = Ordinal(grades or [0.0], slots)

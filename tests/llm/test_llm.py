@@ -552,3 +552,9 @@ def test_ordinal_regression_has_ordered_grades(spark):
     assert len(quality.grade(odd, model).collect()) == 2 and quality.grade(odd.limit(0), model).count() == 0
     flat = quality.train(docs, spark.createDataFrame([(1, 2)], "doc_id long, quality int"))
     assert quality.grade(docs, flat).where("expected_grade <> 2").count() == 0
+
+
+def test_too_many_grades_are_refused(spark):
+    docs = docs_of(spark, [f"text {i}" for i in range(65)])
+    with pytest.raises(ValueError, match="more than 64"):
+        quality.train(docs, docs.selectExpr("doc_id", "doc_id as quality"))
