@@ -2,14 +2,17 @@
 
 Documents are tokenised, overlong ones are first cut into full windows, and what is left of each goes,
 longest first, into the open window with the least room that still holds it. The windows are packed
-shard by shard: a shard is a bounded block of pieces in one task, and as every shard holds thousands of
-pieces, what its last windows leave empty is small beside the whole.
+shard by shard: a shard is a share of the pieces that Spark deals to one task and sorts there, spilling where
+it must, so that the task sees the longest piece first and keeps nothing but the rooms of its open windows. The
+number of shards follows from the bytes of all texts, never from the session's number of partitions: every
+shard has thousands of windows, and what its last windows leave empty is small beside the whole.
 """
 
 from __future__ import annotations
 
 import json
 import re
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -21,6 +24,11 @@ from .common import lean, small_batches, text_bytes
 
 PIECES = "doc_id long, start long, ids binary, length long, doc_tokens long"
 PACKED = "doc_id long, start long, length long, ids binary, doc_tokens long, sequence_id long, offset long"
+#: Bytes of text that a shard holds on average, and the most shards that one shuffle is dealt to; beyond
+#: SHARD_BYTES * MOST_SHARDS of text the shards grow, and Spark's sort spills more.
+SHARD_BYTES, MOST_SHARDS = 48 << 20, 50_000
+#: Bytes of ids that a task holds before it passes them on.
+OUT_BYTES = 4 << 20
 
 
 class WordTokens:
@@ -29,7 +37,8 @@ class WordTokens:
     Such a vocabulary drops white space and never merges across words, so the ids of a text are those of
     its words one after another. A text of plain characters is split as the file's pre-tokeniser does,
     and each word's ids, by the file's own BPE model, are kept in a bounded cache; any other text goes
-    through the whole tokeniser. Both ways give the same ids (tests compare them).
+    through the whole tokeniser. Both ways give the same ids (tests compare them). A long text is taken slice by
+    slice, cut at white space before a plain letter or digit, so that memory does not grow with it.
     """
 
     #: The file's own pre-tokeniser pattern (fixed value).
@@ -38,22 +47,35 @@ class WordTokens:
     #: changes, and one-to-one lower case. The words below are what PATTERN finds in such a text.
     PLAIN = re.compile("[ \t\n\r!-;=-~À-ÖØ-öø-ÿ]*")
     WORD = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[a-zß-öø-ÿ]+|[0-9]|[^\sa-z0-9ß-öø-ÿ]+")
+    CUT = re.compile(r"[ \t\n\r](?=[0-9A-Za-z])")
 
-    def __init__(self, path: str, most: int = 500_000):
+    def __init__(self, path: str, most: int = 100_000, slice_chars: int = 1 << 16):
         from tokenizers import Tokenizer
 
-        self.tok, self.most, self.words = Tokenizer.from_file(path), most, {}
+        self.tok, self.most, self.slice_chars, self.words = Tokenizer.from_file(path), most, slice_chars, {}
         spec = json.loads(self.tok.to_str())
         kinds = [p.get("type") for p in (spec.get("normalizer") or {}).get("normalizers", [])]
         splits = (spec.get("pre_tokenizer") or {}).get("pretokenizers", [{}])
+        self.cuts = not any(re.search(r"\s", t.content) for t in self.tok.get_added_tokens_decoder().values())
         self.fast = kinds == ["NFC", "Replace", "Lowercase"] and splits[0].get("pattern", {}).get("Regex") == self.PATTERN and splits[-1].get("type") == "ByteLevel"
         plain = [*range(33, 127), *range(161, 173), *range(174, 256)]  # the byte-level alphabet keeps these bytes and moves the others above 255
         rest = [b for b in range(256) if b not in set(plain)]
         self.alphabet = {b: chr(b) for b in plain} | {b: chr(256 + n) for n, b in enumerate(rest)}
         self.bytes_of = [i.to_bytes(4, "little") for i in range(self.tok.get_vocab_size())]
 
+    def slices(self, text: str) -> Iterator[str]:
+        """The text in pieces of ``slice_chars`` characters and what follows up to a place to cut."""
+        at, size = 0, self.slice_chars if self.fast and self.cuts else len(text)
+        while len(text) - at > size and (m := self.CUT.search(text, at + size)):
+            yield text[at : m.end()]
+            at = m.end()
+        yield text[at:] if at else text
+
     def ids(self, text: str) -> bytes:
         """The ids as little-endian 32-bit integers."""
+        return self._ids(text) if len(text) <= self.slice_chars else b"".join(map(self._ids, self.slices(text)))
+
+    def _ids(self, text: str) -> bytes:
         if not self.fast or not self.PLAIN.fullmatch(text):
             return np.array(self.tok.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
         cache, found = self.words, self.WORD.findall(text.lower())
@@ -91,14 +113,16 @@ def token_pieces(docs: DataFrame, tokenizer: str, window: int = 4096, end_id: in
         words = word_tokens(tokenizer)
         end = np.array([end_id], "<u4").tobytes()
         for batch in batches:
-            rows = []
-            for doc, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                ids = words.ids(text or "") + end
+            rows, size = [], 0
+            for doc, text in zip(batch.column(0), batch.column(1), strict=True):
+                ids = words.ids(text.as_py() or "") + end
                 n = len(ids) // 4
-                rows += [(doc, s, ids[4 * s : 4 * (s + window)], min(window, n - s), n) for s in range(0, n, window)]
-                if len(rows) > 4000:
-                    yield _piece_batch(rows)
-                    rows = []
+                for s in range(0, n, window):
+                    rows.append((doc.as_py(), s, ids[4 * s : 4 * (s + window)], min(window, n - s), n))
+                    size += len(rows[-1][2])
+                    if size >= OUT_BYTES:
+                        yield _piece_batch(rows)
+                        rows, size = [], 0
             if rows:
                 yield _piece_batch(rows)
 
@@ -156,50 +180,32 @@ class Windows:
         return number, self.size - room
 
 
-def best_fit(lengths, size: int) -> tuple[np.ndarray, np.ndarray]:
-    """Window number and offset of each piece; ties in length keep their order."""
-    lengths = np.asarray(lengths, np.int64)
-    windows, where, offset = Windows(size), np.zeros(len(lengths), np.int64), np.zeros(len(lengths), np.int64)
-    for i in np.argsort(-lengths, kind="stable"):
-        where[i], offset[i] = windows.put(int(lengths[i]))
-    return where, offset
+def shards_for(docs: DataFrame, text_col: str = "text") -> int:
+    """How many shards the texts need: from the sum of their bytes, read from that one column."""
+    total = docs.agg(F.sum(F.octet_length(text_col))).first()[0] or 0
+    return min(MOST_SHARDS, max(1, -(-total // SHARD_BYTES)))
 
 
-def pack(docs: DataFrame, tokenizer: str, window: int = 4096, end_id: int = 2, shards: int | None = None, block: int = 60_000, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def pack(docs: DataFrame, tokenizer: str, window: int = 4096, end_id: int = 2, shards: int | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Packed pieces: doc_id, start, length, ids (little-endian 32-bit), doc_tokens, sequence_id, offset.
 
     Every id of every document lies in exactly one piece; pieces of a sequence follow each other from
     offset 0 without a gap, and a sequence holds ``window`` ids at most. Full windows are sequences of
-    their own. The rest is dealt to shards by a hash of document and start and packed there in blocks of
-    ``block`` pieces at most (at most 4 * window * block bytes in memory, in practice far less). An empty
-    table gives an empty one.
+    their own. Pieces are dealt to shards by a hash of document, start and ids, and sorted there by length, then
+    document, start and ids, so that a task that runs again packs alike. A task holds the rooms of its open windows
+    and one batch of pieces. Null and empty texts are ``end_id`` alone; repeated rows are packed each; a null id
+    stays null and is packed like others; other columns are not looked at. An empty table gives an empty one.
     """
+    shards = shards or shards_for(docs, text_col)
     pieces = token_pieces(docs, tokenizer, window, end_id, id_col, text_col)
-    shards = shards or int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions", "200"))
-    most = 64 << 20
-
-    def flush(held, part, made):
-        table = pa.Table.from_batches(held).combine_chunks()
-        lengths = table["length"].to_numpy()
-        where, offset = best_fit(lengths, window)
-        number = (np.int64(part) << 40) + made + where
-        out = pa.table([table["doc_id"], table["start"], table["length"], table["ids"], table["doc_tokens"], pa.array(number), pa.array(offset)], names=["doc_id", "start", "length", "ids", "doc_tokens", "sequence_id", "offset"])
-        return out.to_batches(max_chunksize=5000), made + (int(where.max()) + 1 if len(where) else 0)
 
     def fill(batches):
-        part, made, held, n, size = TaskContext.get().partitionId(), 0, [], 0, 0
+        part, windows = np.int64(TaskContext.get().partitionId()) << 40, Windows(window)
         for b in batches:
-            held.append(b)
-            n, size = n + b.num_rows, size + b.nbytes
-            if n >= block or size >= most:
-                out, made = flush(held, part, made)
-                yield from out
-                held, n, size = [], 0, 0
-        if held:
-            out, made = flush(held, part, made)
-            yield from out
-
-    dealt = pieces.repartition(shards, F.xxhash64("doc_id", "start", F.crc32("ids")))
+            where = np.array([windows.put(n) for n in b.column(3).to_pylist()], np.int64).reshape(-1, 2)
+            yield pa.RecordBatch.from_arrays([*(b.column(k) for k in (0, 1, 3, 2, 4)), pa.array(part + where[:, 0]), pa.array(where[:, 1])], ["doc_id", "start", "length", "ids", "doc_tokens", "sequence_id", "offset"])
+
+    dealt = pieces.repartition(shards, F.xxhash64("doc_id", "start", F.crc32("ids"))).sortWithinPartitions(F.desc("length"), "doc_id", "start", "ids")
     return dealt.mapInArrow(lean(fill), PACKED)
 
 

@@ -448,18 +448,15 @@ def test_repeats_odd_tables(spark):
 @settings(max_examples=60, deadline=None)
 @given(st.lists(st.integers(1, 32), max_size=60))
 def test_best_fit_equals_a_plain_one(lengths):
-    where, offset = packing.best_fit(lengths, 32)
-    room, made = {}, 0
-    for i in sorted(range(len(lengths)), key=lambda i: (-lengths[i], i)):
-        fits = [r for r in room.values() if r >= lengths[i]]
+    windows, room = packing.Windows(32), {}
+    for n in sorted(lengths, reverse=True):
+        number, offset = windows.put(n)
+        fits = [r for r in room.values() if r >= n]
         r = min(fits) if fits else 32
-        assert 32 - offset[i] == r  # the tightest open window, or a new one
-        if fits:
-            assert room[int(where[i])] == r
-        else:
-            assert int(where[i]) == made
-            made += 1
-        room[int(where[i])] = r - lengths[i]
+        assert 32 - offset == r  # the tightest open window, or a new one
+        assert room[number] == r if fits else number == len(room)
+        room[number] = r - n
+    assert windows.made == len(room)
 
 
 def test_packing_loses_no_id(spark):
@@ -469,7 +466,7 @@ def test_packing_loses_no_id(spark):
     texts = [None, "", "Hello, World's 42 <|endoftext|> don't", "ÀÉ ñandú ß ﬁ \u0130 e\u0301 \u2028x\x85y 漢字", prose(r, 3000), "tab\tnew\nline"] + [prose(r, int(n)) for n in r.integers(1, 700, 60)]
     tok = Tokenizer.from_file(queries.tokenizer_path())
     want = {i: [*tok.encode(t or "", add_special_tokens=False).ids, 2] for i, t in enumerate(texts)}
-    packed = packing.pack(docs_of(spark, texts), queries.tokenizer_path(), shards=2, block=40)
+    packed = packing.pack(docs_of(spark, texts), queries.tokenizer_path(), shards=2)
     rows = packed.collect()
     got = {}
     for x in sorted(rows, key=lambda x: (x["doc_id"], x["start"])):
@@ -491,6 +488,50 @@ def test_packing_loses_no_id(spark):
     assert packing.pack(docs_of(spark, []), queries.tokenizer_path()).count() == 0
 
 
+def test_packing_query_at_any_number_of_partitions(spark, sf):
+    """Little padding whatever the session's partitions, equal rows when it runs again, and each id once."""
+    from tokenizers import Tokenizer
+
+    tok, runs, was = Tokenizer.from_file(queries.tokenizer_path()), [], spark.conf.get("spark.sql.shuffle.partitions")
+    texts = {x["doc_id"]: x["text"] for x in spark.read.parquet(f"{sf}/documents.parquet").collect()}
+    ids = {k: np.array([*tok.encode(t or "", add_special_tokens=False).ids, 2], "<u4") for k, t in texts.items()}
+    try:
+        for n in (8, 200, 211):
+            spark.conf.set("spark.sql.shuffle.partitions", str(n))
+            runs.append(sorted(tuple(x.asDict().values()) for x in queries.op8_packing(spark, sf).collect()))
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", was)
+    assert runs[0] == runs[1] == runs[2]
+    ends, filled = {}, {}
+    for doc, start, n, crc, tokens, seq, offset in runs[0]:
+        assert start == ends.get(doc, 0) and tokens == len(ids[doc]) and zlib.crc32(ids[doc][start : start + n].tobytes()) == crc
+        ends[doc] = start + n
+        filled.setdefault(seq, []).append((offset, n))
+    assert ends == {k: len(x) for k, x in ids.items()}
+    for parts in filled.values():
+        parts.sort()
+        assert [o for o, _ in parts] == [sum(n for _, n in parts[:k]) for k in range(len(parts))] and sum(n for _, n in parts) <= 4096
+    assert len(filled) <= -(-sum(map(len, ids.values())) // 4096) * 1.03 + 1
+
+
+def test_packing_odd_columns_and_repeated_rows(spark):
+    """Columns of the caller with the names of the result, rows that repeat, a null id and a long text."""
+    long = "word " * 90_000
+    df = spark.createDataFrame([(1, "a b", 7, "x"), (1, "a b", 7, "x"), (None, None, 1, "y"), (2, long, 0, "z")], "doc_id long, text string, length int, sequence_id string")
+    rows = packing.pack(df, queries.tokenizer_path()).collect()
+    assert sorted((x["doc_id"] or -1, x["length"]) for x in rows if x["doc_id"] != 2) == [(-1, 1), (1, 3), (1, 3)]
+    assert sum(x["length"] for x in rows if x["doc_id"] == 2) == 90_001
+
+
+def test_word_tokens_slice_by_slice():
+    w = packing.WordTokens(queries.tokenizer_path(), slice_chars=7)
+    r = rng(12)
+    alphabet = list("abXY'st 01.,_|>\n\t \r  Éñé\u0301漢\u00a0\u2003")
+    for _ in range(600):
+        t = "".join(r.choice(alphabet, int(r.integers(0, 60)))) + r.choice(["", "<|endoftext|> x", " <|startoftext|>"])
+        assert w.ids(t) == np.array(w.tok.encode(t, add_special_tokens=False).ids, "<u4").tobytes(), t
+
+
 def test_word_tokens_on_both_ways():
     w = packing.word_tokens(queries.tokenizer_path())
     r = rng(11)
