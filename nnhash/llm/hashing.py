@@ -1,4 +1,5 @@
-"""Hashed words of texts, for the two text classifiers."""
+"""Hashed words of texts: slots for the two text classifiers, and 64-bit hashes with their places for shingles
+and passages."""
 
 from __future__ import annotations
 
@@ -7,6 +8,12 @@ import zlib
 
 import numpy as np
 
+from .common import Powers, spread
+
+_SPACE = np.zeros(256, bool)
+_SPACE[[0x20, *range(0x09, 0x0E)]] = True
+_SEGMENT = 1 << 16
+_POW: list[Powers] = []
 _WORD = re.compile(r"[^\W_]+")
 
 
@@ -36,3 +43,29 @@ class HashedWords:
                     known[w] = self._slots(w)
             raw = b"".join(map(known.__getitem__, found))
         return np.frombuffer(raw, np.int32).reshape(-1, 3)
+
+
+def word_places(data: bytes, letters: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """A 64-bit hash for each run of bytes that are not ASCII white space, and where each begins. ``letters`` has a
+    random number for each byte. Long texts are hashed segment by segment."""
+    if not _POW:
+        _POW.append(Powers(0x9E3779B97F4A7C15 | 1, 4 * _SEGMENT))
+    out, starts, at = [], [], 0
+    while at < len(data):
+        end = min(len(data), at + _SEGMENT)
+        while end < len(data) and data[end] not in b" \t\n\x0b\x0c\r":  # cut at white space only
+            end += 1
+        b = np.frombuffer(data, np.uint8, end - at, at)
+        if len(b) >= len(_POW[0].up):
+            _POW[0] = Powers(0x9E3779B97F4A7C15 | 1, 2 * len(b))
+        p = _POW[0]
+        edge = np.flatnonzero(np.diff(np.concatenate([[True], _SPACE[b], [True]]).astype(np.int8)))
+        sums = np.zeros(len(b) + 1, np.uint64)
+        np.cumsum(letters[b] * p.up[: len(b)], out=sums[1:])
+        s, e = edge[::2], edge[1::2]
+        out.append((sums[e] - sums[s]) * p.down[s] + (e - s).astype(np.uint64))
+        starts.append(s + at)
+        at = end
+    if not out:
+        return np.zeros(0, np.uint64), np.zeros(0, np.int64)
+    return spread(np.concatenate(out)), np.concatenate(starts)

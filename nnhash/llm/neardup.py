@@ -20,45 +20,19 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import lean, lists, Powers, random_u64, Scratch, small_batches, spread, text_bytes
+from .common import lean, lists, random_u64, Scratch, small_batches, spread, text_bytes
 from .components import connected_components
+from .hashing import word_places
 
-_SPACE = np.zeros(256, bool)
-_SPACE[[0x20, *range(0x09, 0x0E)]] = True
 _LOWER = np.arange(256)
 _LOWER[65:91] += 32
 _LOWER_BYTES = bytes(_LOWER.astype(np.uint8))
 _LETTER = random_u64(11, 256)[_LOWER]  # a random number for each byte, A-Z as a-z
-_SEGMENT = 1 << 16
-_POW: list[Powers] = []
-
-
-def _word_hashes(data: bytes) -> np.ndarray:
-    """A 64-bit hash for each run of bytes that are not white space."""
-    if not _POW:
-        _POW.append(Powers(0x9E3779B97F4A7C15 | 1, 4 * _SEGMENT))
-    out, at = [], 0
-    while at < len(data):
-        end = min(len(data), at + _SEGMENT)
-        while end < len(data) and data[end] not in b" \t\n\x0b\x0c\r":  # cut at white space only
-            nxt = end + 1
-            end = nxt
-        b = np.frombuffer(data, np.uint8, end - at, at)
-        if len(b) >= len(_POW[0].up):
-            _POW[0] = Powers(0x9E3779B97F4A7C15 | 1, 2 * len(b))
-        p = _POW[0]
-        edge = np.flatnonzero(np.diff(np.concatenate([[True], _SPACE[b], [True]]).astype(np.int8)))
-        sums = np.zeros(len(b) + 1, np.uint64)
-        np.cumsum(_LETTER[b] * p.up[: len(b)], out=sums[1:])
-        s, e = edge[::2], edge[1::2]
-        out.append((sums[e] - sums[s]) * p.down[s] + (e - s).astype(np.uint64))
-        at = end
-    return spread(np.concatenate(out)) if out else np.zeros(0, np.uint64)
 
 
 def shingle_set(data: bytes, words: int) -> np.ndarray:
     """The sorted distinct hashes of all runs of ``words`` words; a shorter text is one run; none without words."""
-    w = _word_hashes(data)
+    w = word_places(data, _LETTER)[0]
     if not len(w):
         return w
     k = min(words, len(w))

@@ -65,10 +65,12 @@ def op8_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op9_suffix_array_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
-    cut = repeats.cut_repeats(read_table(spark, sf_dir, "documents"))
+    """Bytes under repeated strings of 400 bytes are removed; repeats_passage marks documents with a passage of over 50
+    words that also starts elsewhere, which removes nothing here."""
+    cut = repeats.cut_repeats(read_table(spark, sf_dir, "documents"), words=51)
     gone = F.col("n_removed") == F.col("n_bytes")
     sha = F.when(F.size("spans") == 0, F.lower(F.hex("digest"))).when(gone, F.sha2(F.lit("").cast("binary"), 256)).otherwise(F.sha2("kept", 256))
-    return cut.select("doc_id", "n_bytes", "n_removed", F.size("spans").cast("long").alias("n_spans"), sha.alias("kept_sha256"))
+    return cut.select("doc_id", "n_bytes", "n_removed", F.size("spans").cast("long").alias("n_spans"), sha.alias("kept_sha256"), F.col("has_passage").alias("repeats_passage"))
 
 
 def op10_quality_regression(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,20 +1,23 @@
-"""Repeated passages of all documents: every byte under a string of ``length`` bytes that also starts elsewhere.
+"""Repeated passages of all documents: every window of some symbols that also starts elsewhere. Symbols are bytes, or
+words, so that a passage is the same whatever white space parts its words.
 
 A suffix array of the whole corpus is not needed for this, only the order of those suffixes that can share
-``length`` bytes with another. (1) Each window of ``length`` bytes has the position with the least hash of
-its q-grams for an anchor, chosen by content alone, so equal windows have anchors with equal q-grams. (2)
-Anchors are counted by q-gram over the corpus; those of a q-gram that occurs once are done. (3) Anchors whose
-whole surroundings (all windows around them) are equal need no order: everything there repeats. One of each
-such class, and all others of the q-gram, have (4) their surroundings ordered by bucket-pointer refinement:
-buckets of equal 8-grams, refined again and again by the bucket numbers of the suffixes that start as many
-bytes later, which the previous rounds have refined, until buckets agree in ``length`` bytes. A bucket with
-two positions is a repeat. A q-gram with very many different surroundings has its windows counted instead. (5) The intervals of a document are merged and cut.
+a window with another. (1) Each window has the position with the least hash of its q-grams for an anchor, chosen
+by content alone, so equal windows have anchors with equal q-grams. (2) Anchors are counted by q-gram over the
+corpus; those of a q-gram that occurs once are done. (3) Anchors whose whole surroundings (all windows around them)
+are equal need no order: everything there repeats. One of each such class, and all others of the q-gram, have (4)
+their surroundings ordered by bucket-pointer refinement: buckets of short grams, refined again and again by the
+bucket numbers of the suffixes that start as many symbols later, which the previous rounds have refined, until
+buckets agree in a whole window. A bucket with two positions is a repeat. The surroundings of most q-grams are
+refined within a task; those of a q-gram with very many different ones are refined by the same rounds as Spark
+joins, where buckets are counted and numbered across all tasks and no group of them is gathered. (5) The intervals
+of a document are merged and cut.
 """
 
 from __future__ import annotations
 
 import hashlib
-import re
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
@@ -22,17 +25,36 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import lean, lists, random_u64, Scratch, small_batches, spread, text_bytes
+from .hashing import word_places
 
-GRAM = 64
 _LETTER = random_u64(23, 256)
 _BASE = 0x9E3779B97F4A7C15
 _BLOCK = 1 << 17
 
 
-def _gram_hashes(b: np.ndarray) -> np.ndarray:
-    """The hash of the 64 bytes from each position on, by doubling."""
-    h, k = _LETTER[b], 1
-    while k < GRAM:
+@dataclass(frozen=True)
+class Unit:
+    """Windows of ``length`` symbols; the lowest bit of a q-gram's hash tells its unit."""
+
+    words: bool
+    length: int
+
+    @property
+    def gram(self) -> int:
+        return 8 if self.words else 64
+
+    def symbols(self, data: bytes) -> tuple[np.ndarray, np.ndarray | None]:
+        """A hash for each symbol, and where each word begins (None: symbols are bytes)."""
+        return word_places(data, _LETTER) if self.words else (np.frombuffer(data, np.uint8), None)
+
+    def letters(self, symbols: np.ndarray) -> np.ndarray:
+        return symbols if self.words else _LETTER[symbols]
+
+
+def gram_hashes(letters: np.ndarray, gram: int) -> np.ndarray:
+    """The hash of the ``gram`` (a power of two) symbols from each position on, by doubling."""
+    h, k = letters, 1
+    while k < gram:
         h = h[:-k] * np.uint64(pow(_BASE, k, 2**64)) + h[k:]
         k *= 2
     return spread(h)
@@ -65,12 +87,11 @@ def _thin(at: np.ndarray, h: np.ndarray, w: int) -> np.ndarray:
     return at[keep]
 
 
-def anchors(data: bytes, length: int) -> tuple[np.ndarray, np.ndarray]:
-    """Positions and q-gram hashes: each window of ``length`` bytes has one of its least q-grams among them."""
-    w, out = length - GRAM + 1, []
-    for s in range(0, len(data) - length + 1, _BLOCK):
-        b = np.frombuffer(data, np.uint8, min(len(data) - s, _BLOCK + length - 1), s)
-        h = _gram_hashes(b)
+def anchors(symbols: np.ndarray, unit: Unit) -> tuple[np.ndarray, np.ndarray]:
+    """Positions and q-gram hashes: each window has one of its least q-grams among them."""
+    w, out = unit.length - unit.gram + 1, []
+    for s in range(0, len(symbols) - unit.length + 1, _BLOCK):
+        h = gram_hashes(unit.letters(symbols[s : s + _BLOCK + unit.length - 1]), unit.gram)
         low = _sliding(np.minimum, h, w)
         pad = np.full(w - 1, np.uint64(0), np.uint64)
         reach = _sliding(np.maximum, np.concatenate([pad, low, pad]), w)  # the largest of the least values of windows that hold a position
@@ -83,23 +104,35 @@ def anchors(data: bytes, length: int) -> tuple[np.ndarray, np.ndarray]:
     return at, np.concatenate([x[1] for x in out])[first]
 
 
-def repeated_starts(text: np.ndarray, room: np.ndarray, length: int) -> np.ndarray:
-    """Starts of ``length``-byte strings that start at another position too, by bucket-pointer refinement.
+def _places(data: bytes, unit: Unit) -> tuple[int, list]:
+    """How many symbols a text has, and (gram, from, to, digest of the surroundings) of its anchors; from and to are
+    bytes. Words reach up to the next word; the first one has the space before it, too."""
+    sym, start = unit.symbols(data)
+    at, h = anchors(sym, unit)
+    tagged = ((h & ~np.uint64(1)) | np.uint64(unit.words)).view(np.int64)
+    lo, hi = np.maximum(at - (unit.length - unit.gram), 0), np.minimum(at + unit.length, len(sym))
+    out = []
+    for p, g, a, b in zip(at.tolist(), tagged.tolist(), lo.tolist(), hi.tolist(), strict=True):
+        content = sym[a:b].tobytes() if unit.words else data[a:b]
+        if unit.words:
+            span = int(start[a]) if a else 0, int(start[b]) if b < len(sym) else len(data)
+        else:
+            span = a, b
+        out.append((g, *span, hashlib.blake2b(content, digest_size=16, salt=(p - a).to_bytes(4, "little")).digest()))
+    return len(sym), out
 
-    ``room``: how many bytes the position's segment still has; strings don't leave their segment. ``bucket``
-    holds each position's bucket number, the place of the bucket's head in the order; a position alone in its
-    bucket, or whose later part is alone, can't repeat and drops out (-1).
+
+def repeated_starts(keys: np.ndarray, depth: int, room: np.ndarray, length: int) -> np.ndarray:
+    """Starts of windows of ``length`` symbols that start at another position too, by bucket-pointer refinement.
+
+    ``keys``: for each position the content of its first ``depth`` symbols as a number. ``room``: how many symbols the
+    position's segment still has; windows don't leave their segment. ``bucket`` holds each position's bucket number, the
+    place of the bucket's head in the order; a position alone in its bucket, or whose later part is alone, can't
+    repeat and drops out (-1).
     """
-    n = len(text)
-    bucket = np.full(n, -1, np.int64)
-    key, k = text.astype(np.uint64), 1
-    if n < length:
-        return np.zeros(0, np.int64)
-    while k < 8:  # the first buckets: equal 8-grams
-        key[: n - k] = (key[: n - k] << np.uint64(8 * k)) | key[k:]
-        k *= 2
-    active, depth = np.flatnonzero(room >= 8), 8
-    keys = key[active]
+    bucket = np.full(len(keys), -1, np.int64)
+    active = np.flatnonzero(room >= depth)
+    keys = keys[active]
     while True:
         order = np.argsort(keys)
         s = keys[order]
@@ -119,349 +152,334 @@ def repeated_starts(text: np.ndarray, room: np.ndarray, length: int) -> np.ndarr
         keys, depth = (bucket[active].astype(np.uint64) << np.uint64(32)) | later.astype(np.uint64), depth + step
 
 
-def _refine(rows: list[tuple], length: int) -> list[tuple]:
-    """(document, from, to) of what repeats in surroundings (document, begin, bytes); overlapping ones of a
-    document are joined first, so that a position occurs once."""
-    rows = sorted(rows, key=lambda r: (r[0], r[1]))
+def byte_grams(text: np.ndarray) -> np.ndarray:
+    """The eight bytes from each position on as one number (fewer at the end)."""
+    key, k, n = text.astype(np.uint64), 1, len(text)
+    while k < 8:
+        key[: max(0, n - k)] = (key[: max(0, n - k)] << np.uint64(8 * k)) | key[k:]
+        k *= 2
+    return key
+
+
+def _joined(rows: list[tuple]) -> list[list]:
+    """Surroundings (document, from, bytes) in order, overlapping ones of a document as one segment, so that a position
+    occurs once."""
     segments: list[list] = []
-    for doc, lo, data in rows:
+    for doc, lo, data in sorted(rows, key=lambda r: (r[0], r[1])):
         if segments and segments[-1][0] == doc and lo <= segments[-1][1] + len(segments[-1][2]):
             seg = segments[-1]
             seg[2] += data[max(0, seg[1] + len(seg[2]) - lo) :]
         else:
             segments.append([doc, lo, bytearray(data)])
-    text = np.frombuffer(b"".join(s[2] for s in segments), np.uint8)
-    sizes = np.array([len(s[2]) for s in segments])
-    begin = np.concatenate([[0], np.cumsum(sizes)])
-    room = np.repeat(begin[1:], sizes) - np.arange(len(text))
-    starts = repeated_starts(text, room, length)
-    if not len(starts):
-        return []
-    of = np.searchsorted(begin, starts, side="right") - 1
-    new = np.concatenate([[True], (starts[1:] > starts[:-1] + length) | (of[1:] != of[:-1])])
-    lo, hi = np.flatnonzero(new), np.append(np.flatnonzero(new)[1:], len(starts)) - 1
-    return [(segments[of[a]][0], int(starts[a] - begin[of[a]]) + segments[of[a]][1], int(starts[b] - begin[of[b]]) + segments[of[b]][1] + length) for a, b in zip(lo, hi, strict=True)]
+    return segments
+
 
+def _spans(starts: np.ndarray, unit: Unit, n: int, begin: np.ndarray | None, lo: int, size: int) -> list[tuple[int, int]]:
+    """Byte spans of the windows at ``starts`` in a segment of ``n`` symbols and ``size`` bytes that begins at byte ``lo``;
+    windows that overlap or touch are one."""
+    new = np.concatenate([[True], starts[1:] > starts[:-1] + unit.length])
+    first, last = starts[new], starts[np.append(np.flatnonzero(new)[1:], len(starts)) - 1] + unit.length
+    if begin is None:
+        return [(lo + int(a), lo + int(b)) for a, b in zip(first, last, strict=True)]
+    return [(lo + (int(begin[a]) if a else 0), lo + (int(begin[b]) if b < n else size)) for a, b in zip(first, last, strict=True)]
 
-#: Parts that a range of window starts is split into, level by level, until a part is one start.
-PARTS = 8
-PLACE = "doc_id long, digest binary, gram long, at int"
 
+def _refine(rows: list[tuple], unit: Unit) -> list[tuple]:
+    """(document, from, to) of what repeats in surroundings (document, from, bytes) of one unit."""
+    segments = _joined(rows)
+    parts = [unit.symbols(bytes(s[2])) for s in segments]
+    text = np.concatenate([p[0] for p in parts])
+    sizes = np.array([len(p[0]) for p in parts])
+    begin = np.concatenate([[0], np.cumsum(sizes)])
+    room = np.repeat(begin[1:], sizes) - np.arange(len(text))
+    starts = repeated_starts(text, 1, room, unit.length) if unit.words else repeated_starts(byte_grams(text), 8, room, unit.length)
+    out = []
+    if len(starts):
+        of = np.searchsorted(begin, starts, side="right") - 1
+        edge = np.flatnonzero(np.diff(of)) + 1
+        for own in np.split(np.arange(len(starts)), edge):
+            k = int(of[own[0]])
+            doc, lo, data = segments[k]
+            out += [(doc, a, b) for a, b in _spans(starts[own] - begin[k], unit, int(sizes[k]), parts[k][1], lo, len(data))]
+    return out
 
-def _hash(*parts: bytes) -> bytes:
-    h = hashlib.blake2b(digest_size=16)
-    for p in parts:
-        h.update(p)
-    return h.digest()
 
+def _batch(rows: list[tuple], kind: str) -> pa.RecordBatch:
+    """Rows as an Arrow batch of a schema such as "doc_id long, digest binary"."""
+    types = {"long": pa.int64(), "int": pa.int32(), "binary": pa.binary(), "boolean": pa.bool_()}
+    fields = [f.split() for f in kind.split(", ")]
+    cols = list(zip(*rows, strict=True)) or [[] for _ in fields]
+    return pa.RecordBatch.from_arrays([pa.array(c, types[t]) for c, (_, t) in zip(cols, fields, strict=True)], [n for n, _ in fields])
 
-def _ranges(lo: int, hi: int) -> list[tuple[int, int]]:
-    """At most PARTS consecutive ranges (first, last) of starts."""
-    n = hi - lo + 1
-    edge = [lo + i * n // PARTS for i in range(PARTS + 1)]
-    return [(a, b - 1) for a, b in zip(edge, edge[1:], strict=False) if b > a]
 
+FOUND = "doc_id long, digest binary, of_words boolean, lo int, hi int"
+POINTS = "seg long, pos int, k1 long, k2 long"
 
-def _counted(places: DataFrame, length: int, scratch: Scratch) -> DataFrame:
-    """(doc_id, digest, lo, hi) that repeats around anchors of q-grams with very many different surroundings; places:
-    doc_id, digest, gram, at, begin, bytes. No group of them is gathered anywhere: windows are counted by hashes.
 
-    Starts are told by their distance from the anchor. For a range of starts two strings are counted: the core, which
-    all its windows share, and the whole. A range whose core occurs once repeats nowhere; one whose whole occurs
-    twice repeats throughout; others are split. A window that has the q-gram twice may have another anchor elsewhere
-    (long runs have fewer anchors than equal q-grams), so such windows are counted one by one, without the distance.
-    """
-    w = length - GRAM
-    kind = f"{PLACE}, first int, last int, core binary, whole binary, lo int, hi int"
+def _refined_across_tasks(segments: DataFrame, units: dict[bool, Unit], scratch: Scratch) -> DataFrame:
+    """Rows FOUND of what repeats in segments (doc_id, digest, of_words, lo, bytes), a position in one of them at most.
 
-    def rows_of(batches, ranged):
-        out = []
+    The rounds are those of ``repeated_starts`` as joins: pairs of bucket numbers are counted with partial sums, each pair
+    that several positions have becomes a bucket with a number of its own, and a join gives the number to its positions.
+    A task holds one segment and its bucket numbers. Buckets begin as equal q-grams by their 64-bit hash.
+    """
+    segments = scratch.store(segments.withColumn("seg", F.monotonically_increasing_id()), "segments")
 
-        def batch():
-            c = list(zip(*out, strict=True))
-            out.clear()
-            types = (pa.int64(), pa.binary(), pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.binary(), pa.binary(), pa.int32(), pa.int32())
-            return pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(c, types, strict=True)], [x.split()[0] for x in kind.split(", ")])
+    def points(seg, pos, k1, k2):
+        for s in range(0, len(pos), 1 << 16):
+            n = len(pos[s : s + (1 << 16)])
+            cols = [pa.array(np.full(n, seg), pa.int64()), *(pa.array(x[s : s + n], t) for x, t in ((pos, pa.int32()), (k1, pa.int64()), (k2, pa.int64())))]
+            yield pa.RecordBatch.from_arrays(cols, ["seg", "pos", "k1", "k2"])
 
+    def first(batches):
+        for b in batches:
+            for words, data, seg in zip(*(b.column(k).to_pylist() for k in range(3)), strict=True):
+                unit = units[words]
+                sym = unit.symbols(data)[0]
+                if len(sym) >= unit.length:
+                    h = gram_hashes(unit.letters(sym), unit.gram).view(np.int64)
+                    yield from points(seg, np.arange(len(h)), h, np.full(len(h), int(words)))
+
+    def later(depths):
+        def of(batches):
+            for b in batches:
+                for seg, words, at in zip(*(b.column(k).to_pylist() for k in range(3)), strict=True):
+                    depth = depths[words]
+                    step = min(depth, units[words].length - depth)
+                    known = {x["pos"]: x["bucket"] for x in at}
+                    both = [(p, k, known[p + step]) for p, k in known.items() if p + step in known]
+                    if both:
+                        yield from points(seg, *(np.array(c, np.int64) for c in zip(*both, strict=True)))
+
+        return of
+
+    depths = {k: u.gram for k, u in units.items()}
+    rows = segments.select("of_words", "bytes", "seg").mapInArrow(lean(first), POINTS)
+    kinds = segments.select("seg", "of_words")
+    while True:
+        heads = rows.groupBy("k1", "k2").agg(F.count("*").alias("n")).where("n > 1").select("k1", "k2", F.monotonically_increasing_id().alias("bucket"))
+        heads = scratch.store(heads, "buckets")
+        numbered = rows.join(heads, ["k1", "k2"]).groupBy("seg").agg(F.collect_list(F.struct("pos", "bucket")).alias("at"))
+        numbered = scratch.store(numbered, "pointers")
+        if all(depths[k] == u.length for k, u in units.items()):
+            break
+        rows = numbered.join(kinds, "seg").select("seg", "of_words", "at").mapInArrow(lean(later(dict(depths))), POINTS)
+        depths = {k: depths[k] + min(depths[k], u.length - depths[k]) for k, u in units.items()}
+
+    def spans(batches):
         for b in batches:
-            cols = [c.to_pylist() for c in b.columns]
-            for doc, dg, gram, at, begin, data, *ranges in zip(*cols, strict=True):
-                tag, end = gram.to_bytes(8, "little", signed=True), begin + len(data)
-                for first, last in [(r["first"], r["last"]) for r in ranges[0]] if ranged else _ranges(-w, 0):
-                    lo, hi = max(at + first, begin), min(at + last + length, end)
-                    if hi - lo < length:
-                        continue
-                    own = tag + first.to_bytes(4, "little", signed=True) + last.to_bytes(4, "little", signed=True)
-                    core = data[at + last - begin : at + first + length - begin]
-                    clip = (lo - at).to_bytes(4, "little", signed=True)
-                    out.append((doc, dg, gram, at, first, last, _hash(own, b"c", core), _hash(own, b"w", clip, data[lo - begin : hi - begin]), lo, hi))
-                if not ranged:
-                    gram_at = data[at - begin : at - begin + GRAM]
-                    spots, k = [], data.find(gram_at)
-                    while k >= 0:
-                        spots.append(k)
-                        k = data.find(gram_at, k + 1)
-                    x = np.array(spots)
-                    for r in range(len(data) - length + 1) if len(spots) > 1 else ():
-                        if np.searchsorted(x, r + w, side="right") - np.searchsorted(x, r) > 1:
-                            key = _hash(tag, b"m", data[r : r + length])
-                            out.append((doc, dg, gram, at, None, None, key, None, begin + r, begin + r + length))
-                if len(out) > 5000:
-                    yield batch()
+            out = []
+            for doc, dg, words, lo, data, at in zip(*(b.column(k).to_pylist() for k in range(6)), strict=True):
+                sym, begin = units[words].symbols(data)
+                starts = np.sort(np.array([x["pos"] for x in at], np.int64))
+                out += [(doc, dg, words, a, z) for a, z in _spans(starts, units[words], len(sym), begin, lo, len(data))]
             if out:
-                yield batch()
+                yield _batch(out, FOUND)
 
-    level = scratch.store(places.mapInArrow(lean(lambda it: rows_of(it, False)), kind), "windows")
-    singles = level.where("whole is null").select("doc_id", "digest", "core", "lo", "hi").distinct()
-    twice = singles.groupBy("core").agg(F.count("*").alias("n")).where("n > 1").select("core")
-    found = singles.join(twice, "core").select("doc_id", "digest", "lo", "hi")
-    level = level.where("whole is not null")
-    while True:
-        kinds = scratch.store(level.groupBy("core", "whole").agg(F.count("*").alias("n"), F.min(F.struct("doc_id", "digest", "gram", "at", "first", "last")).alias("one")), "kinds")
-        found = found.union(level.join(kinds.where("n > 1").select("core", "whole"), ["core", "whole"]).select("doc_id", "digest", "lo", "hi"))
-        # one of each whole goes on wherever its core has several; equal ones need no second look
-        several = kinds.groupBy("core").agg(F.count("*").alias("k")).where("k > 1").select("core")
-        split = kinds.join(several, "core").select("one.*").where("last > first")
-        if not split.limit(1).count():
-            return found
-        parts = F.udf(lambda a, b: [{"first": x, "last": y} for x, y in _ranges(a, b)], "array<struct<first: int, last: int>>")
-        asked = split.groupBy("doc_id", "digest", "gram", "at").agg(F.flatten(F.collect_list(parts("first", "last"))).alias("ranges"))
-        same = [F.col("p.digest") == F.col("a.digest"), F.col("p.doc_id").eqNullSafe(F.col("a.doc_id")), F.col("p.gram") == F.col("a.gram"), F.col("p.at") == F.col("a.at")]
-        again = places.alias("p").join(asked.alias("a"), same).select("p.doc_id", "p.digest", "p.gram", "p.at", "begin", "bytes", "ranges")
-        level = scratch.store(again.mapInArrow(lean(lambda it: rows_of(it, True)), kind), "windows")
-
-
-def find_repeats(docs: DataFrame, length: int = 400, id_col: str = "doc_id", text_col: str = "text", scratch: Scratch | None = None, batch_bytes: int = 1 << 20, most: int = 2000) -> tuple[DataFrame, DataFrame]:
-    """(documents, spans). documents: doc_id, digest, n_bytes, copied for each row, where copied says that the
-    whole text repeats as it has an equal one and ``length`` bytes. spans: doc_id, digest and the sorted,
-    disjoint spans (from, to) to remove, for the other texts that have some.
-
-    The different surroundings of a q-gram are ordered in one task, in batches of ``batch_bytes`` or one q-gram; where
-    there are more than ``most`` of them, windows are counted instead, which gathers no group.
-    Texts are UTF-8 bytes, null is empty; matches lie inside documents. A repeated row is another document.
-    Rows without an id are told apart by their texts.
+    done = segments.join(numbered, "seg").select("doc_id", "digest", "of_words", "lo", "bytes", "at")
+    return done.mapInArrow(lean(spans), FOUND)
+
+
+def find_repeats(docs: DataFrame, length: int | None = 400, words: int | None = None, id_col: str = "doc_id", text_col: str = "text", scratch: Scratch | None = None, batch_bytes: int = 1 << 20, most: int = 2000) -> tuple[DataFrame, DataFrame]:
+    """(documents, spans) of windows of ``length`` bytes, of ``words`` words, or of both.
+
+    documents: doc_id, digest, n_bytes, n_words (0 where words are not asked for) and copied for each row; copied
+    says that another row has an equal text, so that all its windows repeat. spans: doc_id, digest and parts, an array of
+    (of_words, lo, hi) in bytes, of the other texts that have some; parts may overlap.
+
+    The different surroundings of a q-gram are ordered in one task, in batches of ``batch_bytes`` or one q-gram; those of a
+    q-gram that has more than ``most`` of them are ordered across tasks. Texts are UTF-8 bytes, null is empty; words
+    are parted by ASCII white space. Windows lie inside documents. A repeated row is another document. Rows
+    without an id are told apart by their texts. Other columns are not looked at. Empty tables give empty ones.
     """
     spark = docs.sparkSession
     small_batches(spark, 250)
     scratch = scratch or Scratch(spark, "repeats")
+    units = {k: Unit(k, n) for k, n in ((False, length), (True, words)) if n}
     texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), text_bytes(text_col).alias("b")).withColumn("digest", F.unhex(F.sha2("b", 256)))
-    w = length - GRAM
 
     def scan(batches):
         for batch in batches:
-            sizes, counts, grams, places, around = [], [], [], [], []
-            for data in batch.column(1).to_pylist():
-                at, h = anchors(data, length)
+            sizes, n_words, counts, places = [], [], [], []
+            for data in batch.column(1):
+                data, before, n = data.as_py(), len(places), 0
+                for unit in units.values():
+                    symbols, found = _places(data, unit)
+                    places += found
+                    n = symbols if unit.words else n
                 sizes.append(len(data))
-                counts.append(len(at))
-                grams.append(h.view(np.int64))
-                places.append(at)
-                for p in at.tolist():
-                    lo = max(0, p - w)
-                    around.append(hashlib.blake2b(data[lo : p + length], digest_size=16, salt=(p - lo).to_bytes(4, "little")).digest())
-            empty = np.zeros(0, np.int64)
-            offsets = pa.array(np.concatenate([[0], np.cumsum(counts)]).astype(np.int32), pa.int32())
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(sizes, pa.int64()), lists(np.concatenate([empty, *grams]), counts, pa.int64()), lists(np.concatenate([empty, *places]).astype(np.int32), counts, pa.int32()), pa.ListArray.from_arrays(offsets, pa.array(around, pa.binary()))], ["doc_id", "digest", "n_bytes", "gram", "at", "around"])
-
-    base = scratch.store(texts.mapInArrow(lean(scan), "doc_id long, digest binary, n_bytes long, gram array<long>, at array<int>, around array<binary>"), "anchors")
+                n_words.append(n)
+                counts.append(len(places) - before)
+            gram, lo, hi, around = zip(*places, strict=True) if places else ([], [], [], [])
+            listed = lists(np.array(gram, np.int64), counts, pa.int64()), lists(np.array(lo, np.int32), counts, pa.int32()), lists(np.array(hi, np.int32), counts, pa.int32())
+            digests = pa.ListArray.from_arrays(listed[0].offsets, pa.array(around, pa.binary()))
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(sizes, pa.int64()), pa.array(n_words, pa.int64()), *listed, digests], ["doc_id", "digest", "n_bytes", "n_words", "gram", "lo", "hi", "around"])
+
+    base = texts.mapInArrow(lean(scan), "doc_id long, digest binary, n_bytes long, n_words long, gram array<long>, lo array<int>, hi array<int>, around array<binary>")
+    base = scratch.store(base, "anchors")
     texts_of = base.groupBy("digest").agg(F.count("*").alias("copies"), F.min("doc_id").alias("rep"))
     copies = scratch.store(texts_of.where("copies > 1"), "copies")
     # copies of a text add nothing to what is found with one of them
-    later = base.select("doc_id", "digest").join(copies, "digest").where("doc_id <> rep").select("doc_id", "digest")
-    one = base.where("n_bytes >= %d" % length).join(later, ["doc_id", "digest"], "left_anti")
-    every = one.select("doc_id", "digest", F.explode(F.arrays_zip("gram", "at", "around")).alias("x")).select("doc_id", "digest", "x.gram", "x.at", "x.around")
-    often = every.groupBy("gram").agg(F.count("*").alias("n")).where("n > 1").select("gram")
+    again = base.select("doc_id", "digest").join(copies, "digest").where("doc_id <> rep").select("doc_id", "digest")
+    one = base.where("size(gram) > 0").join(again, ["doc_id", "digest"], "left_anti")
+    every = one.select("doc_id", "digest", F.explode(F.arrays_zip("gram", "lo", "hi", "around")).alias("x")).select("doc_id", "digest", "x.gram", "x.lo", "x.hi", "x.around")
+    # counts are stored before they are joined: both sides of a join then come from exchanges, whose hot keys Spark splits
+    often = scratch.store(every.groupBy("gram").agg(F.count("*").alias("n")).where("n > 1").select("gram"), "often")
     shared = scratch.store(every.join(often, "gram"), "shared")
-    classes = scratch.store(shared.groupBy("gram", "around").agg(F.count("*").alias("n"), F.min(F.struct("doc_id", "digest", "at")).alias("one")), "classes")
-    equal = shared.join(classes.where("n > 1").select("gram", "around"), ["gram", "around"])
-    equal = equal.select("doc_id", "digest", F.greatest(F.col("at") - w, F.lit(0)).alias("lo"), (F.col("at") + length).alias("hi"))
-    several = classes.groupBy("gram").agg(F.count("*").alias("k")).where("k > 1")
-    needed = scratch.store(classes.join(several, "gram").select("gram", "one.*", (F.col("k") > most).alias("many")), "needed")
-    wanted = needed.groupBy("doc_id", "digest").agg(F.collect_list(F.struct("gram", "at", "many")).alias("places"))
-    same = [F.col("t.digest") == F.col("p.digest"), F.col("t.doc_id").eqNullSafe(F.col("p.doc_id"))]
-    found = texts.where(F.length("b") >= length).alias("t").join(wanted.alias("p"), same).select("t.doc_id", "t.digest", "b", "places.gram", "places.at", "places.many")
+    classes = scratch.store(shared.groupBy("gram", "around").agg(F.count("*").alias("n"), F.min(F.struct("doc_id", "digest", "lo", "hi")).alias("one")), "classes")
+    twice = scratch.store(classes.where("n > 1").select("gram", "around"), "twice")
+    of_words = (F.col("gram") % 2 != 0).alias("of_words")
+    equal = shared.join(twice, ["gram", "around"]).select("doc_id", "digest", of_words, "lo", "hi")
+    several = scratch.store(classes.groupBy("gram").agg(F.count("*").alias("k")).where("k > 1").select("gram", (F.col("k") > most).alias("many")), "several")
+    needed = scratch.store(classes.join(several, "gram").select("gram", "one.*", "many"), "needed")
+
+    def around_of(many: bool) -> DataFrame:
+        """(doc_id, digest, b, places) of the texts that have surroundings to order."""
+        wanted = needed.where(F.col("many") == many).groupBy("doc_id", "digest").agg(F.collect_list(F.struct("gram", "lo", "hi")).alias("places"))
+        same = [F.col("t.digest") == F.col("p.digest"), F.col("t.doc_id").eqNullSafe(F.col("p.doc_id"))]
+        least = min(u.length * 2 - 1 if u.words else u.length for u in units.values())  # bytes of a shortest window
+        found = texts.where(F.length("b") >= least).alias("t").join(wanted.alias("p"), same)
+        return found.select("t.doc_id", "t.digest", "b", "places.gram", "places.lo", "places.hi")
+
+    near = "gram long, doc_id long, digest binary, lo int, bytes binary"
+    far = "doc_id long, digest binary, of_words boolean, lo int, bytes binary"
 
     def surroundings(batches):
         for batch in batches:
-            rows = []
-            for doc, dg, data, grams, at, many in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                rows += [(g, doc, dg, max(0, p - w), data[max(0, p - w) : p + length], p, m) for g, p, m in zip(grams, at, many, strict=True)]
-                if len(rows) > 5000:
-                    yield _rows(rows)
-                    rows = []
+            rows, size = [], 0
+            for doc, dg, data, *places in zip(*batch.columns, strict=True):
+                doc, dg, data = doc.as_py(), dg.as_py(), data.as_py()
+                for g, a, b in zip(*(p.as_py() for p in places), strict=True):
+                    rows.append((g, doc, dg, a, data[a:b]))
+                    size += b - a
+                    if size > 4 << 20:
+                        yield _batch(rows, near)
+                        rows, size = [], 0
             if rows:
-                yield _rows(rows)
+                yield _batch(rows, near)
 
-    kind = "gram long, doc_id long, digest binary, lo int, bytes binary, at int, many boolean"
-
-    def _rows(rows):
-        c = list(zip(*rows, strict=True))
-        return pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(c, (pa.int64(), pa.int64(), pa.binary(), pa.int32(), pa.binary(), pa.int32(), pa.bool_()), strict=True)], ["gram", "doc_id", "digest", "lo", "bytes", "at", "many"])
+    def segments(batches):
+        for batch in batches:
+            for doc, dg, data, *places in zip(*batch.columns, strict=True):
+                doc, dg, data = doc.as_py(), dg.as_py(), data.as_py()
+                found = list(zip(*(p.as_py() for p in places), strict=True))
+                for words in units:
+                    own = sorted((a, b) for g, a, b in found if bool(g & 1) == words)
+                    if own:
+                        yield _batch([(doc, dg, words, a, data[a:b]) for a, b in _runs(own)], far)
 
     def order(batches):
         held, size, last = [], 0, None
 
         def done():
-            c = list(zip(*[(*doc, lo, hi) for doc, lo, hi in _refine(held, length)], strict=True)) or [[], [], [], []]
-            return pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(c, (pa.int64(), pa.binary(), pa.int32(), pa.int32()), strict=True)], ["doc_id", "digest", "lo", "hi"])
+            found = _refine(held, units[bool(last & 1)])
+            return _batch([(None if doc[0] else doc[1], doc[2], bool(last & 1), lo, hi) for doc, lo, hi in found], FOUND)
 
         for batch in batches:
             for g, doc, dg, lo, data in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                if g != last and size >= batch_bytes:  # a q-gram's surroundings stay together
+                if last is not None and g != last and (size >= batch_bytes or (g ^ last) & 1):  # a q-gram's surroundings stay together
                     yield done()
                     held, size = [], 0
                 last = g
-                held.append(((-1 if doc is None else doc, dg), lo, data))
+                held.append(((doc is None, doc or 0, dg), lo, data))
                 size += len(data)
         if held:
             yield done()
 
-    around = found.mapInArrow(lean(surroundings), kind)
-    hot = needed.where("many").limit(1).count() > 0
-    around = scratch.store(around, "around") if hot else around
-    near = around.where("not many").select("gram", "doc_id", "digest", "lo", "bytes").repartition("gram").sortWithinPartitions("gram")
-    refined = near.mapInArrow(lean(order), "doc_id long, digest binary, lo int, hi int")
-    missing = F.when(F.col("doc_id") == -1, None).otherwise(F.col("doc_id"))
-    refined = scratch.store(refined.withColumn("doc_id", missing), "refined")
-    if hot:
-        places = around.where("many").select("doc_id", "digest", "gram", "at", F.col("lo").alias("begin"), "bytes")
-        refined = refined.unionByName(_counted(places, length, scratch))
-    documents = base.select("doc_id", "digest", "n_bytes").join(copies.select("digest", "copies"), "digest", "left")
-    documents = documents.select("doc_id", "digest", "n_bytes", (F.col("copies").isNotNull() & (F.col("n_bytes") >= length)).alias("copied"))
-    parts = equal.select("doc_id", "digest", "lo", F.col("hi").cast("int")).unionByName(refined)
-    spans = parts.join(copies, "digest", "left_anti").groupBy("doc_id", "digest").agg(F.array_sort(F.collect_set(F.struct("lo", "hi"))).alias("parts"))
+    dealt = around_of(False).mapInArrow(lean(surroundings), near).repartition("gram").sortWithinPartitions(F.expr("gram & 1"), "gram")
+    refined = scratch.store(dealt.mapInArrow(lean(order), FOUND), "refined")
+    if several.where("many").limit(1).count():
+        wide = around_of(True).mapInArrow(lean(segments), far)
+        refined = refined.unionByName(scratch.store(_refined_across_tasks(wide, units, scratch), "across"))
+    documents = base.select("doc_id", "digest", "n_bytes", "n_words").join(copies.select("digest", "copies"), "digest", "left")
+    documents = documents.select("doc_id", "digest", "n_bytes", "n_words", F.col("copies").isNotNull().alias("copied"))
+    parts = equal.unionByName(refined)
+    spans = parts.join(copies, "digest", "left_anti").groupBy("doc_id", "digest").agg(F.collect_set(F.struct("of_words", "lo", "hi")).alias("parts"))
     return documents, scratch.store(spans, "spans")
 
 
-def merged(parts: list, n: int) -> list[tuple[int, int]]:
-    """Maximal runs of sorted intervals, cut at the text's end; those that touch are one."""
+def _runs(parts: list[tuple[int, int]]) -> list[tuple[int, int]]:
+    """Maximal runs of sorted intervals; those that touch are one."""
     out: list[list[int]] = []
-    for p in parts:
-        lo, hi = p["lo"], min(p["hi"], n)
-        if out and lo <= out[-1][1]:
-            out[-1][1] = max(out[-1][1], hi)
+    for a, b in parts:
+        if out and a <= out[-1][1]:
+            out[-1][1] = max(out[-1][1], b)
         else:
-            out.append([lo, hi])
+            out.append([a, b])
     return [(a, b) for a, b in out]
 
 
-def cut_repeats(docs: DataFrame, length: int = 400, id_col: str = "doc_id", text_col: str = "text", scratch: Scratch | None = None, most: int = 2000) -> DataFrame:
+def _rest(data: bytes, runs: list[tuple[int, int]]) -> list[bytes]:
+    ends = [0, *(x for r in runs for x in r), len(data)]
+    return [data[a:b] for a, b in zip(ends[::2], ends[1::2], strict=True)]
+
+
+def _with_spans(docs: DataFrame, spans: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """(doc_id, digest, b, parts) of the rows that have spans."""
+    texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), text_bytes(text_col).alias("b")).withColumn("digest", F.unhex(F.sha2("b", 256)))
+    same = [F.col("t.digest") == F.col("s.digest"), F.col("t.doc_id").eqNullSafe(F.col("s.doc_id"))]
+    return texts.alias("t").join(spans.alias("s"), same).select("t.doc_id", "t.digest", "b", "parts")
+
+
+def cut_repeats(docs: DataFrame, length: int = 400, words: int | None = None, id_col: str = "doc_id", text_col: str = "text", scratch: Scratch | None = None, most: int = 2000) -> DataFrame:
     """One row for each row: doc_id, digest (SHA-256 of the text), n_bytes, n_removed, spans (from, to), kept, the
-    remaining bytes, and kept_text, the same without pieces of cut characters. The last two are null where
-    nothing was removed or the whole text is a copy; spans tell which."""
+    remaining bytes, kept_text, the same without pieces of cut characters, and has_passage.
+
+    Windows of ``length`` bytes are removed. kept and kept_text are null where nothing was removed or the whole text is a
+    copy; spans tell which. has_passage says whether the text has a window of ``words`` words that also starts
+    elsewhere (null where words are not asked for); it removes nothing. Nulls, empty texts, repeated rows and
+    columns are treated as ``find_repeats`` says.
+    """
     scratch = scratch or Scratch(docs.sparkSession, "repeats")
-    documents, spans = find_repeats(docs, length, id_col, text_col, scratch, most=most)
-    texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), text_bytes(text_col).alias("b")).where(F.length("b") >= length).withColumn("digest", F.unhex(F.sha2("b", 256)))
-    same = [F.col("t.digest") == F.col("s.digest"), F.col("t.doc_id").eqNullSafe(F.col("s.doc_id"))]
-    some = texts.alias("t").join(spans.alias("s"), same).select("t.doc_id", "t.digest", "b", "parts")
+    documents, spans = find_repeats(docs, length, words, id_col, text_col, scratch, most=most)
+    own = spans.withColumn("parts", F.filter("parts", lambda p: ~p["of_words"])).where("size(parts) > 0")
+    pair = "array<struct<from: long, to: long>>"
 
     def cut(batches):
         for batch in batches:
             keep, plain, removed = [], [], []
             for data, parts in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
-                runs = merged(parts, len(data))
-                ends = [0, *(x for r in runs for x in r), len(data)]
-                rest = [data[a:b] for a, b in zip(ends[::2], ends[1::2], strict=True)]
+                runs = _runs(sorted((p["lo"], p["hi"]) for p in parts))
+                rest = _rest(data, runs)
                 keep.append(b"".join(rest))
                 plain.append("".join(x.decode("utf-8", "ignore") for x in rest))
                 removed.append([{"from": a, "to": b} for a, b in runs])
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(keep, pa.binary()), pa.array(plain), pa.array(removed, pa.list_(pa.struct([("from", pa.int64()), ("to", pa.int64())])))], ["doc_id", "digest", "kept", "kept_text", "spans"])
 
-    cuts = some.mapInArrow(lean(cut), "doc_id long, digest binary, kept binary, kept_text string, spans array<struct<from: long, to: long>>")
-    same = [F.col("d.digest") == F.col("c.digest"), F.col("d.doc_id").eqNullSafe(F.col("c.doc_id"))]
+    cuts = _with_spans(docs, own, id_col, text_col).mapInArrow(lean(cut), f"doc_id long, digest binary, kept binary, kept_text string, spans {pair}")
+    key = lambda x: [F.col("d.digest") == F.col(f"{x}.digest"), F.col("d.doc_id").eqNullSafe(F.col(f"{x}.doc_id"))]
+    told = documents.withColumn("passage", F.lit(None).cast("boolean"))
+    if words:
+        passages = spans.where(F.exists("parts", lambda p: p["of_words"])).select("doc_id", "digest", F.lit(True).alias("found"))
+        found = F.coalesce("found", F.col("copied") & (F.col("n_words") >= words))
+        told = documents.alias("d").join(passages.alias("w"), key("w"), "left").select("d.*", found.alias("passage"))
+    copied = F.col("copied") & (F.col("n_bytes") >= length)
     whole = F.array(F.struct(F.lit(0).cast("long").alias("from"), F.col("n_bytes").alias("to")))
-    spans = F.when(F.col("copied"), whole).otherwise(F.coalesce("spans", F.array().cast("array<struct<from: long, to: long>>")))
-    out = documents.alias("d").join(cuts.alias("c"), same, "left").select("d.doc_id", "d.digest", "n_bytes", spans.alias("spans"), F.when(~F.col("copied"), F.col("kept")).alias("kept"), F.when(~F.col("copied"), F.col("kept_text")).alias("kept_text"))
+    removed = F.when(copied, whole).otherwise(F.coalesce("spans", F.array().cast(pair)))
+    out = told.alias("d").join(cuts.alias("c"), key("c"), "left")
+    out = out.select("d.doc_id", "d.digest", "n_bytes", removed.alias("spans"), F.when(~copied, F.col("kept")).alias("kept"), F.when(~copied, F.col("kept_text")).alias("kept_text"), F.col("passage").alias("has_passage"))
     gone = F.aggregate("spans", F.lit(0).cast("long"), lambda a, s: a + s["to"] - s["from"])
-    return out.select("doc_id", "digest", "n_bytes", gone.alias("n_removed"), "spans", "kept", "kept_text")
-
-
-CODE = 8
-_WORD = re.compile(r"\S+")
-
-
-class _Codes(dict):
-    """A code of ``CODE`` bytes for each word."""
-
-    def __missing__(self, word: str) -> bytes:
-        if len(self) > 500_000:
-            self.clear()
-        self[word] = code = hashlib.blake2b(word.encode("utf-8", "surrogatepass"), digest_size=CODE).digest()
-        return code
-
-
-def coded(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc_id, digest, codes): the words of each text as codes of equal size, and the digest of the text."""
-    small_batches(docs.sparkSession, 250)
-
-    def of(batches):
-        code = _Codes()
-        for b in batches:
-            texts = b.column(1).to_pylist()
-            out = [b"".join([code[w] for w in _WORD.findall(t or "")]) for t in texts]
-            digests = [hashlib.sha256((t or "").encode()).digest() for t in texts]
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(digests, pa.binary()), pa.array(out, pa.binary())], ["doc_id", "digest", "codes"])
-
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col)).mapInArrow(lean(of), "doc_id long, digest binary, codes binary")
-
-
-def word_spans(parts: list[dict], text: str, words: int) -> list[dict]:
-    """Byte spans of the text's runs of at least ``words`` words that lie in ``parts``, spans of its codes. A run that
-    begins with the first word has the space before it too, one that ends with the last word the space after it."""
-    at = [m.span() for m in _WORD.finditer(text)]
-    runs = []
-    for lo, hi in merged(sorted(parts, key=lambda p: (p["lo"], p["hi"])), CODE * len(at)):
-        a, b = -(-lo // CODE), hi // CODE  # a byte or two of the next word's code may be equal by chance
-        if b - a >= words:
-            runs += [at[a][0] if a else 0, at[b - 1][1] if b < len(at) else len(text)]
-    out, char, byte = [], 0, 0
-    for x in runs:
-        byte, char = byte + len(text[char:x].encode()), x
-        out.append(byte)
-    return [{"lo": a, "hi": b} for a, b in zip(out[::2], out[1::2], strict=True)]
+    return out.select("doc_id", "digest", "n_bytes", gone.alias("n_removed"), "spans", "kept", "kept_text", "has_passage")
 
 
 def cut_passages(docs: DataFrame, words: int = 51, length: int = 400, id_col: str = "doc_id", text_col: str = "text", scratch: Scratch | None = None, most: int = 2000) -> DataFrame:
     """(doc_id, digest, n_bytes, n_removed, kept_text) of the texts that have a passage of ``words`` words or of
     ``length`` bytes that also starts elsewhere, without those passages.
 
-    Repeats of words are those of word codes, found as repeats of bytes are: whatever space parts the words,
-    passages are equal, and a word's length does not matter. Both kinds are looked for in the texts as they
-    come, and cut together. Where only space would be left, the whole text is removed.
+    Both kinds are looked for in the texts as they come, and cut together. A passage of words goes with the white
+    space up to the next word. Where only white space would be left, the whole text is removed.
     """
-    spark = docs.sparkSession
-    scratch = scratch or Scratch(spark, "passages")
-    span = "array<struct<lo: int, hi: int>>"
-    whole = lambda n: F.array(F.struct(F.lit(0).alias("lo"), F.col(n).cast("int").alias("hi"))).cast(span)
-    found = []
-    for kind in ("bytes", "words"):
-        inner = Scratch(spark, f"repeats-{kind}")
-        source, column, n = (docs, text_col, length) if kind == "bytes" else (coded(docs, id_col, text_col), "codes", CODE * words)
-        documents, spans = find_repeats(source, n, id_col if kind == "bytes" else "doc_id", column, inner, most=most)
-        got = spans.select("doc_id", "digest", F.col("parts").cast(span).alias("parts"))
-        got = got.unionByName(documents.where("copied").select("doc_id", "digest", whole("n_bytes").alias("parts")).distinct())
-        if kind == "words":  # known by the digest of their codes
-            keys = coded(docs, id_col, text_col).select("doc_id", "digest", F.unhex(F.sha2("codes", 256)).alias("of")).distinct()
-            same = [F.col("k.of") == F.col("g.digest"), F.col("k.doc_id").eqNullSafe(F.col("g.doc_id"))]
-            got = keys.alias("k").join(got.alias("g"), same).select("k.doc_id", "k.digest", "parts")
-        found.append(scratch.store(got.withColumn("of_words", F.lit(kind == "words")), kind))
-        inner.drop()
-    wanted = found[0].unionByName(found[1]).groupBy("doc_id", "digest")
-    wanted = wanted.agg(*[F.flatten(F.collect_list(F.when(F.col("of_words") == x, F.col("parts")))).alias(c) for c, x in (("of_bytes", False), ("of_words", True))])
-    texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"), F.unhex(F.sha2(text_bytes(text_col), 256)).alias("digest"))
-    same = [F.col("t.digest") == F.col("s.digest"), F.col("t.doc_id").eqNullSafe(F.col("s.doc_id"))]
-    some = texts.alias("t").join(wanted.alias("s"), same).select("t.doc_id", "t.digest", "text", "of_bytes", "of_words")
+    scratch = scratch or Scratch(docs.sparkSession, "passages")
+    documents, spans = find_repeats(docs, length, words, id_col, text_col, scratch, most=most)
+    copied = documents.where(F.col("copied") & ((F.col("n_bytes") >= length) | (F.col("n_words") >= words))).distinct()
+    copied = copied.select("doc_id", "digest", "n_bytes", F.col("n_bytes").alias("n_removed"), F.lit("").alias("kept_text"))
 
     def cut(batches):
         for batch in batches:
             sizes, removed, plain = [], [], []
-            for text, by_bytes, by_words in zip(*(batch.column(k).to_pylist() for k in (2, 3, 4)), strict=True):
-                text = text or ""
-                data = text.encode()
-                parts = [*by_bytes, *(word_spans(by_words, text, words) if by_words else [])]
-                runs = merged(sorted(parts, key=lambda p: (p["lo"], p["hi"])), len(data))
-                ends = [0, *(x for r in runs for x in r), len(data)]
-                kept = "".join(data[a:b].decode("utf-8", "ignore") for a, b in zip(ends[::2], ends[1::2], strict=True))
+            for data, parts in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
+                runs = _runs(sorted((p["lo"], p["hi"]) for p in parts))
+                kept = "".join(x.decode("utf-8", "ignore") for x in _rest(data, runs))
                 gone = sum(b - a for a, b in runs)
                 if gone and not kept.strip():
                     kept, gone = "", len(data)
@@ -470,4 +488,5 @@ def cut_passages(docs: DataFrame, words: int = 51, length: int = 400, id_col: st
                 plain.append(kept)
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(sizes, pa.int64()), pa.array(removed, pa.int64()), pa.array(plain, pa.string())], ["doc_id", "digest", "n_bytes", "n_removed", "kept_text"])
 
-    return some.mapInArrow(lean(cut), "doc_id long, digest binary, n_bytes long, n_removed long, kept_text string")
+    some = _with_spans(docs, spans, id_col, text_col).mapInArrow(lean(cut), "doc_id long, digest binary, n_bytes long, n_removed long, kept_text string")
+    return some.unionByName(copied)

@@ -408,7 +408,7 @@ def test_repeats_equal_brute_force(spark, most):
 @given(st.lists(st.text("ab", max_size=60), min_size=1, max_size=5), st.integers(9, 20))
 def test_bucket_refinement_equals_counting(texts, n):
     data = [t.encode() for t in texts]
-    text = np.frombuffer(b"".join(data), np.uint8)
+    text = repeats.byte_grams(np.frombuffer(b"".join(data), np.uint8))
     room = np.concatenate([np.arange(len(d), 0, -1) for d in data]) if len(text) else np.zeros(0, int)
     want, at, seen = [], 0, {}
     for d in data:
@@ -416,24 +416,46 @@ def test_bucket_refinement_equals_counting(texts, n):
             seen.setdefault(d[i : i + n], []).append(at + i)
         at += len(d)
     want = sorted(i for v in seen.values() if len(v) > 1 for i in v)
-    assert repeats.repeated_starts(text, room, n).tolist() == want
+    assert repeats.repeated_starts(text, 8, room, n).tolist() == want
 
 
 @settings(max_examples=30, deadline=None)
 @given(st.binary(max_size=900), st.integers(0, 3))
 def test_each_window_has_an_anchor_of_its_least_gram(data, kind):
     data = [data, data[:7] * 200, b"z" * 1500, data[:300] + b"q" * 900 + data[:300]][kind]
-    at, h = repeats.anchors(data, 200)
+    symbols = np.frombuffer(data, np.uint8)
+    at, h = repeats.anchors(symbols, repeats.Unit(False, 200))
     if len(data) < 200:
         assert not len(at)
         return
-    g = repeats._gram_hashes(np.frombuffer(data, np.uint8))
+    g = repeats.gram_hashes(repeats._LETTER[symbols], 64)
     chosen = dict(zip(at.tolist(), h.tolist(), strict=True))
     for i in range(len(data) - 199):
         low = int(g[i : i + 137].min())
         assert any(chosen.get(p) == low for p in range(i, i + 137))
 
 
+def test_repeats_query_equals_brute_force(spark, sf):
+    """All columns of the query, on all documents."""
+    texts = {x["doc_id"]: x["text"] for x in spark.read.parquet(f"{sf}/documents.parquet").collect()}
+    keys = list(texts)
+    want = repeat_brute([texts[k] for k in keys], 400)
+    counts: dict = {}
+    words = {k: (texts[k] or "").encode().split() for k in keys}
+    for w in words.values():
+        for i in range(len(w) - 50):
+            x = tuple(w[i : i + 51])
+            counts[x] = counts.get(x, 0) + 1
+    passage = {k: any(counts[tuple(w[i : i + 51])] > 1 for i in range(len(w) - 50)) for k, w in words.items()}
+    got = {x["doc_id"]: x for x in queries.op9_suffix_array_repeats(spark, sf).collect()}
+    assert set(got) == set(texts)
+    for i, k in enumerate(keys):
+        n, gone, runs, rest = want[i]
+        x = got[k]
+        assert (x["n_bytes"], x["n_removed"], x["n_spans"], x["kept_sha256"], x["repeats_passage"]) == (n, gone, runs, hashlib.sha256(rest).hexdigest(), passage[k])
+    assert any(passage.values()) and not all(passage.values())
+
+
 def test_repeats_odd_tables(spark):
     long = prose(rng(9), 200)
     df = spark.createDataFrame([(1, long, 5), (1, long, 6), (None, long[:500] + "x", 7), (None, "y" + long[300:800], 8)], "doc_id long, text string, digest long")
