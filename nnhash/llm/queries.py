@@ -32,9 +32,9 @@ def op2_media_chunks(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op3_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The contaminated documents, each with the items that it has passages of; clean documents have no row."""
+    """Every document, whether it has passages of benchmark items, of which, and the least edits of any."""
     got = decontam.matches(read_table(spark, sf_dir, "documents"), read_table(spark, sf_dir, "benchmark"))
-    return got.where("size(items) > 0").select("doc_id", F.size("items").cast("long").alias("n_items"), F.transform("items", lambda x: x["item"]).alias("item_ids"), F.array_min(F.transform("items", lambda x: x["distance"])).alias("least_distance"))
+    return got.select("doc_id", (F.size("items") > 0).alias("contaminated"), F.size("items").cast("long").alias("n_items"), F.transform("items", lambda x: x["item"]).alias("item_ids"), F.array_min(F.transform("items", lambda x: x["distance"])).alias("least_distance"))
 
 
 def op4_warc_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:

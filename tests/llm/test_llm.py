@@ -204,39 +204,91 @@ def test_myers_equals_dynamic_programming(p, t):
     assert decontam.Myers(p).best(t, len(p)) == least_edits(p, t)
 
 
+def plain_words(t):
+    """Letters and digits of a text in lower case, told without the operator's code."""
+    return "".join(c if c.isalnum() else " " for c in (t or "").lower()).split()
+
+
+def leaks_brute(items, texts, least=5):
+    """By text: the least edits of each item's windows of 20 words, with a space on both sides, to any part of the text."""
+    want = {}
+    for d, t in enumerate(texts):
+        want[d], inside = {}, f" {' '.join(plain_words(t))} "
+        for i, item in items.items():
+            w = plain_words(item)
+            if len(w) < least:
+                continue
+            for s in range(max(1, len(w) - 19)):
+                x = " ".join(w[s : s + 20])
+                e = least_edits(f" {x} ", inside)
+                if e <= 8 * len(x) // 100:
+                    want[d][i] = min(e, want[d].get(i, e))
+    return want
+
+
 def test_decontamination_equals_brute_force(spark):
     r = rng(4)
-    items = [prose(r, n) for n in (5, 18, 40, 60)] + [None, ""]
-    texts = [prose(r, 60) for _ in range(12)] + [None, ""]
+    items = [prose(r, n) for n in (5, 18, 40, 60)] + [None, "", "a", "one two three four", prose(r, 9)]
+    texts = [prose(r, 60) for _ in range(13)] + [None, ""]
     texts[0] += " " + items[2].upper().replace(" ", ",\n ")
     texts[1] = items[3][:40] + " " + prose(r, 40)  # a short overlap stays
     texts[2] += " " + items[1][:30] + "q" + items[1][31:]
     texts[3] += " " + " ".join(items[3].split()[10:45])  # a long part of an item
     texts[4] += " " + items[0]
+    texts[5] += " x" + items[0] + "y one two three four a"  # inside other words; too short an item
+    texts[6] += " " + items[8].replace(" ", "  ", 2).title() + prose(r, 20_000)
+    texts[7] += " " + items[8][:20] + "z" + items[8][20:40] + items[8][41:]
     bench = spark.createDataFrame([(i, t) for i, t in enumerate(items)], "item_id long, text string")
     df = docs_of(spark, texts)
-    got = {r["doc_id"]: {x["item"]: x["distance"] for x in r["items"]} for r in decontam.matches(df, bench).collect()}
-    want = {}
-    for d, t in enumerate(texts):
-        want[d] = {}
-        for i, item in enumerate(items):
-            for w in decontam.windows_of(decontam.normal(item), 20):
-                e = least_edits(w, decontam.normal(t)) if t else 10**9
-                if e <= 8 * len(w) // 100:
-                    want[d][i] = min(e, want[d].get(i, e))
-    assert got == want and {d for d, m in got.items() if m} == {0, 2, 3, 4}
+    short = [t if len(t or "") < 5000 else t[:2000] for t in texts]
+    want = leaks_brute(dict(enumerate(items)), short)
+    found = lambda: {x["doc_id"]: {y["item"]: y["distance"] for y in x["items"]} for x in decontam.matches(df, bench).collect()}
+    bad = {d for d, m in want.items() if m}
+    assert found() == want and {0, 2, 3, 4, 6} <= bad
     kept = decontam.clean(df, bench)
-    assert kept.columns == df.columns and {r["doc_id"] for r in kept.collect()} == set(range(len(texts))) - {0, 2, 3, 4}
+    assert kept.columns == df.columns and {r["doc_id"] for r in kept.collect()} == set(range(len(texts))) - bad
     old, decontam.BLOCK_CHARS = decontam.BLOCK_CHARS, 200
     try:  # the same in several blocks of items
-        assert {r["doc_id"] for r in decontam.clean(df, bench).collect()} == set(range(len(texts))) - {0, 2, 3, 4}
-        assert {r["doc_id"]: {x["item"]: x["distance"] for x in r["items"]} for r in decontam.matches(df, bench).collect()} == want
+        assert {r["doc_id"] for r in decontam.clean(df, bench).collect()} == set(range(len(texts))) - bad
+        assert found() == want
     finally:
         decontam.BLOCK_CHARS = old
     assert decontam.matches(df, bench.limit(0)).where("size(items) > 0").count() == 0
     assert decontam.clean(df, bench.limit(0)).count() == len(texts) and decontam.clean(df.limit(0), bench).count() == 0
 
 
+def test_decontamination_odd_tables(spark):
+    """Repeated rows, null ids, columns with the names of the results."""
+    r = rng(5)
+    item = prose(r, 25)
+    df = spark.createDataFrame([(1, item, 5), (1, item, 5), (None, item, 6), (2, prose(r, 30), 7), (None, None, 8)], "doc_id long, text string, items int")
+    bench = spark.createDataFrame([(None, item, "x"), (3, item, "y"), (3, item, "y")], "item_id long, text string, distance string")
+    for size in (decontam.BLOCK_CHARS, 50):
+        old, decontam.BLOCK_CHARS = decontam.BLOCK_CHARS, max(size, len(item) // 7)
+        try:
+            rows = decontam.matches(df, bench).collect()
+            assert len(rows) == 5 and sum(len(x["items"]) == 2 or len(x["items"]) == 3 for x in rows) == 3
+            assert sorted((x["doc_id"] or -1, x["items"]) for x in decontam.clean(df, bench).collect()) == [(-1, 8), (2, 7)]
+        finally:
+            decontam.BLOCK_CHARS = old
+
+
+def test_decontamination_query_equals_brute_force(spark, sf):
+    items = {x["item_id"]: x["text"] for x in spark.read.parquet(f"{sf}/benchmark.parquet").collect()}
+    texts = {x["doc_id"]: x["text"] for x in spark.read.parquet(f"{sf}/documents.parquet").collect()}
+    got = {x["doc_id"]: x for x in queries.op3_decontamination(spark, sf).collect()}
+    assert set(got) == set(texts)
+    some = [k for k, x in got.items() if x["contaminated"]]
+    assert some and len(some) < len(texts) // 2
+    for k in sorted(some, key=lambda k: len(texts[k]))[:2]:  # the least distance of the items found
+        want = leaks_brute({i: items[i] for i in got[k]["item_ids"]}, [texts[k]])[0]
+        assert sorted(want) == got[k]["item_ids"] and min(want.values()) == got[k]["least_distance"]
+    clean = " \n ".join(f" {' '.join(plain_words(texts[k]))} " for k in got if k not in set(some))
+    for item in items.values():  # no window of 20 words stands unchanged in another document
+        w = plain_words(item)
+        assert not any(f" {' '.join(w[s : s + 20])} " in clean for s in range(max(1, len(w) - 19)))
+
+
 def test_passages_from_any_word_on_are_found(spark):
     """20 words of an item from every word on, plain and with edits, against every window of 20 words."""
     r = rng(14)
@@ -248,31 +300,24 @@ def test_passages_from_any_word_on_are_found(spark):
         texts += [f"{prose(r, 15)} {part} {prose(r, 15)}", f"{prose(r, 9)} {part[:30]}q{part[31:70]}{part[72:]} {prose(r, 9)}", f"{prose(r, 15)} {' '.join(w[s : s + 12])} {prose(r, 15)}"]
     bench = spark.createDataFrame([(7, item), (8, item)], "item_id long, text string")
     df = docs_of(spark, texts)
-    windows = [" ".join(w[s : s + 20]) for s in range(28)]
-    want = {}
-    for d, t in enumerate(texts):
-        near = [(decontam.Myers(x).best(t, len(x)), 8 * len(x) // 100) for x in windows]
-        want[d] = {i: min(e for e, most in near if e <= most) for i in (7, 8) if any(e <= most for e, most in near)}
+    want = leaks_brute({7: item, 8: item}, texts)
     got = {x["doc_id"]: {y["item"]: y["distance"] for y in x["items"]} for x in decontam.matches(df, bench).collect()}
     assert got == want and all(want[d] for d in range(len(texts)) if d % 3 < 2)
     assert {x["doc_id"] for x in decontam.clean(df, bench).collect()} == {d for d in want if not want[d]}
 
 
-@settings(max_examples=200, deadline=None)
-@given(st.text("ab", max_size=9), st.text("ab", max_size=12), st.integers(0, 5))
-def test_reaches_equal_dynamic_programming(p, t, most):
-    def nearest(a):  # least distance of a to any prefix of t
-        row = list(range(len(t) + 1))
-        for i, x in enumerate(a):
-            new = [i + 1]
-            for j, y in enumerate(t):
-                new.append(min(row[j] + (x != y), row[j + 1] + 1, new[-1] + 1))
-            row = new
-        return min(row)
-
-    want = [max(i for i in range(len(p) + 1) if nearest(p[:i]) <= e) for e in range(most + 1)]
-    want = want[: want.index(len(p)) + 1] if len(p) in want else want
-    assert decontam.reaches(p, t, most) == want
+@settings(max_examples=60, deadline=None)
+@given(st.lists(st.sampled_from(["a", "ab", "abc", "b", "ca", "aab"]), min_size=3, max_size=14), st.lists(st.sampled_from(["a", "ab", "abc", "b", "ca", "aab", "cab"]), max_size=30), st.integers(0, 25))
+def test_matcher_equals_every_window(item, text, percent):
+    """Words of few letters: many false tiles and many ways to edit."""
+    m = decontam.Matcher([(1, " ".join(item))], 6, percent, 1)
+    inside, want = f" {' '.join(text)} ", {}
+    for s in range(max(1, len(item) - 5)):
+        x = " ".join(item[s : s + 6])
+        e = least_edits(f" {x} ", inside)
+        if e <= percent * len(x) // 100:
+            want[1] = min(e, want.get(1, e))
+    assert m.match(inside) == want
 
 
 # --- WARC ---------------------------------------------------------------------------------------------------------
