@@ -136,14 +136,9 @@ class Linker:
                 self.hits[j] += 1
 
 
-def _unpack(batch, bands_rows: int):
-    sigs = np.stack([np.frombuffer(x, np.uint32) for x in batch["sig"].to_pylist()])
-    return sigs, [np.frombuffer(x, np.uint64) for x in batch["shingles"].to_pylist()]
-
-
 def _linker(table: pa.Table, percent: int, comp: str) -> Linker:
-    sigs, sets = _unpack(table, 0)
-    return Linker(sigs, sets, table[comp].to_pylist(), percent)
+    sigs = np.stack([np.frombuffer(x, np.uint32) for x in table["sig"].to_pylist()])
+    return Linker(sigs, [np.frombuffer(x, np.uint64) for x in table["shingles"].to_pylist()], table[comp].to_pylist(), percent)
 
 
 def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, bands: int = 32, rows: int = 5, block: int = 1500, id_col: str = "doc_id", text_col: str = "text", scratch: Scratch | None = None) -> DataFrame:
@@ -163,10 +158,10 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, bands: i
 
     # families: every member of a bucket is tied to its least one
     member = classes.select("rep", F.explode("keys").alias("key"))
-    heads = member.groupBy("key").agg(F.min("rep").alias("head"), F.count("*").alias("n")).where("n > 1")
+    heads = scratch.store(member.groupBy("key").agg(F.min("rep").alias("head"), F.count("*").alias("n")).where("n > 1"), "heads")
     ties = member.join(heads, "key").where("rep <> head").select(F.col("rep").alias("a"), F.col("head").alias("b")).distinct()
     family = connected_components(ties, scratch).select(F.col("node").alias("rep"), F.col("component").alias("fam"))
-    sizes = family.groupBy("fam").agg(F.count("*").alias("n"))
+    sizes = scratch.store(family.groupBy("fam").agg(F.count("*").alias("n")), "sizes")
     cut = F.when(F.col("n") <= block, F.lit(0)).otherwise(F.pmod(F.xxhash64("rep"), F.ceil(F.col("n") / block)).cast("int"))
     family = scratch.store(family.join(sizes, "fam").select("rep", "fam", cut.alias("part"), (F.col("n") > block).alias("large")), "families")
 
@@ -197,7 +192,7 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, bands: i
     if linked.where("large").limit(1).count():
         comp = _join_blocks(members.where("large"), linked.where("large"), linked, percent, block, scratch)
 
-    named_class = classes.select("digest", "rep").join(comp, "rep", "left").select("digest", F.coalesce("comp", "rep").alias("component_id"))
+    named_class = scratch.store(classes.select("digest", "rep").join(comp, "rep", "left").select("digest", F.coalesce("comp", "rep").alias("component_id")), "named")
     out = base.select("doc_id", "digest", "n_shingles").join(named_class, "digest", "left")
     whole = F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id"))
     return out.select("doc_id", "n_shingles", whole.alias("component_id"), F.coalesce(F.col("doc_id") == whole, F.lit(True)).alias("kept"))
@@ -233,15 +228,18 @@ def _join_blocks(members: DataFrame, linked: DataFrame, every: DataFrame, percen
         return scratch.store(comp.join(to, "comp", "left").select("rep", F.coalesce("to", "comp").alias("comp")), "comp")
 
     comp = linked.select("rep", "comp")
-    best = Window.partitionBy("fam", "part").orderBy(F.desc("hits"), "rep")
-    top = linked.withColumn("k", F.row_number().over(best)).where("k <= 8")
-    hubs = top.withColumn("k", F.row_number().over(Window.partitionBy("fam").orderBy(F.desc("hits"), "rep"))).where("k <= 64").select("fam", "rep", F.lit(-1).cast("long").alias("lot"))
+    # the best connected members of a family, from those of its blocks, of 256 groups of blocks, and of all
+    hubs = linked
+    for k, by in ((8, ["fam", "part"]), (64, ["fam", F.pmod("part", F.lit(256))]), (64, ["fam"])):
+        hubs = hubs.withColumn("k", F.row_number().over(Window.partitionBy(*by).orderBy(F.desc("hits"), "rep"))).where(F.col("k") <= k)
+    hubs = hubs.select("fam", "rep", F.lit(-1).cast("long").alias("lot"))
     comp = renamed(comp, pairs(hubs, comp))
     # whatever is outside the largest component of its family meets all blocks, lot by lot
     where = linked.select("rep", "fam").join(comp, "rep")
     largest = where.groupBy("fam", "comp").agg(F.count("*").alias("n")).groupBy("fam").agg(F.max_by("comp", F.struct("n", -F.col("comp"))).alias("most"))
-    rest = where.join(largest, "fam").where("comp <> most")
-    lots = scratch.store(rest.select("fam", "rep", F.pmod(F.xxhash64("rep"), F.ceil(F.count("*").over(Window.partitionBy("fam")) / block)).alias("lot")), "rest")
+    rest = scratch.store(where.join(scratch.store(largest, "largest"), "fam").where("comp <> most").select("fam", "rep"), "outside")
+    of = scratch.store(rest.groupBy("fam").agg(F.ceil(F.count("*") / block).alias("lots")), "lots")
+    lots = scratch.store(rest.join(of, "fam").select("fam", "rep", F.pmod(F.xxhash64("rep"), "lots").alias("lot")), "rest")
     if lots.limit(1).count():
         comp = renamed(comp, pairs(lots, comp))
     return every.where("not large").select("rep", "comp").union(comp)
