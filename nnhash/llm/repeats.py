@@ -187,20 +187,24 @@ def _spans(starts: np.ndarray, unit: Unit, n: int, begin: np.ndarray | None, lo:
 def _refine(rows: list[tuple], unit: Unit) -> list[tuple]:
     """(document, from, to) of what repeats in surroundings (document, from, bytes) of one unit."""
     segments = _joined(rows)
-    parts = [unit.symbols(bytes(s[2])) for s in segments]
-    text = np.concatenate([p[0] for p in parts])
-    sizes = np.array([len(p[0]) for p in parts])
-    begin = np.concatenate([[0], np.cumsum(sizes)])
+    edge = np.concatenate([[0], np.cumsum([len(s[2]) + 1 for s in segments])])
+    if unit.words:  # all segments at once, a space after each
+        text, at = unit.symbols(b" ".join(s[2] for s in segments))
+        begin = np.searchsorted(at, edge)
+    else:
+        text, at = np.frombuffer(b"".join(s[2] for s in segments), np.uint8), None
+        begin = edge - np.arange(len(edge))
+    sizes = np.diff(begin)
     room = np.repeat(begin[1:], sizes) - np.arange(len(text))
     starts = repeated_starts(text, 1, room, unit.length) if unit.words else repeated_starts(byte_grams(text), 8, room, unit.length)
     out = []
     if len(starts):
         of = np.searchsorted(begin, starts, side="right") - 1
-        edge = np.flatnonzero(np.diff(of)) + 1
-        for own in np.split(np.arange(len(starts)), edge):
-            k = int(of[own[0]])
+        for own in np.split(starts, np.flatnonzero(np.diff(of)) + 1):
+            k = int(np.searchsorted(begin, own[0], side="right") - 1)
             doc, lo, data = segments[k]
-            out += [(doc, a, b) for a, b in _spans(starts[own] - begin[k], unit, int(sizes[k]), parts[k][1], lo, len(data))]
+            places = at[begin[k] : begin[k + 1]] - edge[k] if unit.words else None
+            out += [(doc, a, b) for a, b in _spans(own - begin[k], unit, int(sizes[k]), places, lo, len(data))]
     return out
 
 
