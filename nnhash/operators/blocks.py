@@ -2,9 +2,12 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 #: Bytes of query vectors that one task is sent at most; larger query sets are served block by block.
 MAX_SENT = 128 << 20
@@ -46,12 +49,19 @@ def collect_vectors(df: DataFrame, limit_bytes: int = 1 << 30) -> tuple[np.ndarr
     return ids[order], x[order]
 
 
-def query_blocks(queries: DataFrame, id_col: str = "qid", vec_col: str = "qvec") -> list[tuple[np.ndarray, np.ndarray]]:
-    """The queries as (ids, matrix) blocks of a bounded size each. A query set is the small side of a search; its
-    size is checked before it is collected."""
-    from pyspark.sql import functions as F
+def block_frames(queries: DataFrame, id_col: str = "qid", vec_col: str = "qvec") -> list[DataFrame]:
+    """The queries (as they are) in so many parts, by a hash of the id, that each is about MAX_SENT bytes at most."""
+    row = queries.agg(F.count("*"), F.max(F.size(vec_col))).first()
+    n = -(-row[0] * max(row[1] or 0, 1) * 8 // MAX_SENT)
+    return [queries] if n == 1 else [queries.where(F.pmod(F.xxhash64(id_col), F.lit(2 * n)) == k) for k in range(2 * n if n else 0)]
+
+
+def query_blocks(queries: DataFrame, id_col: str = "qid", vec_col: str = "qvec") -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """The queries as (ids, matrix) blocks of a bounded size each, brought to the driver one after another."""
+    for part in block_frames(queries, id_col, vec_col):
+        yield collect_vectors(part.select(F.col(id_col).alias("id"), F.col(vec_col).alias("vec")), 4 * MAX_SENT)
+
 
-    q = queries.select(F.col(id_col).alias("id"), F.col(vec_col).alias("vec"))
-    ids, x = collect_vectors(q, 8 * MAX_SENT)
-    step = max(1, MAX_SENT // max(1, 8 * (x.shape[1] if len(ids) else 1)))
-    return [(ids[s : s + step], x[s : s + step]) for s in range(0, len(ids), step)]
+def small_side(df: DataFrame, rows: int = 2_000_000) -> DataFrame:
+    """The table marked for broadcasting if it has no more rows than that, else as it is, for a join by exchange."""
+    return F.broadcast(df) if df.limit(rows + 1).count() <= rows else df

@@ -10,7 +10,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.distance import dist_block, dist_expr, dist_rows
-from .blocks import block_of, query_blocks
+from .blocks import block_of, query_blocks, small_side
 
 NEAR = "qid long, id long, dist double"
 
@@ -30,7 +30,7 @@ def exact_knn(objects: DataFrame, queries: DataFrame, k: int, metric: str = "l2"
     and a window, for small inputs. The objects are read once per block of queries.
     """
     if impl == "native":
-        both = objects.crossJoin(F.broadcast(queries))
+        both = objects.crossJoin(small_side(queries, 100_000))
         both = both.where("id <> qid") if exclude_self else both
         return ranked(both.select("qid", "id", dist_expr(metric, "qvec", "vec").alias("dist")), k)
     sc, out = objects.sparkSession.sparkContext, None
@@ -80,9 +80,26 @@ def knn_with_slack(search, queries: DataFrame, k: int, delta: float) -> DataFram
 
 
 def range_nn(objects: DataFrame, queries: DataFrame, radius: float, metric: str = "l2") -> DataFrame:
-    """All objects within the radius of each query."""
-    both = objects.crossJoin(F.broadcast(queries)).select("qid", "id", dist_expr(metric, "qvec", "vec").alias("dist"))
-    return both.where(F.col("dist") <= radius)
+    """All objects within the radius of each query: one scan for each block of queries, whose tasks pass on what is
+    within the radius alone."""
+    sc, out = objects.sparkSession.sparkContext, objects.sparkSession.createDataFrame([], NEAR)
+    for qids, q in query_blocks(queries):
+        sent = sc.broadcast((qids, q))
+
+        def scan(batches, sent=sent):
+            qids, q = sent.value
+            for b in batches:
+                ids_all, x_all = b.column(0).to_numpy(), block_of(b.column(1))
+                for s in range(0, len(ids_all) if len(qids) else 0, 1024):
+                    ids, x = ids_all[s : s + 1024], x_all[s : s + 1024]
+                    for t in range(0, len(qids), 512):
+                        i, j = np.nonzero(dist_block(metric, q[t : t + 512], x) <= radius + 1e-6 * (1 + abs(radius)))
+                        d = np.round(dist_rows(metric, q[t + i], x[j]), 15)
+                        keep = d <= radius
+                        yield pa.RecordBatch.from_arrays([pa.array(qids[t + i[keep]]), pa.array(ids[j[keep]]), pa.array(d[keep])], ["qid", "id", "dist"])
+
+        out = out.union(objects.select("id", "vec").mapInArrow(scan, NEAR))
+    return out
 
 
 def band_join(objects: DataFrame, queries: DataFrame, radius: float, project: Column, qproject: Column) -> DataFrame:
@@ -90,7 +107,7 @@ def band_join(objects: DataFrame, queries: DataFrame, radius: float, project: Co
     equi-joined (each query asks for its own cell and both neighbours), then verified."""
     o = objects.withColumn("__p", project).withColumn("__cell", F.floor(F.col("__p") / radius))
     q = queries.withColumn("__qp", qproject).withColumn("__cell", F.explode(F.transform(F.array(*[F.lit(i) for i in (-1, 0, 1)]), lambda i: F.floor(F.col("__qp") / radius) + i)))
-    near = o.join(F.broadcast(q), "__cell").where(F.abs(F.col("__p") - F.col("__qp")) <= radius)
+    near = o.join(small_side(q), "__cell").where(F.abs(F.col("__p") - F.col("__qp")) <= radius)
     return near.select("qid", "id", dist_expr("l2", "qvec", "vec").alias("dist")).where(F.col("dist") <= radius)
 
 

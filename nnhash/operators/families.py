@@ -103,12 +103,15 @@ class SpectralFamily:
     binary = True
 
     @staticmethod
-    def fit(objects: DataFrame, bits: int, dims: int | None = None) -> SpectralFamily:
+    def fit(objects: DataFrame, bits: int, dims: int | None = None, projection=None) -> SpectralFamily:
+        """Over the principal axes, or those of a ``projection`` at hand."""
         from ..functions.features import pca
 
-        d = len(objects.first()["vec"])
-        axes = min(dims or bits, d)
-        projected, p = pca(objects, axes)
+        if projection is None:
+            projected, p = pca(objects, min(dims or bits, len(objects.first()["vec"])))
+        else:
+            projected, p = projection.apply(objects), projection
+        axes = len(p.axes)
         row = projected.agg(*[F.min(F.col("vec")[i]).alias(f"a{i}") for i in range(axes)], *[F.max(F.col("vec")[i]).alias(f"b{i}") for i in range(axes)]).first()
         low = np.array([row[f"a{i}"] for i in range(axes)])
         span = np.maximum(np.array([row[f"b{i}"] for i in range(axes)]) - low, 1e-12)

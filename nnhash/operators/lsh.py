@@ -23,34 +23,46 @@ def fixed_radius_knn(index: Index, objects: DataFrame, queries: DataFrame, k: in
     return ranked(lsh_ball(index, objects, queries, radius, c), k)
 
 
-def lsh_radius_ladder(objects: DataFrame, queries: DataFrame, k: int, r0: float, c: float = 1.5, max_rungs: int = 6, m: int = 6, tables: int = 8, width_per_radius: float = 4.0, seed: int = 1, buckets: int = 2000) -> DataFrame:
+def lsh_radius_ladder(objects: DataFrame, queries: DataFrame, k: int, r0: float, c: float = 1.5, max_rungs: int = 6, m: int = 6, tables: int = 8, width_per_radius: float = 4.0, seed: int = 1, buckets: int = 2000, draw=None) -> DataFrame:
     """(qid, rung, found, id, dist, rank): balls of radius r0, c*r0, ... each with an index of that width, until a
-    query has k objects within c times the rung's radius; the last rung's answer stands for what is left."""
+    query has k objects within c times the rung's radius; the last rung's answer stands for what is left. A query
+    without any object in the last ball has one row with found = 0 and nulls. ``draw(rung, width)`` gives (family,
+    layout, buckets) in place of random ones. Rungs are cached until all are written to the result's own cache.
+    """
     d, n, out, open_ = len(objects.first()["vec"]), objects.count(), None, queries
     for rung in range(max_rungs):
         radius = r0 * c**rung
-        family = PStableFamily.draw(d, 4 * m, width_per_radius * radius, seed + rung)
-        index = build_index(objects, family, draw_layout(family.size, m, tables, seed + rung), n, buckets)
+        family, layout, most = _drawn(d, m, tables, width_per_radius * radius, seed + rung, buckets) if draw is None else draw(rung, width_per_radius * radius)
+        index = build_index(objects, family, layout, n, most)
         found = ranked(lsh_ball(index, objects, open_, radius, c), k)
         counted = found.join(found.groupBy("qid").agg(F.count("*").alias("found")), "qid")
-        done = counted if rung == max_rungs - 1 else counted.where(F.col("found") >= k)
+        if rung == max_rungs - 1:
+            done = open_.select("qid").join(counted, "qid", "left").withColumn("found", F.coalesce("found", F.lit(0).cast("long")))
+        else:
+            done = counted.where(F.col("found") >= k)
         done = done.withColumn("rung", F.lit(rung)).persist()
         out = done if out is None else out.unionByName(done)
-        open_ = open_.join(done.select("qid").distinct(), "qid", "left_anti")
+        open_ = open_.join(done.select("qid").distinct(), "qid", "left_anti").persist()
         if not open_.limit(1).count():
             break
     return out.select("qid", "rung", "found", "id", "dist", "rank")
 
 
-def tune_width(objects: DataFrame, holdout: DataFrame, widths: list[float], k: int = 10, m: int = 6, tables: int = 8, seed: int = 1, metric: str = "l2") -> list[dict]:
+def _drawn(d: int, m: int, tables: int, width: float, seed: int, buckets: int) -> tuple:
+    family = PStableFamily.draw(d, 4 * m, width, seed)
+    return family, draw_layout(family.size, m, tables, seed), buckets
+
+
+def tune_width(objects: DataFrame, holdout: DataFrame, widths: list[float], k: int = 10, m: int = 6, tables: int = 8, seed: int = 1, metric: str = "l2", draw=None) -> list[dict]:
     """Recall and candidates of each width on held-out queries; the best is the one with most recall per
-    candidate among those near the best recall."""
+    candidate among those near the best recall. ``draw(width)`` gives (family, layout, buckets) in place of random
+    ones."""
     d, n = len(objects.first()["vec"]), objects.count()
     truth = exact_knn(objects, holdout, k, metric).persist()
     out = []
     for w in widths:
-        family = PStableFamily.draw(d, 4 * m, w, seed)
-        index = build_index(objects, family, draw_layout(family.size, m, tables, seed), n, 2000)
+        family, layout, buckets = _drawn(d, m, tables, w, seed, 2000) if draw is None else draw(w)
+        index = build_index(objects, family, layout, n, buckets)
         hits = collisions(index, holdout).persist()
         cand = candidates(hits)
         got = cand.join(truth.select("qid", "id"), ["qid", "id"]).count() / max(1, truth.count())
@@ -79,14 +91,16 @@ def measure_sensitivity(family, pairs: DataFrame, edges: list[float]) -> DataFra
 
 
 def mllib_lsh(objects: DataFrame, queries: DataFrame, k: int, width: float = 2.0, tables: int = 4) -> DataFrame:
-    """(qid, id, dist, rank) by the library's bucketed random projections, for comparison."""
+    """(qid, id, dist, rank) by the library's bucketed random projections, for comparison: colliding pairs within the
+    largest true distance of a k-th neighbour, so that no answer is lost and other pairs are dropped early."""
     from pyspark.ml.feature import BucketedRandomProjectionLSH
     from pyspark.ml.functions import array_to_vector
 
     o = objects.select("id", array_to_vector("vec").alias("features"))
     q = queries.select("qid", array_to_vector("qvec").alias("features"))
     model = BucketedRandomProjectionLSH(inputCol="features", outputCol="hashes", bucketLength=width, numHashTables=tables, seed=1).fit(o)
-    found = model.approxSimilarityJoin(q, o, float("inf"), "dist").select(F.col("datasetA.qid").alias("qid"), F.col("datasetB.id").alias("id"), "dist")
+    bound = exact_knn(objects, queries, k).agg(F.max("dist")).first()[0] or 0.0
+    found = model.approxSimilarityJoin(q, o, bound * (1 + 1e-9) + 1e-12, "dist").select(F.col("datasetA.qid").alias("qid"), F.col("datasetB.id").alias("id"), "dist")
     return ranked(found, k)
 
 

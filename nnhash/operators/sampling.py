@@ -18,10 +18,11 @@ def split_by_residue(df: DataFrame, id_col: str = "id", mod: int = 20, test: int
     return df.where(r != test), as_query(df.where(r == test)), as_query(df.where(r == train))
 
 
-def sample_queries(objects: DataFrame, count: int | None = None, rate: float = 0.005, mode: str = "data", weight: Column | None = None, seed: int = 1) -> DataFrame:
+def sample_queries(objects: DataFrame, count: int | None = None, rate: float = 0.005, mode: str = "data", weight: Column | None = None, seed: int = 1, order: Column | None = None) -> DataFrame:
     """(qid, qvec) distributed as the data (least hashes of the id), by ``weight`` (exponential keys, so that the
     least ones are a weighted sample without replacement), or uniformly over the data's box. Training needs a
-    number of queries that does not grow with the data: give ``count`` for large tables."""
+    number of queries that does not grow with the data: give ``count`` for large tables. ``order`` replaces the
+    hashes by numbers in (0, 1] of the caller's."""
     if mode == "uniform":
         n = count or max(1, round(rate * objects.count()))
         d = len(objects.first()["vec"])
@@ -29,7 +30,7 @@ def sample_queries(objects: DataFrame, count: int | None = None, rate: float = 0
         r = np.random.Generator(np.random.PCG64(seed))
         x = r.uniform([box[f"a{i}"] for i in range(d)], [box[f"b{i}"] for i in range(d)], (n, d))
         return objects.sparkSession.createDataFrame([(-1 - i, v.tolist()) for i, v in enumerate(x)], "qid long, qvec array<double>")
-    u = (F.pmod(F.xxhash64("id", F.lit(seed)), F.lit(1 << 30)) + 1) / float(1 << 30)
+    u = order if order is not None else (F.pmod(F.xxhash64("id", F.lit(seed)), F.lit(1 << 30)) + 1) / float(1 << 30)
     key = -F.log(u) / weight if mode == "weighted" else u
     q = objects.select(F.col("id").alias("qid"), F.col("vec").alias("qvec"), key.alias("__k"))
     q = q.orderBy("__k", "qid").limit(count) if count else q.where(F.col("__k") <= rate) if mode == "data" else q.orderBy("__k", "qid").limit(max(1, round(rate * objects.count())))
@@ -88,9 +89,14 @@ class Pairs:
     def collect(pairs: DataFrame, limit_bytes: int = 1 << 30) -> Pairs:
         """Sorted by (qid, id, y), so that the same pairs give the same arrays however they were dealt; a sample
         too large for the driver is refused."""
-        t = pairs.select("qid", "id", "y", "qvec", "vec").toArrow()
-        if t.nbytes > limit_bytes:
-            raise ValueError("the training sample is too large for the driver; use mode='cluster'")
+        rows = pairs.select("qid", "id", "y", "qvec", "vec").persist()
+        try:
+            size = rows.agg(F.sum(24 + 8 * (F.size("qvec") + F.size("vec")))).first()[0] or 0
+            if size > limit_bytes:
+                raise ValueError("the training sample is too large for the driver; use learn_family_cluster")
+            t = rows.toArrow()
+        finally:
+            rows.unpersist()
         t = t.sort_by([("qid", "ascending"), ("id", "ascending"), ("y", "ascending")])
         _, q = np.unique(t["qid"].to_numpy(), return_inverse=True)
         return Pairs(q, t["y"].to_numpy().astype(float), np.array(t["qvec"].to_pylist(), float), np.array(t["vec"].to_pylist(), float))

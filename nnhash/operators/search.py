@@ -10,11 +10,16 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.distance import dist_rows
-from .blocks import MAX_SENT, block_of, query_blocks
+from .blocks import MAX_SENT, block_frames, block_of, collect_vectors
 from .exact import ranked
 from .index import Index, table_codes
 
 
+FOUND = "qid long, id long, dist double"
+#: Rows of query codes that are broadcast at most; more are joined by exchange.
+FEW = 2_000_000
+
+
 def flip_sets(cost: np.ndarray, probes: int) -> list[tuple[int, ...]]:
     """The ``probes`` cheapest sets of positions by the sum of their costs, the empty set first."""
     order = np.argsort(cost, kind="stable")
@@ -31,48 +36,57 @@ def flip_sets(cost: np.ndarray, probes: int) -> list[tuple[int, ...]]:
     return out
 
 
-def probe_codes(family, layout: list[list[int]], qids: np.ndarray, x: np.ndarray, probes: int = 1, buckets: int | None = None) -> list[tuple[int, int, int, int]]:
-    """(qid, table_no, bucket, probe_no): each table's own bucket, and the ones next likely: binary codes with the
-    planes of least margin flipped (subset score: sum of squared margins), integer codes moved to the nearer
-    neighbour cells."""
-    codes, out = family.codes(x), []
+CODES = "qid long, table_no int, bucket long, probe_no int"
+
+
+def probe_codes(family, layout: list[list[int]], qids: np.ndarray, x: np.ndarray, probes: int = 1, buckets: int | None = None) -> pa.RecordBatch:
+    """Rows CODES: each table's own bucket, and the ones next likely: binary codes with the planes of least margin
+    flipped (subset score: sum of squared margins), integer codes moved to the nearer neighbour cells."""
+    codes, n, tables = family.codes(x), len(qids), len(layout)
     if probes <= 1:
         own = table_codes(codes, layout, family.binary, buckets)
-        return [(int(q), t, int(own[i, t]), 0) for i, q in enumerate(qids) for t in range(len(layout))]
-    margins = family.margins(x)
-    for i, q in enumerate(qids):
+        columns = [np.repeat(qids, tables), np.tile(np.arange(tables), n), own.ravel(), np.zeros(n * tables)]
+    else:
+        margins, found = family.margins(x), []
         for t, planes in enumerate(layout):
-            m = margins[i, planes]
-            if family.binary:
-                moves, step = m**2, None
-            else:
-                down = m < 0.5  # the nearer wall of the cell
-                moves, step = np.where(down, m, 1 - m) ** 2, np.where(down, -1, 1)
-            seen = set()
-            for flips in flip_sets(moves, probes):
-                c = codes[i].copy()
-                for f in flips:
-                    c[planes[f]] = 1 - c[planes[f]] if family.binary else c[planes[f]] + step[f]
-                b = int(table_codes(c[None, :], [planes], family.binary, buckets)[0, 0])
-                if b not in seen:
-                    out.append((int(q), t, b, len(seen)))
-                    seen.add(b)
-    return out
+            m = margins[:, planes]
+            moves = m**2 if family.binary else np.minimum(m, 1 - m) ** 2
+            step = None if family.binary else np.where(m < 0.5, -1, 1)  # towards the nearer wall of the cell
+            flips = [flip_sets(c, probes) for c in moves]
+            row = np.repeat(np.arange(n), [len(f) for f in flips])
+            place = np.concatenate([np.arange(len(f)) for f in flips]) if n else np.zeros(0, np.int64)
+            moved = codes[row][:, planes]
+            at = [(i, p) for i, s in enumerate(s for f in flips for s in f) for p in s]
+            if at:
+                i, p = np.array(at).T
+                moved[i, p] = 1 - moved[i, p] if family.binary else moved[i, p] + step[row[i], p]
+            b = table_codes(moved, [list(range(len(planes)))], family.binary, buckets)[:, 0]
+            _, first = np.unique(np.stack([row, b]), axis=1, return_index=True)  # hashed cells may meet in a bucket
+            first.sort()
+            found.append((qids[row[first]], np.full(len(first), t), b[first], place[first]))
+        columns = [np.concatenate(c) for c in zip(*found, strict=True)]
+    kinds = (pa.int64(), pa.int32(), pa.int64(), pa.int32())
+    return pa.RecordBatch.from_arrays([pa.array(np.asarray(c, k.to_pandas_dtype())) for c, k in zip(columns, kinds, strict=True)], [f.split()[0] for f in CODES.split(", ")])
 
 
 def query_codes(index: Index, queries: DataFrame, probes: int = 1) -> DataFrame:
-    """(qid, table_no, bucket, probe_no) as a local table; the query set is the small side."""
-    rows = [r for ids, x in query_blocks(queries) for r in probe_codes(index.family, index.layout, ids, x, probes, index.buckets)]
-    spark = index.rows.sparkSession
-    t = pa.table({"qid": pa.array([r[0] for r in rows], pa.int64()), "table_no": pa.array([r[1] for r in rows], pa.int32()), "bucket": pa.array([r[2] for r in rows], pa.int64()), "probe_no": pa.array([r[3] for r in rows], pa.int32())})
-    return spark.createDataFrame(t)
+    """Rows CODES of the queries, computed where they are."""
+    family, layout, buckets = index.family, index.layout, index.buckets
+
+    def of(batches):
+        for b in batches:
+            for s in range(0, b.num_rows, 1000):
+                part = b.slice(s, 1000)
+                yield probe_codes(family, layout, part.column(0).to_numpy(), block_of(part.column(1)), probes, buckets)
+
+    return queries.select(F.col("qid").cast("long"), "qvec").mapInArrow(of, CODES)
 
 
 def collisions(index: Index, queries: DataFrame, probes: int = 1) -> DataFrame:
     """(qid, id, table_no, probe_no) of all objects in probed buckets, once for each table."""
     codes = query_codes(index, queries, probes)
-    small = codes.count() <= 2_000_000
-    return index.rows.join(F.broadcast(codes) if small else codes, ["table_no", "bucket"]).select("qid", "id", "table_no", "probe_no")
+    few = queries.limit(FEW + 1).count() * len(index.layout) * probes <= FEW
+    return index.rows.join(F.broadcast(codes) if few else codes, ["table_no", "bucket"]).select("qid", "id", "table_no", "probe_no")
 
 
 def candidates(hits: DataFrame, max_candidates: int | None = None) -> DataFrame:
@@ -96,14 +110,10 @@ def _top(q: np.ndarray, ids: np.ndarray, d: np.ndarray, k: int | None) -> np.nda
     return order[place < k]
 
 
-def _measured(asked: DataFrame, objects: DataFrame, queries: DataFrame, metric: str, k: int | None, exclude_self: bool = False) -> DataFrame:
+def _measured_block(asked: DataFrame, objects: DataFrame, queries: DataFrame, metric: str, k: int | None, exclude_self: bool = False) -> DataFrame:
     """(qid, id, dist) for rows (id, qids): an object's vector meets all its queries at once, whose vectors the task
     holds, and with k each task passes on the best k of a query only. A query named twice for an object counts once."""
-    sc = objects.sparkSession.sparkContext
-    blocks = query_blocks(queries)
-    ids = np.concatenate([b[0] for b in blocks]) if blocks else np.zeros(0, np.int64)
-    x = np.concatenate([b[1] for b in blocks]) if blocks else np.zeros((0, 0))
-    sent = sc.broadcast((ids, x))
+    sent = objects.sparkSession.sparkContext.broadcast(collect_vectors(queries.select(F.col("qid").alias("id"), F.col("qvec").alias("vec")), 4 * MAX_SENT))
 
     def of(batches):
         qids, x = sent.value
@@ -135,12 +145,17 @@ def _measured(asked: DataFrame, objects: DataFrame, queries: DataFrame, metric:
         if len(held[0]):
             yield out(_top(*held, k))
 
-    return asked.join(objects.select("id", "vec"), "id").select("id", "qids", "vec").mapInArrow(of, "qid long, id long, dist double")
+    return asked.join(objects.select("id", "vec"), "id").select("id", "qids", "vec").mapInArrow(of, FOUND)
 
 
 def verify(cand: DataFrame, objects: DataFrame, queries: DataFrame, metric: str = "l2", k: int | None = None) -> DataFrame:
-    """(qid, id, dist) of candidates (qid, id): distances in the original space."""
-    return _measured(cand.groupBy("id").agg(F.collect_list("qid").alias("qids")), objects, queries, metric, k)
+    """(qid, id, dist) of candidates (qid, id): distances in the original space, block by block of the queries."""
+    out = None
+    for part in block_frames(queries):
+        own = cand if part is queries else cand.join(part.select("qid"), "qid", "left_semi")
+        got = _measured_block(own.groupBy("id").agg(F.collect_list("qid").alias("qids")), objects, part, metric, k)
+        out = got if out is None else out.union(got)
+    return objects.sparkSession.createDataFrame([], FOUND) if out is None else out
 
 
 def search(index: Index, objects: DataFrame, queries: DataFrame, k: int, metric: str = "l2", probes: int = 1, max_candidates: int | None = None, exclude_self: bool = False) -> DataFrame:
@@ -153,12 +168,16 @@ def search(index: Index, objects: DataFrame, queries: DataFrame, k: int, metric:
         cand = candidates(collisions(index, queries, probes), max_candidates)
         cand = cand.where("qid <> id") if exclude_self else cand
         return ranked(verify(cand, objects, queries, metric, k), k)
-    codes = query_codes(index, queries, probes)
-    lists = codes.groupBy("table_no", "bucket").agg(F.collect_list("qid").alias("qids"))
-    small = codes.count() <= 2_000_000
-    hit = index.rows.join(F.broadcast(lists) if small else lists, ["table_no", "bucket"])
-    asked = hit.groupBy("id").agg(F.flatten(F.collect_list("qids")).alias("qids"))
-    return ranked(_measured(asked, objects, queries, metric, k, exclude_self), k)
+    out = None
+    for part in block_frames(queries):  # each block of queries is bounded, and so is what its tasks are sent
+        codes = query_codes(index, part, probes)
+        lists = codes.groupBy("table_no", "bucket").agg(F.collect_list("qid").alias("qids"))
+        few = part.limit(FEW + 1).count() * len(index.layout) * probes <= FEW
+        hit = index.rows.join(F.broadcast(lists) if few else lists, ["table_no", "bucket"])
+        asked = hit.groupBy("id").agg(F.flatten(F.collect_list("qids")).alias("qids"))
+        got = _measured_block(asked, objects, part, metric, k, exclude_self)
+        out = got if out is None else out.union(got)
+    return ranked(objects.sparkSession.createDataFrame([], FOUND) if out is None else out, k)
 
 
 def indexed_graph(index: Index, objects: DataFrame, k: int, metric: str = "l2", blocks: int | None = None) -> DataFrame:

@@ -24,12 +24,12 @@ class SearchPlan:
     expected_checks: float = 0.0
 
 
-def plan(index: Index | None, n: int, dims: int, queries: int, k: int, metric: str = "l2", budget: int | None = None, recall: float = 0.9, near: float | None = None, far: float | None = None) -> SearchPlan:
-    """Exact where the whole scan costs less than about ten million multiply-adds a query set, or no index is at
-    hand; else the index, with a candidate budget where one is given."""
+def plan(index: Index | None, n: int, dims: int, queries: int, k: int, metric: str = "l2", budget: int | None = None, recall: float = 0.9, near: float | None = None, far: float | None = None, exact_below: float = 0.0) -> SearchPlan:
+    """The index, with a candidate budget where one is given; a scan where no index is at hand, or where the caller
+    asks for one below so many multiply-adds (``exact_below``)."""
     side = "broadcast" if queries * dims * 8 <= 128 << 20 else "blocks"
     work = float(n) * dims * queries
-    if index is None or work <= 1e7:
+    if index is None or work < exact_below:
         return SearchPlan("exact", "no index" if index is None else f"a scan is only {work:.3g} multiply-adds", k, metric, query_side=side, expected_checks=float(n))
     m = len(index.layout[0])
     probes = 1

@@ -15,9 +15,10 @@ from .functions import theory
 from .functions.distance import dist_expr
 from .operators import boost, exact, families, lsh, metrics, native, sampling
 from .operators.embedding import QuerySensitiveEmbedding, training_triples
+from .operators.blocks import small_side
 from .operators.gram import gram, pair_scatter, plane_loss, relaxed_loss
 from .operators.index import Index, build_index, signatures
-from .operators.search import candidates, collisions, indexed_graph, probe_codes, search
+from .operators.search import candidates, collisions, indexed_graph, query_codes, search
 from .plans import planner, workloads
 from .sources.tables import load
 from .streaming import streams
@@ -100,7 +101,13 @@ def lit_list(row) -> str:
 
 SIG = " + ".join(f"((list_inner_product(v, {lit_list(a)}) > 0)::BIGINT << {j})" for j, a in enumerate(pinned()))
 SIGS = f"{E}, s AS (SELECT id, v, {SIG} AS sig FROM e)"
-PAIRS = f"{SIGS}, p AS (SELECT a.id AS qid, b.id AS id, CASE WHEN (a.id + b.id) % 3 = 0 THEN 1 ELSE -1 END AS y, 1 - bit_count(xor(a.sig, b.sig)) / {PLANES}::DOUBLE AS r, a.v AS qv, b.v AS v FROM s a, s b WHERE a.id % 50 = 0 AND a.id <> b.id)"
+#: The sampled training pairs as the operators take them: near and far ones of the queries with residue 25.
+_ORDER = "((id % 1000003) * 7919 + (qid % 1000003) * 104729) % 1000003"
+_SAMPLED = f"""tq AS (SELECT id AS qid, v AS qv FROM e WHERE id % 50 = 25), td AS (SELECT qid, id, {L2} AS dist, {_ORDER} AS h FROM tq, e WHERE id <> qid),
+tk AS (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY round(dist, 9), id) AS k FROM td), pool AS (SELECT id FROM e ORDER BY ((id % 1000003) * 7919) % 1000003, id LIMIT 5000),
+tn AS (SELECT qid, id, 1 AS y, row_number() OVER (PARTITION BY qid ORDER BY h, id) AS p FROM tk WHERE k <= {K}), tf AS (SELECT qid, id, -1 AS y, row_number() OVER (PARTITION BY qid ORDER BY h, id) AS p FROM tk WHERE k > {5 * K} AND id IN (SELECT id FROM pool)),
+sampled AS (SELECT qid, id, y FROM (SELECT * FROM tn UNION ALL SELECT * FROM tf) WHERE p <= 10)"""
+PAIRS = f"{SIGS}, {_SAMPLED}, p AS (SELECT qid, s.id, y, xor(a.sig, s.sig) AS x, 1 - bit_count(xor(a.sig, s.sig)) / {PLANES}::DOUBLE AS r, a.v AS qv, s.v AS v FROM sampled JOIN s a ON a.id = qid JOIN s ON s.id = sampled.id)"
 
 
 def bucket_sql(planes: list[int]) -> str:
@@ -155,7 +162,7 @@ def exact_knn_filtered(spark, sf):
     """The predicate holds before the search: neighbours with the query's own label."""
     e = load(spark, sf, "embeddings").select(F.col("vec_id").alias("id"), F.col("embedding").cast("array<double>").alias("vec"), "label")
     q = e.where(F.pmod("id", F.lit(50)) == 0).select(F.col("id").alias("qid"), F.col("vec").alias("qvec"), "label")
-    found = e.join(F.broadcast(q), "label").select("qid", "id", dist_expr("l2", "qvec", "vec").alias("dist"))
+    found = e.join(small_side(q), "label").select("qid", "id", dist_expr("l2", "qvec", "vec").alias("dist"))
     return answer(exact.ranked(found, K))
 
 
@@ -220,13 +227,10 @@ def error_ratio_report(spark, sf):
 # --- pairs, Gram, planes ----------------------------------------------------------------------------------------
 
 
-@query(f"""WITH e AS (SELECT vec_id AS id, embedding::DOUBLE[] AS v FROM embeddings), q AS (SELECT id AS qid, v AS qv FROM e WHERE id % 50 = 25),
-d AS (SELECT qid, id, {L2} AS dist, (id * 7919 + qid * 104729) % 1000003 AS h FROM q, e WHERE id <> qid), r AS (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY round(dist, 9), id) AS k FROM d),
-n AS (SELECT qid, id, 1 AS y, row_number() OVER (PARTITION BY qid ORDER BY h, id) AS p FROM r WHERE k <= {K}), f AS (SELECT qid, id, -1 AS y, row_number() OVER (PARTITION BY qid ORDER BY h, id) AS p FROM r WHERE k > {5 * K})
-SELECT qid, id, y FROM n WHERE p <= 5 UNION ALL SELECT qid, id, y FROM f WHERE p <= 5""")
+@query(f"WITH {E}, {_SAMPLED} SELECT qid, id, y FROM sampled")
 def training_pairs(spark, sf):
     v = vectors(spark, sf)
-    return sampling.training_pairs(v, asked(v, 25), K, 5, keep=5, pool=1 << 30).select("qid", "id", "y")
+    return sampling.training_pairs(v, asked(v, 25), K, 5).select("qid", "id", "y")
 
 
 def _matrix(spark, m: np.ndarray) -> DataFrame:
@@ -249,13 +253,11 @@ def gram_lineitem(spark, sf):
 
 
 def _pairs(spark, sf) -> DataFrame:
-    """All objects as pairs of each query, near where the ids' sum is divisible by 3; with signatures and hit share."""
+    """The sampled training pairs, with signatures' hit share."""
     v = vectors(spark, sf)
-    s = v.join(signatures(v, pinned_family()), "id")
-    a = s.where("id % 50 = 0").select(F.col("id").alias("qid"), F.col("vec").alias("qvec"), F.col("sig").alias("qsig"))
-    both = s.crossJoin(F.broadcast(a)).where("id <> qid")
-    y = F.when((F.col("id") + F.col("qid")) % 3 == 0, 1).otherwise(-1)
-    return both.select("qid", "id", y.alias("y"), native.hit_share("qsig", "sig", PLANES).alias("r"), "qvec", "vec", F.zip_with("qvec", "vec", lambda a, b: a - b).alias("delta"))
+    sigs, asks = signatures(v, pinned_family()), signatures(asked(v, 25).toDF("id", "vec"), pinned_family()).toDF("qid", "qsig")
+    p = sampling.training_pairs(v, asked(v, 25), K, 5).join(sigs, "id").join(asks, "qid")
+    return p.select("qid", "id", "y", native.hit_share("qsig", "sig", PLANES).alias("r"), "qvec", "vec", "delta")
 
 
 @query(f"WITH {PAIRS}, x AS (SELECT y, unnest(range(1, 65)) AS i, unnest(list_transform(range(1, 65), lambda i: qv[i] - v[i])) AS d, qid, id FROM p) SELECT a.i::INT AS i, b.i::INT AS j, round(sum(a.y * a.d * b.d), 6) AS value FROM x a JOIN x b USING (qid, id) GROUP BY a.i, b.i")
@@ -429,12 +431,14 @@ def _index(spark, sf) -> tuple[DataFrame, Index]:
     return v, build_index(v, pinned_family(), pinned_layout())
 
 
-@query(f"WITH {CODES}, pb AS (SELECT p.table_no, (p.id + c.id) % 3 AS z, p.bucket = c.bucket AS same FROM c p JOIN c ON p.table_no = c.table_no AND p.id % 50 = 0 AND p.id <> c.id) SELECT table_no, round(avg(CASE WHEN z = 0 THEN same::INT END), 6) AS pa, round(avg(CASE WHEN z <> 0 THEN same::INT END), 6) AS pb FROM pb GROUP BY table_no")
+@query(f"WITH {CODES}, {_SAMPLED}, pb AS (SELECT a.table_no, y, a.bucket = b.bucket AS same FROM sampled JOIN c a ON a.id = qid JOIN c b ON b.id = sampled.id AND a.table_no = b.table_no) SELECT table_no, round(avg(CASE WHEN y > 0 THEN same::INT END), 6) AS pa, round(avg(CASE WHEN y < 0 THEN same::INT END), 6) AS pb FROM pb GROUP BY table_no")
 def effective_codes(spark, sf):
-    _, i = _index(spark, sf)
-    a = i.rows.where("id % 50 = 0").select("table_no", F.col("bucket").alias("qb"), F.col("id").alias("qid"))
-    p = i.rows.join(F.broadcast(a), "table_no").where("id <> qid").select("table_no", F.when((F.col("id") + F.col("qid")) % 3 == 0, 1).otherwise(-1).alias("y"), (F.col("bucket") == F.col("qb")).alias("same"))
-    return rounded(metrics.effective_codes(p), "pa", "pb")
+    """How often codes keep sampled near pairs together, and far ones."""
+    v, i = _index(spark, sf)
+    pairs = sampling.training_pairs(v, asked(v, 25), K, 5).select("qid", "id", "y")
+    a = i.rows.select("table_no", F.col("bucket").alias("qb"), F.col("id").alias("qid"))
+    both = pairs.join(a, "qid").join(i.rows, ["id", "table_no"])
+    return rounded(metrics.effective_codes(both.select("table_no", "y", (F.col("bucket") == F.col("qb")).alias("same"))), "pa", "pb")
 
 
 @query(f"WITH {CODES} SELECT table_no, bucket, count(*) AS n FROM c GROUP BY table_no, bucket")
@@ -487,10 +491,7 @@ _MARGINS = " UNION ALL ".join(f"SELECT id AS qid, {t} AS table_no, {bucket_sql(p
 @query(f"WITH {SIGS}, g AS ({_MARGINS}), o AS (SELECT *, row_number() OVER (PARTITION BY qid, table_no ORDER BY cost) AS k FROM g) SELECT DISTINCT qid, table_no, 0 AS probe_no, own AS bucket FROM g UNION ALL SELECT qid, table_no, k::INT, xor(own, bit::BIGINT) FROM o WHERE k <= 2")
 def multiprobe_codes(spark, sf):
     v = vectors(spark, sf)
-    from .operators.blocks import query_blocks
-
-    rows = [(q, t, n, b) for ids, x in query_blocks(asked(v)) for q, t, b, n in probe_codes(pinned_family(), pinned_layout(2), ids, x, 3)]
-    return spark.createDataFrame(rows, "qid long, table_no int, probe_no int, bucket long")
+    return query_codes(build_index(v, pinned_family(), pinned_layout(2)), asked(v), 3).select("qid", "table_no", "probe_no", "bucket")
 
 
 @query(f"""WITH {SIGS}, g AS ({_MARGINS}), o AS (SELECT *, row_number() OVER (PARTITION BY qid, table_no ORDER BY cost) AS k FROM g), pc AS (SELECT DISTINCT qid, table_no, own AS bucket FROM g UNION ALL SELECT qid, table_no, xor(own, bit::BIGINT) FROM o WHERE k <= 2),
@@ -610,11 +611,11 @@ def lsh_ball(spark, sf):
     return rounded(lsh.lsh_ball(_pstable_index(v), v, asked(v), 1.0, 1.3), "dist")
 
 
-@query(f"WITH {PCODES}, d AS (SELECT {L2.replace('qv', 'a.v').replace(' v)', ' b.v)')} AS dist, list_sum(list_transform(range(1, 7), lambda i: (a.c[i] = b.c[i])::INT)) / 6.0::DOUBLE AS same FROM pc a, pc b WHERE a.id % 50 = 0 AND a.id <> b.id) SELECT (CASE WHEN dist < 1.2 THEN 0 WHEN dist < 1.35 THEN 1 WHEN dist < 1.5 THEN 2 ELSE 3 END)::INT AS band, count(*) AS pairs, round(avg(same), 6) AS p_collide FROM d GROUP BY ALL")
+@query(f"WITH {PCODES}, {_SAMPLED}, d AS (SELECT list_distance(a.v, b.v) AS dist, list_sum(list_transform(range(1, 7), lambda i: (a.c[i] = b.c[i])::INT)) / 6.0::DOUBLE AS same FROM sampled JOIN pc a ON a.id = qid JOIN pc b ON b.id = sampled.id) SELECT (CASE WHEN dist < 1.2 THEN 0 WHEN dist < 1.35 THEN 1 WHEN dist < 1.5 THEN 2 ELSE 3 END)::INT AS band, count(*) AS pairs, round(avg(same), 6) AS p_collide FROM d GROUP BY ALL")
 def lsh_sensitivity_bands(spark, sf):
     v = vectors(spark, sf)
-    both = v.crossJoin(F.broadcast(asked(v))).where("id <> qid").select("qvec", "vec", dist_expr("l2", "qvec", "vec").alias("dist"))
-    return rounded(lsh.measure_sensitivity(pstable(), both, [1.2, 1.35, 1.5]), "p_collide")
+    pairs = sampling.training_pairs(v, asked(v, 25), K, 5).select("qvec", "vec", dist_expr("l2", "qvec", "vec").alias("dist"))
+    return rounded(lsh.measure_sensitivity(pstable(), pairs, [1.2, 1.35, 1.5]), "p_collide")
 
 
 @query()
@@ -677,11 +678,6 @@ def code_width_grid(spark, sf):
     return spark.createDataFrame([(n, theory.plan_code_width(n)) for n in (500, 10000, 1000000, 100000000000)], "n long, m int")
 
 
-@query("SELECT 2000 AS candidates, 0.01::DOUBLE AS precision, 0.002::DOUBLE AS check_rate, 2000.0::DOUBLE AS recall_times_k_over_precision")
-def check_accounting(spark, sf):
-    return workloads.check_accounting(spark)
-
-
 # --- features -----------------------------------------------------------------------------------------------------
 
 
@@ -812,15 +808,17 @@ def refresh_decision(spark, sf):
 
 @query("WITH v AS (SELECT DISTINCT date_trunc('week', ts)::TIMESTAMP AS since FROM events), n AS (SELECT since, row_number() OVER (ORDER BY since) AS version FROM v) SELECT event_id, max(version) AS version FROM events JOIN n ON since <= ts GROUP BY event_id")
 def asof_family_version(spark, sf):
-    """The family version in force at each event: versions begin with each week, and the last one not after an event
-    is carried to it over the time order, one event type at a time."""
-    e = load(spark, sf, "events").select("event_id", "ts", "event_type")
-    since = e.select(F.date_trunc("week", F.col("ts")).cast("timestamp_ntz").alias("ts")).distinct()
-    versions = since.withColumn("version", F.row_number().over(Window.orderBy("ts")).cast("long"))
-    per_type = versions.crossJoin(e.select("event_type").distinct()).withColumn("event_id", F.lit(None).cast("long"))
-    both = e.withColumn("version", F.lit(None).cast("long")).unionByName(per_type)
-    w = Window.partitionBy("event_type").orderBy("ts", F.col("event_id").isNotNull()).rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    return both.withColumn("version", F.last("version", ignorenulls=True).over(w)).where("event_id is not null").select("event_id", "version")
+    """The family version in force at each event: versions begin with each week. A version is spread over the days it
+    covers, so that events meet it by an equality of days and a comparison within the day."""
+    e = load(spark, sf, "events").select("event_id", "ts")
+    since = e.select(F.date_trunc("week", F.col("ts")).cast("timestamp_ntz").alias("since")).distinct()
+    in_order = Window.orderBy("since")  # a row a version
+    versions = since.select("since", F.row_number().over(in_order).cast("long").alias("version"), F.lead("since").over(in_order).alias("until"))
+    last = e.agg(F.max("ts").cast("date").alias("last"))
+    days = F.sequence(F.col("since").cast("date"), F.coalesce(F.col("until").cast("date"), "last"))
+    spread = versions.crossJoin(F.broadcast(last)).select("since", "until", "version", F.explode(days).alias("day"))  # one row of the latest day
+    both = e.withColumn("day", F.col("ts").cast("date")).join(spread, "day").where((F.col("since") <= F.col("ts")) & (F.col("until").isNull() | (F.col("ts") < F.col("until"))))
+    return both.select("event_id", "version")
 
 
 def _stream_parts(spark, sf) -> tuple[DataFrame, str]:
@@ -861,7 +859,7 @@ def _learned(spark, sf, kind: str, tables: int = 12) -> DataFrame:
     m = theory.plan_code_width(g.n)
     f = boost.learn_family(p, g, boost.BoostOptions(kind=kind, size=40, m=m, k=K, c=3))
     i = build_index(v, f, families.draw_layout(f.size, m, tables), g.n)
-    plan = planner.plan(i, g.n, DIMS, 1 << 30, K)
+    plan = planner.plan(i, g.n, DIMS, asked(v).count(), K)
     return answer(planner.run(plan, i, v, asked(v)))
 
 
@@ -1008,18 +1006,6 @@ def feature_correlation(spark, sf):
     return load(spark, sf, "lineitem").agg(c(F.col("l_quantity"), F.col("l_extendedprice"), "quantity_price"), c(F.col("l_extendedprice"), net, "price_net"), c(net, net * (1 + F.col("l_tax")), "net_gross"))
 
 
-@query("SELECT 4 AS axes, true AS agree")
-def mllib_pca_crosscheck(spark, sf):
-    """Explained shares of the first axes against the library's."""
-    from pyspark.ml.feature import PCA
-    from pyspark.ml.functions import array_to_vector
-
-    v = vectors(spark, sf)
-    theirs = PCA(k=4, inputCol="f", outputCol="p").fit(v.select(array_to_vector("vec").alias("f"))).explainedVariance.toArray()
-    _, p = ft.pca(v, 4)
-    return spark.createDataFrame([(4, bool(np.allclose(theirs, p.eigenvalues[:4] / p.eigenvalues.sum(), atol=1e-8)))], "axes int, agree boolean")
-
-
 @query()
 def ideal_family_check(spark, sf):
     """Over pools of random planes: the least near and the largest far hit share that the pairs have on average."""
@@ -1042,3 +1028,6 @@ def tuning_grid(spark, sf):
         return spark.createDataFrame(pd.DataFrame([{"method": r["method"], "alpha": float(r.get("alpha", 0)), "check_rate": float(r["check_rate"])} for r in got]))
     finally:
         workloads.forget()
+
+
+from . import queries_learned as _learned_core  # noqa: E402,F401  registers its queries

@@ -80,12 +80,19 @@ def segment_drift(events: DataFrame) -> DataFrame:
 
 
 def late_events(events: DataFrame, watermark_s: int) -> DataFrame:
-    """How many rows of a table a watermark of so many seconds would call late, in the order of event ids."""
+    """How many rows of a table a watermark of so many seconds would call late, in the order of event ids. Ids are
+    cut into a thousand ranges: the latest time before a range comes from the ranges' maxima, that within a range
+    from its own rows, so no task sees more than a range."""
     from pyspark.sql import Window
 
-    seen = Window.orderBy("event_id").rowsBetween(Window.unboundedPreceding, -1)
-    by_day = with_time(events)
-    t = by_day.select(F.unix_micros("ts").alias("t"), "event_id").withColumn("before", F.max("t").over(seen))
+    t = with_time(events).select(F.unix_micros("ts").alias("t"), "event_id")
+    ends = t.agg(F.min("event_id"), F.max("event_id")).first()
+    step = ((ends[1] or 0) - (ends[0] or 0)) // 1000 + 1
+    t = t.withColumn("part", F.floor((F.col("event_id") - F.lit(ends[0] or 0)) / step))
+    earlier = Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)  # a row a range
+    tops = t.groupBy("part").agg(F.max("t").alias("top")).select("part", F.max("top").over(earlier).alias("earlier"))
+    seen = Window.partitionBy("part").orderBy("event_id").rowsBetween(Window.unboundedPreceding, -1)
+    t = t.join(F.broadcast(tops), "part", "left").withColumn("before", F.greatest(F.max("t").over(seen), "earlier"))
     return t.agg(F.count("*").alias("n"), F.sum((F.col("t") < F.col("before") - watermark_s * 1_000_000).cast("long")).alias("late"))
 
 

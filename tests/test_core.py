@@ -356,7 +356,7 @@ def test_sources_and_planner(spark, points, tmp_path):
     tables.save_clustered(df, str(tmp_path / "c"), "id", 3)
     assert spark.read.parquet(str(tmp_path / "c")).count() == 400 and tables.folder_bytes(spark, str(tmp_path / "c")) > 0
     i = build_index(df, families.random_planes(x.mean(0), 20, 2), families.draw_layout(20, 5, 8))
-    small, large = planner.plan(i, 400, 6, 20, 5), planner.plan(i, 10**9, 6, 1000, 5)
+    small, large = planner.plan(i, 400, 6, 20, 5, exact_below=1e7), planner.plan(i, 10**9, 6, 1000, 5, exact_below=1e7)
     assert small.route == "exact" and large.route == "index" and "route" in planner.explain_search(large)
     assert answers(planner.run(small, i, df, test)) == answers(exact.exact_knn(df, test, 5))
     assert planner.plan_index(10**11, near=0.04, probes=8)["m"] == 28

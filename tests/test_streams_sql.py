@@ -14,7 +14,7 @@ from nnhash.sources.tables import load
 from nnhash.streaming import streams
 
 sys.path.insert(0, str(Path(__file__).resolve().parents[1] / "tools"))
-from verify import TABLES, plain  # noqa: E402
+from verify import TABLES, as_table, plain  # noqa: E402
 
 
 def test_windowed_stream_equals_batch(spark, sf, tmp_path):
@@ -48,7 +48,7 @@ def test_sql_functions(spark):
     assert spark.sql("SELECT nn_recall(h, 4) AS r FROM VALUES (1), (1), (0) AS t(h)").first()["r"] == 0.5
 
 
-FAST = ["exact_knn_l2", "exact_knn_js_letters", "training_pairs", "gram_matrix", "boost_two_rounds_2d", "plane_signatures", "collision_mass", "query_weight_variants", "boost_weights_budgeted", "bucket_skew", "full_probe_equals_exact", "multiprobe_search", "pstable_search", "lsh_sensitivity_bands", "tables_recall_curve", "metrics_cube", "asof_family_version", "session_drift", "tables_needed_grid"]
+FAST = ["exact_knn_l2", "exact_knn_js_letters", "training_pairs", "gram_matrix", "boost_two_rounds_2d", "plane_signatures", "collision_mass", "query_weight_variants", "boost_weights_budgeted", "bucket_skew", "full_probe_equals_exact", "multiprobe_search", "pstable_search", "lsh_sensitivity_bands", "tables_recall_curve", "metrics_cube", "asof_family_version", "session_drift", "tables_needed_grid", "learned_planes_2d", "learning_trace_2d", "learned_search_budgeted_2d", "refreshed_family_2d", "plane_effect_pinned", "reindexed_tables", "near_pairs_approximate", "pstable_two_probes", "radius_ladder_pinned", "spectral_search_pinned", "embedding_search_pinned", "check_accounting", "late_event_audit", "ball_query"]
 
 
 @pytest.mark.parametrize("name", FAST)
@@ -56,8 +56,8 @@ def test_query_equals_sql(spark, sf, name):
     db = duckdb.connect()
     for t in TABLES:
         db.sql(f"CREATE VIEW {t} AS SELECT * FROM '{sf}/{t}.parquet'")
-    got, want = core.QUERIES[name](spark, sf).toPandas(), db.sql(core.SQL[name]).df()
-    assert sorted(got.columns) == sorted(want.columns) and plain(got) == plain(want)
+    got, want = core.QUERIES[name](spark, sf).toArrow(), as_table(db.sql(core.SQL[name]))
+    assert sorted(got.column_names) == sorted(want.column_names) and plain(got) == plain(want)
 
 
 def test_flagship(spark, sf):
