@@ -7,7 +7,7 @@ standardised, ``orth`` (embeddings on principal axes) and ``simplex`` (letter sh
 from __future__ import annotations
 
 import time
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
@@ -23,10 +23,11 @@ from ..operators.gram import Gram, gram
 from ..operators.index import Index, build_index
 from ..operators.sampling import Pairs, split_by_residue, training_pairs
 from ..operators.search import collisions, search
-from ..sources.tables import load, measure
+from ..sources.tables import drop_folder, folder_bytes, load, measure, scratch_path
 
 METHODS = ("lsh", "random", "pairwise", "budgeted")
-MAX_QUERIES = 200
+#: Training queries of an experiment: a sample whose size does not grow with the data. Test queries are all held-out rows.
+TRAINING = 200
 
 
 @dataclass
@@ -38,15 +39,17 @@ class Data:
     train: DataFrame
     n: int
     gram: Gram
+    pairs: dict = field(default_factory=dict)  # collected training pairs by (k, c, keep); they go with the data
+    held: list = field(default_factory=list)  # what is cached
 
 
-_cache: dict[tuple[int, str, str], Data] = {}
+_cache: dict[tuple[str, str, str], Data] = {}
 
 
 def data(spark: SparkSession, sf_dir: str, name: str) -> Data:
-    """A feature set with its split: test queries id % 20 = 3, training queries id % 20 = 7 (at most 200 of each,
-    by a hash of the id: the experiments' query counts are parameters, not cuts of the objects)."""
-    key = (id(spark), sf_dir, name)
+    """A feature set with its split: test queries are all rows with id % 20 = 3, training queries TRAINING of those
+    with id % 20 = 7, by a hash of the id."""
+    key = (spark.sparkContext.applicationId, sf_dir, name)
     if key not in _cache:
         if name == "skew":
             df = ft.customer_vectors(load(spark, sf_dir, "orders"))
@@ -58,32 +61,29 @@ def data(spark: SparkSession, sf_dir: str, name: str) -> Data:
             df = ft.letter_shares(load(spark, sf_dir, "documents"), "text", "doc_id")
         else:
             raise ValueError(name)
-        objects, test, train = split_by_residue(df.persist())
-        some = lambda q: q.orderBy(F.xxhash64("qid"), "qid").limit(MAX_QUERIES).persist()
+        df = df.persist()
+        objects, test, train = split_by_residue(df)
+        train = train.orderBy(F.xxhash64("qid"), "qid").limit(TRAINING).persist()
         g = gram(objects)
-        _cache[key] = Data(name, "kl" if name == "simplex" else "l2", objects, some(test), some(train), g.n, g)
+        _cache[key] = Data(name, "kl" if name == "simplex" else "l2", objects, test.persist(), train, g.n, g, held=[df, train])
     return _cache[key]
 
 
 def forget() -> None:
     """Releases what the experiments have cached."""
     for d in _cache.values():
-        d.test.unpersist()
-        d.train.unpersist()
+        for x in (d.test, *d.held):
+            x.unpersist()
     _cache.clear()
 
 
-_pairs: dict[tuple, Pairs] = {}
-
-
 def pairs_of(d: Data, k: int = 10, c: float = 5, keep: int = 10, queries: DataFrame | None = None) -> Pairs:
-    key = (id(d), k, c, keep)
-    if queries is not None or key not in _pairs:
-        got = Pairs.collect(training_pairs(d.objects, queries if queries is not None else d.train, k, c, keep, metric=d.metric))
-        if queries is not None:
-            return got
-        _pairs[key] = got
-    return _pairs[key]
+    learn = lambda q: Pairs.collect(training_pairs(d.objects, q, k, c, keep, metric=d.metric))
+    if queries is not None:
+        return learn(queries)
+    if (k, c, keep) not in d.pairs:
+        d.pairs[k, c, keep] = learn(d.train)
+    return d.pairs[k, c, keep]
 
 
 def family(d: Data, method: str, m: int, size: int = 48, seed: int = 1, k: int = 10, c: float = 5, width: float | None = None, **options):
@@ -105,6 +105,39 @@ def index(d: Data, method: str, m: int | None = None, tables: int = 20, seed: in
     return build_index(d.objects, f, families.draw_layout(f.size, min(m, f.size), tables, seed), d.n, 2**m)
 
 
+class Stored:
+    """An index written to the shared folder, so that timed searches read it and hash queries alone."""
+
+    def __init__(self, d: Data, idx: Index):
+        self.d, self.idx, self.spark = d, idx, idx.rows.sparkSession
+        self.path = scratch_path(self.spark, "index")
+        idx.rows.repartitionByRange("table_no", "bucket").sortWithinPartitions("table_no", "bucket").write.partitionBy("table_no").parquet(self.path)
+        self.rows = self.spark.read.parquet(self.path).select("table_no", "bucket", "id")
+        self.bytes = folder_bytes(self.spark, self.path)
+
+    def first(self, tables: int) -> Index:
+        return Index(self.rows.where(F.col("table_no") < tables), self.idx.family, self.idx.layout[:tables], self.d.n, self.idx.buckets)
+
+    def seconds(self, tables: int | None, k: int, probes: int = 1, queries: DataFrame | None = None) -> float:
+        """Warm seconds of one search for all test queries with the first ``tables`` tables; NaN for none."""
+        if not tables:
+            return float("nan")
+        asked = self.d.test if queries is None else queries
+        return metrics.timed(lambda: search(self.first(tables), self.d.objects, asked, k, self.d.metric, probes), runs=1)
+
+    def __enter__(self) -> Stored:
+        return self
+
+    def __exit__(self, *_) -> None:
+        drop_folder(self.spark, self.path)
+
+
+def least_tables(points: DataFrame, level: float) -> tuple[int | None, float]:
+    """(tables, check rate) where a curve first reaches a recall."""
+    r = points.where(F.col("recall") >= level).orderBy("tables").limit(1).collect()
+    return (r[0]["tables"], r[0]["check_rate"]) if r else (None, float("nan"))
+
+
 def curve(d: Data, idx: Index, truth: DataFrame, k: int, probes: int = 1) -> DataFrame:
     return metrics.table_curve(collisions(idx, d.test, probes), truth, k, d.n, len(idx.layout))
 
@@ -116,7 +149,7 @@ def _frame(spark: SparkSession, rows: list[dict]) -> DataFrame:
 
 
 def bucket_balance(spark, sf_dir, sets=("skew", "corr"), methods=METHODS, tables=4) -> DataFrame:
-    """W-0, W-3: share of the fullest hundredth of all buckets, empties, Gini."""
+    """W-0: share of the fullest hundredth of all buckets, empties, Gini."""
     out = None
     for s in sets:
         d = data(spark, sf_dir, s)
@@ -128,9 +161,9 @@ def bucket_balance(spark, sf_dir, sets=("skew", "corr"), methods=METHODS, tables
 
 
 def overall(spark, sf_dir, sets=("skew", "orth", "simplex"), methods=METHODS, levels=None, k=10, tables=40) -> DataFrame:
-    """W-1: tables, candidates, error ratio and time at three recalls."""
+    """W-1: tables, candidates, error ratio and warm search time from a stored index at three recalls."""
     want = levels or {"skew": (0.94, 0.90, 0.86), "corr": (0.94, 0.90, 0.86), "orth": (0.96, 0.92, 0.88), "simplex": (0.95, 0.91, 0.87)}
-    rows = []
+    rows, stored = [], {}
     for s in sets:
         d = data(spark, sf_dir, s)
         truth = exact_knn(d.objects, d.test, k, d.metric).persist()
@@ -140,43 +173,85 @@ def overall(spark, sf_dir, sets=("skew", "orth", "simplex"), methods=METHODS, le
             for level in want[s]:
                 need = min((t for t, r in points.items() if r["recall"] >= level), default=None)
                 row = {"data": s, "method": m, "level": level, "tables": float(need or "nan"), "check_rate": points[need]["check_rate"] if need else float("nan"), "seconds": float("nan"), "error_ratio": float("nan")}
-                if need and level == want[s][0]:
-                    part = Index(idx.rows.where(F.col("table_no") < need), idx.family, idx.layout[:need], d.n, idx.buckets)
-                    t = time.perf_counter()
-                    answer = search(part, d.objects, d.test, k, d.metric).persist()
-                    measure(answer)
-                    row["seconds"] = time.perf_counter() - t
+                if need:
+                    if (m, s) not in stored:
+                        stored[m, s] = Stored(d, idx)
+                    row["seconds"] = stored[m, s].seconds(need, k)
+                    answer = search(stored[m, s].first(need), d.objects, d.test, k, d.metric)
                     row["error_ratio"] = metrics.error_ratio(answer, truth, k).agg(F.avg("ratio")).first()[0] or float("nan")
-                    answer.unpersist()
                 rows.append(row)
+            if (m, s) in stored:
+                drop_folder(spark, stored.pop((m, s)).path)
         truth.unpersist()
     return _frame(spark, rows)
 
 
 def recall_curves(spark, sf_dir, sets=("skew",), methods=METHODS, k=10, tables=40) -> DataFrame:
-    """W-2, W-4: recall, candidates and duplicates against the number of tables."""
+    """W-2: recall, candidates, duplicates and, at a quarter, half and all of the tables, seconds."""
+    rows = []
+    for s in sets:
+        d = data(spark, sf_dir, s)
+        truth = exact_knn(d.objects, d.test, k, d.metric).persist()
+        for m in methods:
+            with Stored(d, index(d, m, tables=tables)) as stored:
+                for r in curve(d, stored.first(tables), truth, k).collect():
+                    timed = r["tables"] in (tables // 4, tables // 2, tables)
+                    rows.append({"data": s, "method": m, **r.asDict(), "seconds": stored.seconds(r["tables"], k) if timed else float("nan")})
+        truth.unpersist()
+    return _frame(spark, rows)
+
+
+def bucket_distribution(spark, sf_dir, sets=("skew", "orth", "simplex"), methods=("lsh", "pairwise", "budgeted"), tables=4) -> DataFrame:
+    """W-3: points in the fullest 1, 5, 10, 25 and 50 % of all buckets, and points checked for each query and table."""
+    from pyspark.sql import Window
+
     out = None
     for s in sets:
         d = data(spark, sf_dir, s)
-        truth = exact_knn(d.objects, d.test, k, d.metric)
         for m in methods:
-            r = curve(d, index(d, m, tables=tables), truth, k).withColumns({"data": F.lit(s), "method": F.lit(m)})
-            out = r if out is None else out.unionByName(r)
+            idx = index(d, m, tables=tables)
+            all_ = 2 ** len(idx.layout[0])
+            sizes = idx.rows.groupBy("table_no", "bucket").agg(F.count("*").alias("n"))
+            placed = sizes.withColumn("place", F.row_number().over(Window.partitionBy("table_no").orderBy(F.desc("n"), "bucket")))  # a row a bucket
+            shares = [(F.sum(F.when(F.col("place") <= max(1, all_ * p // 100), F.col("n")).otherwise(0)) / F.sum("n")).alias(f"top{p}") for p in (1, 5, 10, 25, 50)]
+            checked = (F.sum(F.col("n") * F.col("n")) / F.sum("n")).alias("checked_per_table")
+            r = placed.agg(*shares, checked).select(F.lit(s).alias("data"), F.lit(m).alias("method"), "*")
+            out = r if out is None else out.union(r)
     return out
 
 
+def tables_by_recall(spark, sf_dir, sets=("skew", "orth", "simplex"), methods=METHODS, levels=(0.5, 0.7, 0.8, 0.9), k=10, tables=40) -> DataFrame:
+    """W-4: the least tables that reach each recall."""
+    rows = []
+    for s in sets:
+        d = data(spark, sf_dir, s)
+        truth = exact_knn(d.objects, d.test, k, d.metric).persist()
+        for m in methods:
+            points = curve(d, index(d, m, tables=tables), truth, k).persist()
+            for level in levels:
+                need, rate = least_tables(points, level)
+                rows.append({"data": s, "method": m, "level": level, "tables": float(need or "nan"), "check_rate": rate})
+            points.unpersist()
+        truth.unpersist()
+    return _frame(spark, rows)
+
+
 def query_distributions(spark, sf_dir, name="orth", methods=METHODS, k=10, tables=20) -> DataFrame:
-    """W-5: recall and candidates for queries from dense, sparse and all regions."""
+    """W-5: recall, candidates and seconds for queries from dense, sparse and all regions."""
     d = data(spark, sf_dir, name)
     truth = exact_knn(d.objects, d.test, k, d.metric).persist()
     bands = density_bands(truth)
     bands = bands.select("qid", "band").union(bands.select("qid", F.lit("original").alias("band")))
-    out = None
+    rows = []
     for m in methods:
-        per = metrics.precision_report(collisions(index(d, m, tables=tables), d.test), truth, k, d.n)
-        r = per.join(bands, "qid").groupBy("band").agg(F.avg("recall").alias("recall"), F.avg("checked").alias("checked")).withColumn("method", F.lit(m))
-        out = r if out is None else out.unionByName(r)
-    return out
+        with Stored(d, index(d, m, tables=tables)) as stored:
+            per = metrics.precision_report(collisions(stored.first(tables), d.test), truth, k, d.n)
+            for r in per.join(bands, "qid").groupBy("band").agg(F.count("*").alias("queries"), F.avg("recall").alias("recall"), F.avg("checked").alias("checked")).collect():
+                own = d.test.join(bands.where(F.col("band") == r["band"]).select("qid"), "qid").persist()
+                seconds = stored.seconds(tables, k, queries=own) if r["band"] != "middle" else float("nan")
+                own.unpersist()
+                rows.append({"method": m, **r.asDict(), "seconds": seconds, "per_query_ms": 1000 * seconds / r["queries"]})
+    return _frame(spark, rows)
 
 
 def density_bands(truth: DataFrame) -> DataFrame:
@@ -230,11 +305,12 @@ def precision_recall(spark, sf_dir, name="orth", methods=("lsh", "pairwise", "bu
     return _frame(spark, rows)
 
 
-def sample_rates(spark, sf_dir, name="skew", counts=(25, 50, 100, 200), kinds=("pairwise", "budgeted"), k=10, limit=0.005) -> DataFrame:
-    """W-8, W-9: near share at a bounded far share, on training and test pairs, and seconds, by sample size."""
+def sample_rates(spark, sf_dir, name="skew", rates=(0.002, 0.005, 0.01, 0.05), kinds=("pairwise", "budgeted"), k=10, limit=0.005) -> DataFrame:
+    """W-8: near share at a bounded far share, on training and test pairs, and seconds, by the share of the objects
+    that are training queries (at least five, and TRAINING at most)."""
     d, rows = data(spark, sf_dir, name), []
     test = Pairs.collect(training_pairs(d.objects, d.test, k, metric=d.metric))
-    for count in counts:
+    for count in sorted({min(TRAINING, max(5, round(r * d.n))) for r in rates}):
         queries = d.train.orderBy(F.xxhash64("qid"), "qid").limit(count)
         t = time.perf_counter()
         train = pairs_of(d, k, queries=queries)
@@ -248,6 +324,11 @@ def sample_rates(spark, sf_dir, name="skew", counts=(25, 50, 100, 200), kinds=("
     return _frame(spark, rows)
 
 
+def indexing_by_rate(spark, sf_dir, **grid) -> DataFrame:
+    """W-9: seconds to learn a family by the number of training queries."""
+    return sample_rates(spark, sf_dir, **grid).where("part = 'train'").select("queries", "kind", "seconds")
+
+
 def k_grid(spark, sf_dir, name="orth", ks=(5, 10, 20, 40), tables=40, method="budgeted") -> DataFrame:
     """W-10: recall by k and number of tables."""
     d = data(spark, sf_dir, name)
@@ -261,13 +342,14 @@ def k_grid(spark, sf_dir, name="orth", ks=(5, 10, 20, 40), tables=40, method="bu
 
 
 def c_grid(spark, sf_dir, name="skew", cs=(2.0, 5.0, 10.0), ks=(10, 20), tables=40, level=0.9, method="budgeted") -> DataFrame:
-    """W-11: candidates at a fixed recall by c, for each k."""
+    """W-11: candidates and seconds at a fixed recall by c, for each k."""
     d, rows = data(spark, sf_dir, name), []
     for k in ks:
         truth = exact_knn(d.objects, d.test, k, d.metric).persist()
         for c in cs:
-            points = curve(d, index(d, method, tables=tables, k=k, c=c), truth, k).where(F.col("recall") >= level).orderBy("tables").limit(1).collect()
-            rows.append({"k": k, "c": c, "ck": c * k, "tables": float(points[0]["tables"]) if points else float("nan"), "check_rate": points[0]["check_rate"] if points else float("nan")})
+            with Stored(d, index(d, method, tables=tables, k=k, c=c)) as stored:
+                need, rate = least_tables(curve(d, stored.first(tables), truth, k), level)
+                rows.append({"k": k, "c": c, "ck": c * k, "tables": float(need or "nan"), "check_rate": rate, "seconds": stored.seconds(need, k)})
     return _frame(spark, rows)
 
 
@@ -285,25 +367,26 @@ def learn_query_k(spark, sf_dir, name="skew", learn=(5, 10, 20), serve=(5, 10, 2
 
 
 def space_time(spark, sf_dir, name="skew", widths=(4, 6, 8), tables=60, k=10, level=0.96, method="budgeted") -> DataFrame:
-    """W-13: for each width the tables that reach the recall, what they check, and the index rows."""
+    """W-13: for each width the tables that reach the recall, what they check, seconds, and bytes of the stored index
+    beside those of the vectors."""
     d, rows = data(spark, sf_dir, name), []
     truth = exact_knn(d.objects, d.test, k, d.metric).persist()
     for m in widths:
-        points = curve(d, index(d, method, m, tables), truth, k).where(F.col("recall") >= level).orderBy("tables").limit(1).collect()
-        need = points[0]["tables"] if points else None
-        rows.append({"m": m, "tables": float(need or "nan"), "check_rate": points[0]["check_rate"] if points else float("nan"), "index_rows": float(need * d.n if need else "nan")})
+        with Stored(d, index(d, method, m, tables)) as stored:
+            need, rate = least_tables(curve(d, stored.first(tables), truth, k), level)
+            rows.append({"m": m, "tables": float(need or "nan"), "check_rate": rate, "seconds": stored.seconds(need, k), "index_bytes": stored.bytes * (need / tables if need else float("nan")), "vector_bytes": float(d.n * len(d.gram.mean) * 8)})
     return _frame(spark, rows)
 
 
 def multi_probe(spark, sf_dir, name="skew", methods=METHODS, probes=8, tables=40, k=10, level=0.96) -> DataFrame:
-    """W-14: tables and candidates at a recall, with and without probing of neighbour buckets."""
+    """W-14: tables, candidates and seconds at a recall, with and without probing of neighbour buckets."""
     d, rows = data(spark, sf_dir, name), []
     truth = exact_knn(d.objects, d.test, k, d.metric).persist()
     for method in methods:
-        idx = index(d, method, tables=tables)
-        for p in (1, probes):
-            points = curve(d, idx, truth, k, p).where(F.col("recall") >= level).orderBy("tables").limit(1).collect()
-            rows.append({"method": method, "probes": p, "tables": float(points[0]["tables"]) if points else float("nan"), "check_rate": points[0]["check_rate"] if points else float("nan")})
+        with Stored(d, index(d, method, tables=tables)) as stored:
+            for p in (1, probes):
+                need, rate = least_tables(curve(d, stored.first(tables), truth, k, p), level)
+                rows.append({"method": method, "probes": p, "tables": float(need or "nan"), "check_rate": rate, "seconds": stored.seconds(need, k, p)})
     return _frame(spark, rows)
 
 
@@ -343,7 +426,7 @@ def tune(d: Data, grid: list[dict], target: float = 0.9, k: int = 10, tables: in
     """Candidates at the target recall on half of the test queries, for each setting (method, m, alpha, p1, p2, c,
     ...); settings that miss the target come last. The other half stays for the report."""
     half = d.test.where(F.pmod(F.xxhash64("qid"), F.lit(2)) == 0)
-    part = Data(d.name, d.metric, d.objects, half, d.train, d.n, d.gram)
+    part = Data(d.name, d.metric, d.objects, half, d.train, d.n, d.gram, d.pairs)
     truth = exact_knn(d.objects, half, k, d.metric).persist()
     out = []
     for g in grid:
@@ -354,7 +437,7 @@ def tune(d: Data, grid: list[dict], target: float = 0.9, k: int = 10, tables: in
 
 
 WORKLOADS = {
-    "W-0": bucket_balance, "W-1": overall, "W-2": recall_curves, "W-3": bucket_balance, "W-4": recall_curves, "W-5": query_distributions, "W-6": indexing_time, "W-7": precision_recall, "W-8": sample_rates, "W-9": sample_rates,
+    "W-0": bucket_balance, "W-1": overall, "W-2": recall_curves, "W-3": bucket_distribution, "W-4": tables_by_recall, "W-5": query_distributions, "W-6": indexing_time, "W-7": precision_recall, "W-8": sample_rates, "W-9": indexing_by_rate,
     "W-10": k_grid, "W-11": c_grid, "W-12": learn_query_k, "W-13": space_time, "W-14": multi_probe, "W-15": drift, "W-16": lambda spark, sf_dir: check_accounting(spark), "W-17": ablations,
 }
 

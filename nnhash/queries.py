@@ -4,7 +4,6 @@ all rows; whole tables are read."""
 from __future__ import annotations
 
 import math
-import tempfile
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -20,7 +19,7 @@ from .operators.gram import gram, pair_scatter, plane_loss, relaxed_loss
 from .operators.index import Index, build_index, signatures
 from .operators.search import candidates, collisions, indexed_graph, query_codes, search
 from .plans import planner, workloads
-from .sources.tables import load
+from .sources.tables import load, scratch_path
 from .streaming import streams
 
 K = 10
@@ -823,7 +822,7 @@ def asof_family_version(spark, sf):
 
 def _stream_parts(spark, sf) -> tuple[DataFrame, str]:
     """Embeddings as files of a stream: one in twenty at the end is shifted."""
-    folder = tempfile.mkdtemp(prefix="nnhash-stream-") if not spark.conf.get("spark.checkpoint.dir", None) else f"{spark.conf.get('spark.checkpoint.dir')}/nnhash-stream-{np.random.default_rng().integers(1 << 60)}"
+    folder = scratch_path(spark, "stream")
     v = vectors(spark, sf)
     v.repartition(4).write.mode("overwrite").parquet(f"{folder}/in")
     return v, folder
@@ -873,8 +872,15 @@ def learned_search_budgeted(spark, sf):
     return _learned(spark, sf, "budgeted")
 
 
+def _stored(df: DataFrame, label: str) -> DataFrame:
+    """Written once, so that what follows does not compute it again."""
+    path = scratch_path(df.sparkSession, label)
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
 def _lineitem_index(spark, sf, kind: str = "pairwise"):
-    li = ft.lineitem_vectors(load(spark, sf, "lineitem"))
+    li = _stored(ft.lineitem_vectors(load(spark, sf, "lineitem")), "lineitem")
     g = gram(li)
     ask = li.where(F.pmod("id", F.lit(50)) == 25).select(F.col("id").alias("qid"), F.col("vec").alias("qvec"))
     train = ask.orderBy("qid").limit(500)  # the training sample has a fixed size at every scale
@@ -970,10 +976,10 @@ def _workload(number: str, **grid):
 
 
 for _name, _fn in {
-    "w0_bucket_balance": _workload("W-0", sets=("skew",)), "w1_overall": _workload("W-1", sets=("skew",), tables=30), "w2_recall_curves": _workload("W-2", tables=20), "w5_query_distributions": _workload("W-5", name="skew", tables=10),
-    "w6_indexing_time": _workload("W-6", methods=("lsh", "pairwise", "budgeted")), "w7_precision_recall": _workload("W-7", widths=(4, 6)), "w8_sample_rates": _workload("W-8", counts=(10, 25)), "w10_k_grid": _workload("W-10", name="skew", ks=(5, 10, 20), tables=20),
-    "w11_c_grid": _workload("W-11", cs=(2.0, 5.0), ks=(10,), tables=20), "w12_learn_query_k": _workload("W-12", learn=(5, 20), serve=(5, 20), tables=10), "w13_space_time": _workload("W-13", widths=(4, 6), tables=30), "w14_multi_probe": _workload("W-14", methods=("lsh", "budgeted"), tables=20),
-    "w15_drift": _workload("W-15"), "w17_ablations": _workload("W-17", tables=10),
+    "w0_bucket_balance": _workload("W-0"), "w1_overall": _workload("W-1", methods=("lsh", "pairwise", "budgeted"), tables=30), "w2_recall_curves": _workload("W-2", tables=20), "w3_bucket_distribution": _workload("W-3"), "w4_tables_by_recall": _workload("W-4", tables=40),
+    "w5_query_distributions": _workload("W-5", name="skew", tables=40), "w6_indexing_time": _workload("W-6", methods=("lsh", "pairwise", "budgeted")), "w7_precision_recall": _workload("W-7", widths=(4, 6, 8)), "w8_sample_rates": _workload("W-8"), "w9_indexing_by_rate": _workload("W-9"),
+    "w10_k_grid": _workload("W-10", name="skew", ks=(5, 10, 20, 40, 80)), "w11_c_grid": _workload("W-11", cs=(2.0, 5.0, 10.0), ks=(10, 20), tables=20), "w12_learn_query_k": _workload("W-12", learn=(5, 20, 80), serve=(5, 20, 80), tables=40), "w13_space_time": _workload("W-13", widths=(4, 6), tables=30),
+    "w14_multi_probe": _workload("W-14", methods=("lsh", "pairwise", "budgeted"), tables=20), "w15_drift": _workload("W-15"), "w17_ablations": _workload("W-17", tables=10),
 }.items():
     query(None, _name)(_fn)
 

@@ -3,6 +3,8 @@
 from __future__ import annotations
 
 import json
+import tempfile
+import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -67,6 +69,22 @@ def measure(df: DataFrame) -> None:
     df.write.format("noop").mode("overwrite").save()
 
 
+def scratch_path(spark: SparkSession, label: str) -> str:
+    """A new folder that driver and executors share, in spark.checkpoint.dir; a temporary one only where that is unset
+    and all runs in one local process."""
+    base = spark.conf.get("spark.checkpoint.dir", None)
+    if not base:
+        if not (spark.sparkContext.master or "").startswith(("local[", "local")) or "cluster" in spark.sparkContext.master:
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+        base = "file://" + tempfile.mkdtemp(prefix="nnhash-")
+    return f"{base.rstrip('/')}/{label}-{uuid.uuid4().hex}"
+
+
+def drop_folder(spark: SparkSession, path: str) -> None:
+    p = spark._jvm.org.apache.hadoop.fs.Path(path)
+    p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
+
+
 def folder_bytes(spark: SparkSession, path: str) -> int:
     """Bytes under a path of any Hadoop file system."""
     p = spark._jvm.org.apache.hadoop.fs.Path(path)

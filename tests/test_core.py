@@ -396,3 +396,14 @@ def test_best_partition_beside_the_learned_plane(spark, sf):
     a, _ = solve_plane((delta * y[:, None]).T @ delta, c.T @ c)
     bits = c @ a > 0
     assert len(rows) == 18 and loss <= sum(w for i, j, w in pairs if bits[i] != bits[j])
+
+
+def test_pairs_go_with_their_data(spark, sf):
+    """Two feature sets in a row: each learns from its own pairs."""
+    try:
+        for name, dims in (("simplex", 27), ("skew", 9)):
+            d = workloads.data(spark, sf, name)
+            assert workloads.pairs_of(d, 3, 2, 3).a.shape[1] == dims
+            workloads.forget()
+    finally:
+        workloads.forget()
