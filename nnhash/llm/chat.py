@@ -36,6 +36,30 @@ def events_of(conversations: DataFrame) -> DataFrame:
     return conversations.select(F.col("conv_id").cast("long").alias("conv_id"), F.col("turn").cast("long").alias("turn"), F.lit(0).cast("long").alias("seq"), F.lit("message").alias("kind"), F.coalesce("role", F.lit("")).alias("role"), F.coalesce("text", F.lit("")).alias("text"))
 
 
+def replayed(conversations: DataFrame, loss_role: str = "assistant") -> DataFrame:
+    """A table of finished turns as the log that would have led to them: every message opens with the first half of
+    its text and gets the rest as a delta; a draft stands before the final text of every third one and is edited away;
+    and before a message of ``loss_role`` an attempt is made and regenerated where the message is the last of its
+    conversation. Sequence numbers rise over a conversation, so that a regeneration discards the attempt alone. Rows
+    of the same turn follow each other by role and text; null roles and texts are empty; repeated rows are messages
+    of their own; an empty table gives an empty log.
+    """
+    order = Window.partitionBy("conv_id").orderBy("turn", "role", "text")
+    rows = events_of(conversations).withColumn("n", F.row_number().over(order)).withColumn("after", F.lead("n").over(order))
+    half = F.floor(F.length("text") / 2).cast("int")
+    head, rest = F.substring("text", 1, half), F.expr("substring(text, cast(floor(length(text) / 2) AS int) + 1)")
+    event = lambda step, kind, text: F.struct((F.col("n") * 8 + step).cast("long").alias("seq"), F.lit(kind).alias("kind"), text.alias("text"))
+    draft = F.concat(F.lit("draft: "), F.col("text"))
+    plain = F.array(event(4, "message", head), event(5, "delta", rest))
+    edited = F.array(event(4, "message", draft), event(5, "edit", head), event(6, "delta", rest))
+    # a regeneration takes all of its turn, so it is made only where no earlier message shares the turn
+    alone = F.lag("turn").over(order).isNull() | ~F.lag("turn").over(order).eqNullSafe(F.col("turn"))
+    retried = F.concat(F.array(event(1, "message", draft), event(2, "delta", draft), event(3, "regenerate", F.lit(""))), plain)
+    rows = rows.withColumn("alone", alone)
+    events = F.when(F.col("after").isNull() & (F.col("role") == loss_role) & F.col("alone") & F.col("turn").isNotNull(), retried).when(F.col("n") % 3 == 0, edited).otherwise(plain)
+    return rows.select("conv_id", "turn", "role", F.explode(events).alias("e")).select("conv_id", "turn", "e.seq", "e.kind", "role", "e.text")
+
+
 def _without_discarded(log: DataFrame) -> DataFrame:
     """Drops events of turns that a later ``regenerate`` of the same or an earlier turn discards. Only the few
     regenerations are ordered and joined; the texts stay where they are."""

@@ -21,9 +21,10 @@ def tokenizer_path(name: str = "word_bpe_49k.json") -> str:
 
 
 def op1_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Finished turns are replayed as a log with deltas, edits and regenerations, folded back, rendered and read."""
     rows = read_table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
     added = spark.sql(f"SELECT -1L AS conv_id, 0 AS turn, 'user' AS role, '{TRICKY}' AS text UNION ALL SELECT -1L, 1, 'assistant', '{TRICKY}'")
-    return chat.digests(chat.render(chat.events_of(rows.unionByName(added)), regenerations=False))
+    return chat.digests(chat.render(chat.replayed(rows.unionByName(added))))
 
 
 def op2_media_chunks(spark: SparkSession, sf_dir: str) -> DataFrame:

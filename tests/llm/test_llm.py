@@ -102,6 +102,22 @@ def test_chat_folds_events(spark):
     assert chat.render(log.limit(0)).count() == 0 and chat.digests(chat.render(log.limit(0))).count() == 0
 
 
+
+
+def test_replayed_log_gives_the_turns_back(spark):
+    """Nulls, repeated rows, one turn named twice, clashing columns: the log has all kinds of events and folds back."""
+    rows = [(1, 0, "user", "hello"), (1, 1, "assistant", "abc"), (1, 1, "assistant", "abc"), (2, 0, None, None), (2, 5, "assistant", "x" * 9), (None, 0, "user", "n"), (3, None, "assistant", "q"), (4, 0, "user", ""), (4, 1, "user", "b"), (4, 2, "user", "third"), (4, 3, "assistant", "last one")]
+    df = spark.createDataFrame([(*r, 7, "k") for r in rows], "conv_id long, turn long, role string, text string, seq long, kind string")
+    log = chat.replayed(df)
+    assert {r["kind"] for r in log.select("kind").distinct().collect()} == {"message", "delta", "edit", "regenerate"}
+    got = sorted(((r["conv_id"] or -1), r["message"], *chat.parse(r["body"])) for r in chat.render(log).collect())
+    want = {}
+    for conv, turn, role, text in sorted(rows, key=lambda r: (r[0] or -1, -1 if r[1] is None else r[1], r[2] or "", r[3] or "")):
+        want.setdefault(conv or -1, []).append((role or "", text or ""))
+    assert got == sorted((c, i, *m) for c, ms in want.items() for i, m in enumerate(ms))
+    assert chat.render(chat.replayed(df.limit(0))).count() == 0
+
+
 @settings(max_examples=200, deadline=None)
 @given(st.text(alphabet="<|\\im_start>\nan:é"))
 def test_escapes_are_reversible(text):
