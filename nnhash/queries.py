@@ -887,7 +887,9 @@ def _lineitem_index(spark, sf, kind: str = "pairwise"):
     p = sampling.Pairs.collect(sampling.training_pairs(li, train, K, 5, keep=10))
     m = theory.plan_code_width(g.n)
     f = boost.learn_family(p, g, boost.BoostOptions(kind=kind, size=48, m=m, k=K))
-    return li, build_index(li, f, families.draw_layout(f.size, m, 8), g.n), f
+    i = build_index(li, f, families.draw_layout(f.size, m, 8), g.n)
+    i.rows = _stored(i.rows, "index")
+    return li, i, f
 
 
 @query()
