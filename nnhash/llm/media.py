@@ -1,8 +1,9 @@
 """Content-defined chunking of media columns: rolling gear hash cuts, chunk digests deduplicated by joins, and
 ordered chunk lists that rebuild each medium, verified by its digest.
 
-A text's payload becomes a WAV file of 8-bit samples. Equal media are stored once; of each distinct chunk
-one compressed copy is stored, whatever the number of media and places it occurs in.
+A text's payload becomes a WAV file of 8-bit samples. Manifests and compressed chunks are written in one pass. A task
+writes each distinct chunk once, whatever the number of media and places it occurs in, and one of the copies of
+different tasks is joined to the manifests.
 """
 
 from __future__ import annotations
@@ -67,27 +68,6 @@ def text_medium(text: bytes) -> bytes:
     return wav_of(payload_of(text))
 
 
-def manifests(rows: DataFrame, encode=text_medium) -> DataFrame:
-    """(id, source_bytes, media_sha256, media_bytes, chunks) of rows (id, bytes): the ordered chunk digests."""
-    small_batches(rows.sparkSession)
-
-    def of(batches):
-        for b in batches:
-            sizes, shas, lens, chunks, known = [], [], [], [], {}
-            for data in b.column(1).to_pylist():
-                key = hashlib.sha256(data).digest()
-                if key not in known:
-                    m = encode(data)
-                    ends = cuts(m)
-                    known[key] = (hashlib.sha256(m).hexdigest(), len(m), [hashlib.sha256(m[x:y]).digest() for x, y in zip([0, *ends], ends, strict=False)])
-                sizes.append(len(data))
-                for into, x in zip((shas, lens, chunks), known[key], strict=True):
-                    into.append(x)
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(sizes, pa.int64()), pa.array(shas), pa.array(lens, pa.int64()), pa.array(chunks, pa.list_(pa.binary()))], ["id", "source_bytes", "media_sha256", "media_bytes", "chunks"])
-
-    return rows.toDF("id", "b").mapInArrow(lean(of), "id long, source_bytes long, media_sha256 string, media_bytes long, chunks array<binary>")
-
-
 #: Bytes of the dictionary that chunks are compressed with, and texts and bytes of each that it is trained on.
 DICTIONARY, SAMPLE, EACH = 112_640, 2000, 4096
 
@@ -112,51 +92,73 @@ def _with(trained: bytes) -> dict:
     return {"dict_data": zstandard.ZstdCompressionDict(trained)} if trained else {}
 
 
-def chunk_store(rows: DataFrame, encode=text_medium, trained: bytes = b"") -> DataFrame:
-    """(digest, data): each distinct chunk once, compressed with the dictionary. A task sends a chunk once (for its
-    last few hundred thousand chunks), and one copy of each digest is kept."""
+ARCHIVE = "id long, source_bytes long, media_sha256 string, media_bytes long, chunks array<binary>, digest binary, whole boolean, data binary"
+_LISTED = ["id", "source_bytes", "media_sha256", "media_bytes", "chunks"]
+
+
+def archive(rows: DataFrame, encode=text_medium, trained: bytes = b"") -> DataFrame:
+    """Both tables of the store in one pass over rows (id, bytes), told apart by ``digest``: without one, the
+    manifest of a row (its medium's digest, size and ordered chunk digests); with one, a chunk, compressed with the
+    dictionary. ``whole`` tells chunks that are a medium by themselves. A task writes a chunk once (for its last few
+    hundred thousand chunks); what other tasks wrote too is left to ``chunk_store``."""
     small_batches(rows.sparkSession)
     sent = rows.sparkSession.sparkContext.broadcast(trained)
+    kinds = (pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.list_(pa.binary()), pa.binary(), pa.bool_(), pa.binary())
+    names = [f.split()[0] for f in ARCHIVE.split(", ")]
 
     def of(batches):
         import zstandard
 
-        press, seen = zstandard.ZstdCompressor(level=15, write_dict_id=False, write_checksum=False, **_with(sent.value)), set()
+        press, seen, known = zstandard.ZstdCompressor(level=15, write_dict_id=False, write_checksum=False, **_with(sent.value)), set(), {}
         for b in batches:
-            digests, data, size = [], [], 0
-            for text in b.column(0).to_pylist():
-                key = hashlib.sha256(text).digest()
-                if key in seen:
-                    continue
-                seen.add(key)
-                m = encode(text)
-                ends = cuts(m)
-                for x, y in zip([0, *ends], ends, strict=False):
-                    d = hashlib.sha256(m[x:y]).digest()
-                    if d not in seen:
-                        seen.add(d)
-                        digests.append(d)
-                        data.append(press.compress(m[x:y]))
-                        size += len(data[-1])
-                if len(seen) > 300_000:
-                    seen.clear()
+            listed, chunks, size = [], [], 0
+            for i, data in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
+                key = hashlib.sha256(data).digest()
+                if key not in known:
+                    m = encode(data)
+                    ends = cuts(m)
+                    parts = [m[x:y] for x, y in zip([0, *ends], ends, strict=False)]
+                    digests = [hashlib.sha256(x).digest() for x in parts]
+                    known[key] = (hashlib.sha256(m).hexdigest(), len(m), digests)
+                    whole = len(parts) == 1
+                    for d, x in zip(digests, parts, strict=True):
+                        if (d, whole) not in seen:
+                            seen.add((d, whole))
+                            chunks.append((None, None, None, None, None, d, whole, press.compress(x)))
+                            size += len(chunks[-1][-1])
+                listed.append((i, len(data), *known[key], None, None, None))
                 if size > 8 << 20:
-                    yield pa.RecordBatch.from_arrays([pa.array(digests, pa.binary()), pa.array(data, pa.binary())], ["digest", "data"])
-                    digests, data, size = [], [], 0
-            yield pa.RecordBatch.from_arrays([pa.array(digests, pa.binary()), pa.array(data, pa.binary())], ["digest", "data"])
+                    yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*listed, *chunks, strict=True), kinds, strict=True)], names)
+                    listed, chunks, size = [], [], 0
+                if len(known) > 100_000 or len(seen) > 300_000:
+                    known.clear()
+                    seen.clear()
+            if listed:
+                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*listed, *chunks, strict=True), kinds, strict=True)], names)
+
+    return rows.toDF("id", "b").mapInArrow(lean(of), ARCHIVE)
+
+
+def manifests(stored: DataFrame) -> DataFrame:
+    """(id, source_bytes, media_sha256, media_bytes, chunks) of an archive: one row for each row it was made of."""
+    return stored.where("digest is null").select(*_LISTED)
+
 
-    return rows.toDF("id", "b").select("b").mapInArrow(lean(of), "digest binary, data binary").groupBy("digest").agg(F.any_value("data").alias("data"))
+def chunk_store(stored: DataFrame) -> DataFrame:
+    """(digest, data) of an archive, each distinct chunk once, whichever tasks wrote it."""
+    return stored.where("digest is not null").groupBy("digest").agg(F.any_value("data").alias("data"))
 
 
-def rebuilt(listed: DataFrame, store: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """(media_sha256, seq, digest, data): the chunks of each distinct medium of ``listed`` (manifests), compressed
-    as stored. Every chunk is joined from the store. The first table has the media of one chunk, which need no
-    further exchange; the second the others, in order and together within a partition."""
-    media = listed.groupBy("media_sha256").agg(F.any_value("chunks").alias("chunks"))
-    places = media.select("media_sha256", F.size("chunks").alias("n"), F.posexplode("chunks").alias("seq", "digest"))
-    found = places.join(store, "digest").select("media_sha256", "seq", "digest", "data", "n")
-    several = found.where("n > 1").drop("n").repartition("media_sha256").sortWithinPartitions("media_sha256", "seq")
-    return found.where("n = 1").drop("n"), several
+def rebuilt(stored: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """(media_sha256, seq, digest, data): the chunks of each distinct medium of an archive, compressed as stored. The
+    first table has media of one chunk: the chunk's digest is the medium's, so the data stay where they are, and a
+    medium stands once for each task that wrote it. The second has the others, whose chunks are joined from the store,
+    in order and together within a partition."""
+    single = stored.where("whole").select(F.lower(F.hex("digest")).alias("media_sha256"), F.lit(0).alias("seq"), "digest", "data")
+    media = manifests(stored).where(F.size("chunks") > 1).groupBy("media_sha256").agg(F.any_value("chunks").alias("chunks"))
+    places = media.select("media_sha256", F.posexplode("chunks").alias("seq", "digest"))
+    several = places.join(chunk_store(stored.where("not whole")), "digest").select("media_sha256", "seq", "digest", "data")
+    return single, several.repartition("media_sha256").sortWithinPartitions("media_sha256", "seq")
 
 
 FEATURES = "media_sha256 string, payload_bytes long, payload_sha256 string, tail_crc32 long, stored_bytes long, stored_sha256 string, feature string"
@@ -190,8 +192,8 @@ def features(parts: DataFrame, trained: bytes = b"") -> DataFrame:
             return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(rows, (pa.string(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string()), strict=True)], [f.split()[0] for f in FEATURES.split(", ")])
 
         for b in batches:
-            for sha, digest, data in zip(b.column(0).to_pylist(), b.column(2).to_pylist(), b.column(3).to_pylist(), strict=True):
-                if now is None or now["sha"] != sha:
+            for sha, seq, digest, data in zip(*(c.to_pylist() for c in b.columns), strict=True):
+                if now is None or seq == 0 or now["sha"] != sha:
                     if now:
                         close()
                     now = {"sha": sha, "file": hashlib.sha256(), "payload": hashlib.sha256(), "bytes": 0, "tail": b"", "sum": 0, "sq": 0, "cross": 0, "last": None, "chunks": 0}
@@ -223,14 +225,16 @@ def features(parts: DataFrame, trained: bytes = b"") -> DataFrame:
 
 
 def stored_texts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", scratch: Scratch | None = None) -> DataFrame:
-    """One row for each row of ``docs``: id, source_bytes and what ``features`` read back from the chunk store.
+    """One row for each row of ``docs``: id, source_bytes and what ``features`` read back from the archive, which is
+    written in the shared folder first.
 
-    Null and empty texts are 64 zero samples. Repeated rows and texts share their stored medium.
+    Null and empty texts are 64 zero samples. Repeated rows and texts share their stored medium. Columns of other
+    names, or names that clash with those of the store, are not read; an empty table gives no rows.
     """
     scratch = scratch or Scratch(docs.sparkSession, "media")
     rows = docs.select(F.col(id_col).cast("long").alias("id"), text_bytes(text_col).alias("b"))
-    listed = scratch.store(manifests(rows), "manifests")
     trained = dictionary(rows)
-    single, several = rebuilt(listed, chunk_store(rows, trained=trained))
-    read = features(single, trained).union(features(several, trained))
-    return listed.select("id", "source_bytes", "media_sha256").join(read, "media_sha256")
+    stored = scratch.store(archive(rows, trained=trained), "archive")
+    single, several = rebuilt(stored)
+    read = features(single, trained).union(features(several, trained)).dropDuplicates(["media_sha256"])
+    return manifests(stored).select("id", "source_bytes", "media_sha256").join(read, "media_sha256")

@@ -175,7 +175,7 @@ def test_store_with_a_dictionary_rebuilds_media(spark):
     rows = df.selectExpr("doc_id", "cast(coalesce(text, '') as binary) as b")
     trained = media.dictionary(rows)
     size = lambda s: s.selectExpr("sum(length(data))").first()[0]
-    assert trained and size(media.chunk_store(rows, trained=trained)) < size(media.chunk_store(rows))
+    assert trained and size(media.chunk_store(media.archive(rows, trained=trained))) < size(media.chunk_store(media.archive(rows)))
     got = {x["id"]: x["payload_sha256"] for x in media.stored_texts(df).collect()}
     assert got == {i: hashlib.sha256(media.payload_of((t or "").encode())).hexdigest() for i, t in enumerate(texts)}
 
@@ -195,11 +195,30 @@ def test_media_store_round_trip(spark):
     assert got[2]["feature"] == got[7]["feature"] and got[0]["feature"] == got[1]["feature"]
     assert media.stored_texts(docs_of(spark, [])).count() == 0
     rows = docs_of(spark, texts).selectExpr("doc_id", "cast(coalesce(text, '') as binary) as b")
-    store = media.chunk_store(rows)
+    store = media.chunk_store(media.archive(rows))
     assert store.count() == store.select("digest").distinct().count()
     assert store.count() < sum(len(media.cuts(media.text_medium((t or "").encode()))) for t in texts)
 
 
+def test_media_of_many_writers(spark, sf):
+    """Copies that several tasks write, adjacent or not, are read as one medium; the whole query equals brute force."""
+    r = rng(8)
+    texts = [prose(r, 40), prose(r, 3000), ""] * 8
+    df = docs_of(spark, texts).selectExpr("doc_id", "text", "1 AS digest", "2 AS data", "3 AS media_sha256").repartition(6)
+    got = {x["id"]: (x["payload_sha256"], x["feature"]) for x in media.stored_texts(df.coalesce(3).union(df)).collect()}
+    assert {i: g[0] for i, g in got.items()} == {i: hashlib.sha256(media.payload_of(t.encode())).hexdigest() for i, t in enumerate(texts)}
+    assert len(set(got.values())) == 3
+
+    docs = {d["doc_id"]: (d["text"] or "").encode() for d in spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text").collect()}
+    rows = queries.op2_media_chunks(spark, sf).collect()
+    assert sorted(x["doc_id"] for x in rows) == sorted(docs)
+    for x in rows:
+        b = docs[x["doc_id"]]
+        p, m = media.payload_of(b), media.text_medium(b)
+        assert (x["n_bytes"], x["payload_bytes"], x["payload_sha256"], x["tail_crc32"]) == (len(b), len(p), hashlib.sha256(p).hexdigest(), zlib.crc32(p[-64:]))
+        assert (x["media_bytes"], x["media_sha256"]) == (len(m), hashlib.sha256(m).hexdigest())
+
+
 # --- decontamination ----------------------------------------------------------------------------------------------
 
 
