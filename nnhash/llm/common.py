@@ -52,6 +52,13 @@ class Scratch:
             self.paths.remove(p)
 
 
+def file_system(uri: str):
+    """(pyarrow's file system, path there) of a URI in the shared folder."""
+    from pyarrow import fs
+
+    return fs.FileSystem.from_uri(uri)
+
+
 def small_batches(spark: SparkSession, rows: int = 1000) -> None:
     """Bounds what one Arrow batch holds, for tables with very long texts."""
     now = int(spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch", "10000"))

@@ -1,7 +1,7 @@
 """Content-defined chunking of media columns: rolling gear hash cuts, chunk digests deduplicated by joins, and
 ordered chunk lists that rebuild each medium, verified by its digest.
 
-A text's payload becomes a WAV file of 8-bit samples. Manifests and compressed chunks are written in one pass. A task
+A text's payload becomes a WAV file of 8-bit samples. Manifests and compressed chunks are written in one pass, the chunks into pack files. A task
 writes each distinct chunk once, whatever the number of media and places it occurs in, and one of the copies of
 different tasks is joined to the manifests.
 """
@@ -10,6 +10,7 @@ from __future__ import annotations
 
 import hashlib
 import struct
+import uuid
 import zlib
 
 import numpy as np
@@ -17,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import lean, random_u64, Scratch, small_batches, text_bytes
+from .common import file_system, lean, random_u64, Scratch, small_batches, text_bytes
 
 LEAST, MEAN_BITS, MOST = 1024, 12, 16384
 _GEAR = (random_u64(41, 256) >> np.uint64(32)).astype(np.uint32)
@@ -92,134 +93,172 @@ def _with(trained: bytes) -> dict:
     return {"dict_data": zstandard.ZstdCompressionDict(trained)} if trained else {}
 
 
-ARCHIVE = "id long, source_bytes long, media_sha256 string, media_bytes long, chunks array<binary>, digest binary, whole boolean, data binary"
-_LISTED = ["id", "source_bytes", "media_sha256", "media_bytes", "chunks"]
+#: Bytes after which a task begins another pack, the largest gap that a reader reads over, and how much it reads ahead.
+PACK, GAP, AHEAD = 64 << 20, 1 << 14, 1 << 20
+ARCHIVE = "id long, source_bytes long, medium binary, media_bytes long, chunks array<binary>, digest binary, pack string, offset long, length int"
+_LISTED = ["id", "source_bytes", "medium", "media_bytes", "chunks"]
 
 
-def archive(rows: DataFrame, encode=text_medium, trained: bytes = b"") -> DataFrame:
-    """Both tables of the store in one pass over rows (id, bytes), told apart by ``digest``: without one, the
-    manifest of a row (its medium's digest, size and ordered chunk digests); with one, a chunk, compressed with the
-    dictionary. ``whole`` tells chunks that are a medium by themselves. A task writes a chunk once (for its last few
-    hundred thousand chunks); what other tasks wrote too is left to ``chunk_store``."""
+def archive(rows: DataFrame, folder: str, encode=text_medium, trained: bytes = b"") -> DataFrame:
+    """Writes the chunks of rows (id, bytes), compressed with the dictionary, one after another into pack files of the
+    shared ``folder``, and tells two kinds of rows apart by ``digest``: without one, the manifest of a row (its medium's
+    digest, size and ordered chunk digests); with one, the place of a chunk. A task writes a chunk once (for its last
+    few hundred thousand chunks). To be stored as a table before it is read: packs of a task that is run again have other
+    names, and only those of the run that ended are in the table."""
     small_batches(rows.sparkSession)
     sent = rows.sparkSession.sparkContext.broadcast(trained)
-    kinds = (pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.list_(pa.binary()), pa.binary(), pa.bool_(), pa.binary())
+    kinds = (pa.int64(), pa.int64(), pa.binary(), pa.int64(), pa.list_(pa.binary()), pa.binary(), pa.string(), pa.int64(), pa.int32())
     names = [f.split()[0] for f in ARCHIVE.split(", ")]
 
     def of(batches):
         import zstandard
 
         press, seen, known = zstandard.ZstdCompressor(level=15, write_dict_id=False, write_checksum=False, **_with(sent.value)), set(), {}
-        for b in batches:
-            listed, chunks, size = [], [], 0
-            for i, data in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
-                key = hashlib.sha256(data).digest()
-                if key not in known:
-                    m = encode(data)
-                    ends = cuts(m)
-                    parts = [m[x:y] for x, y in zip([0, *ends], ends, strict=False)]
-                    digests = [hashlib.sha256(x).digest() for x in parts]
-                    known[key] = (hashlib.sha256(m).hexdigest(), len(m), digests)
-                    whole = len(parts) == 1
-                    for d, x in zip(digests, parts, strict=True):
-                        if (d, whole) not in seen:
-                            seen.add((d, whole))
-                            chunks.append((None, None, None, None, None, d, whole, press.compress(x)))
-                            size += len(chunks[-1][-1])
-                listed.append((i, len(data), *known[key], None, None, None))
-                if size > 8 << 20:
-                    yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*listed, *chunks, strict=True), kinds, strict=True)], names)
-                    listed, chunks, size = [], [], 0
-                if len(known) > 100_000 or len(seen) > 300_000:
-                    known.clear()
-                    seen.clear()
-            if listed:
-                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*listed, *chunks, strict=True), kinds, strict=True)], names)
+        pack = out = None
+        try:
+            for b in batches:
+                listed, places = [], []
+                for i, data in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
+                    key = hashlib.sha256(data).digest()
+                    if key not in known:
+                        m = encode(data)
+                        ends, digests = cuts(m), []
+                        for x, y in zip([0, *ends], ends, strict=False):
+                            digests.append(hashlib.sha256(m[x:y]).digest())
+                            if digests[-1] in seen:
+                                continue
+                            seen.add(digests[-1])
+                            if out is None or out.tell() > PACK:
+                                if out is not None:
+                                    out.close()
+                                pack = uuid.uuid4().hex
+                                fs, path = file_system(folder)
+                                fs.create_dir(path, recursive=True)
+                                out = fs.open_output_stream(f"{path}/{pack}", compression=None)
+                            pressed = press.compress(m[x:y])
+                            places.append((None, None, None, None, None, digests[-1], pack, out.tell(), len(pressed)))
+                            out.write(pressed)
+                        known[key] = (hashlib.sha256(m).digest(), len(m), digests)
+                    listed.append((i, len(data), *known[key], None, None, None, None))
+                    if len(known) > 100_000 or len(seen) > 300_000:
+                        known.clear()
+                        seen.clear()
+                if listed:
+                    yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*listed, *places, strict=True), kinds, strict=True)], names)
+        finally:
+            if out is not None:
+                out.close()
 
     return rows.toDF("id", "b").mapInArrow(lean(of), ARCHIVE)
 
 
 def manifests(stored: DataFrame) -> DataFrame:
-    """(id, source_bytes, media_sha256, media_bytes, chunks) of an archive: one row for each row it was made of."""
+    """(id, source_bytes, medium, media_bytes, chunks) of an archive: one row for each row it was made of."""
     return stored.where("digest is null").select(*_LISTED)
 
 
 def chunk_store(stored: DataFrame) -> DataFrame:
-    """(digest, data) of an archive, each distinct chunk once, whichever tasks wrote it."""
-    return stored.where("digest is not null").groupBy("digest").agg(F.any_value("data").alias("data"))
+    """(digest, pack, offset, length) of an archive: one place for each distinct chunk, whichever tasks wrote it."""
+    place = F.min(F.struct("pack", "offset", "length")).alias("p")
+    return stored.where("digest is not null").groupBy("digest").agg(place).select("digest", "p.*")
 
 
-def rebuilt(stored: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """(media_sha256, seq, digest, data): the chunks of each distinct medium of an archive, compressed as stored. The
-    first table has media of one chunk: the chunk's digest is the medium's, so the data stay where they are, and a
-    medium stands once for each task that wrote it. The second has the others, whose chunks are joined from the store,
-    in order and together within a partition."""
-    single = stored.where("whole").select(F.lower(F.hex("digest")).alias("media_sha256"), F.lit(0).alias("seq"), "digest", "data")
-    media = manifests(stored).where(F.size("chunks") > 1).groupBy("media_sha256").agg(F.any_value("chunks").alias("chunks"))
-    places = media.select("media_sha256", F.posexplode("chunks").alias("seq", "digest"))
-    several = places.join(chunk_store(stored.where("not whole")), "digest").select("media_sha256", "seq", "digest", "data")
-    return single, several.repartition("media_sha256").sortWithinPartitions("media_sha256", "seq")
+def rebuilt(stored: DataFrame) -> DataFrame:
+    """(medium, parts): each distinct medium of an archive with the digests and places of its chunks, in order. Media
+    of one chunk are dealt by where it lies, so that a task reads on through a pack; the others, which may begin with
+    the same chunk, by their own digest. Only digests and places are exchanged, never data."""
+    media = manifests(stored).groupBy("medium").agg(F.any_value("chunks").alias("chunks"))
+    places = media.select("medium", F.posexplode("chunks").alias("seq", "digest")).join(chunk_store(stored), "digest")
+    parts = places.groupBy("medium").agg(F.sort_array(F.collect_list(F.struct("seq", "digest", "pack", "offset", "length"))).alias("parts"))
+    size = stored.agg(F.sum("length")).first()[0] or 0
+    first = F.col("parts")[0]
+    near = F.when(F.size("parts") == 1, F.xxhash64(first["pack"], F.shiftright(first["offset"], 22))).otherwise(F.xxhash64("medium"))
+    return parts.repartition(1 + (size >> 22), near).sortWithinPartitions(first["pack"], first["offset"])
 
 
-FEATURES = "media_sha256 string, payload_bytes long, payload_sha256 string, tail_crc32 long, stored_bytes long, stored_sha256 string, feature string"
+class PackReader:
+    """Reads places of packs; where the next one lies shortly behind the last, it reads ahead."""
 
+    def __init__(self, folder: str):
+        self.folder, self.pack, self.file, self.start, self.data = folder, None, None, 0, b""
 
-def features(parts: DataFrame, trained: bytes = b"") -> DataFrame:
-    """What the stored bytes of each medium tell, chunk by chunk in bounded memory: sizes and digests of the
-    file and its samples, the CRC of the last 64 samples, and as feature the mean, deviation, steps across the
+    def read(self, pack: str, offset: int, length: int, more: int = 0) -> bytes:
+        """``length`` bytes at ``offset``; ``more`` bytes behind them will be wanted next."""
+        if pack != self.pack:
+            self.close()
+            fs, path = file_system(f"{self.folder}/{pack}")
+            self.pack, self.file, self.start, self.data = pack, fs.open_input_file(path), -1 - GAP, b""
+        if not self.start <= offset <= offset + length <= self.start + len(self.data):
+            on = 0 <= offset - self.start - len(self.data) <= GAP or self.start <= offset < self.start + len(self.data)
+            self.file.seek(offset)
+            self.start, self.data = offset, self.file.read(max(length, AHEAD if on else min(length + more, AHEAD)))
+        return self.data[offset - self.start : offset - self.start + length]
+
+    def close(self) -> None:
+        if self.file is not None:
+            self.file.close()
+
+
+FEATURES = "medium binary, payload_bytes long, payload_sha256 string, tail_crc32 long, stored_bytes long, feature string"
+
+
+def features(parts: DataFrame, folder: str, trained: bytes = b"") -> DataFrame:
+    """What the stored bytes of each medium (of ``rebuilt``) tell, chunk by chunk in bounded memory: sizes and digests
+    of the file and its samples, the CRC of the last 64 samples, and as feature the mean, deviation, steps across the
     middle level and chunk count. A chunk or a file whose digest differs from its list raises an error."""
 
     sent = parts.sparkSession.sparkContext.broadcast(trained)
 
+    def told(medium: bytes, chunks) -> tuple:
+        file, payload, size, tail, total, squares, cross, last = hashlib.sha256(), hashlib.sha256(), 0, b"", 0, 0, 0, None
+        for raw in chunks:
+            file.update(raw)
+            p = raw[max(0, WAV_HEADER - size) :]
+            size += len(raw)
+            payload.update(p)
+            tail = (tail + p[-64:])[-64:]
+            if p:
+                x = np.frombuffer(p, np.uint8)
+                total += int(x.sum(dtype=np.int64))
+                squares += int((x.astype(np.int64) ** 2).sum())
+                up = x >= 128
+                cross += int((up[1:] != up[:-1]).sum()) + int(last is not None and last != bool(up[0]))
+                last = bool(up[-1])
+        if file.digest() != medium:
+            raise ValueError(f"medium {medium.hex()} was rebuilt as {file.hexdigest()}")
+        n = size - WAV_HEADER
+        mean = total / n
+        dev = max(0.0, squares / n - mean * mean) ** 0.5
+        return medium, n, payload.hexdigest(), zlib.crc32(tail), size, f"mean={mean:.4f};dev={dev:.4f};cross={cross}"
+
     def of(batches):
         import zstandard
 
-        expand = zstandard.ZstdDecompressor(**_with(sent.value))
-        now, out = None, []
-
-        def close():
-            sha = now["file"].hexdigest()
-            if sha != now["sha"]:
-                raise ValueError(f"medium {now['sha']} was rebuilt as {sha}")
-            n = now["bytes"] - WAV_HEADER
-            mean = now["sum"] / n
-            dev = max(0.0, now["sq"] / n - mean * mean) ** 0.5
-            out.append((sha, n, now["payload"].hexdigest(), zlib.crc32(now["tail"]), now["bytes"], sha, f"mean={mean:.4f};dev={dev:.4f};cross={now['cross']};chunks={now['chunks']}"))
-
-        def batch():
-            rows = list(zip(*out, strict=True))
-            out.clear()
-            return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(rows, (pa.string(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string()), strict=True)], [f.split()[0] for f in FEATURES.split(", ")])
-
-        for b in batches:
-            for sha, seq, digest, data in zip(*(c.to_pylist() for c in b.columns), strict=True):
-                if now is None or seq == 0 or now["sha"] != sha:
-                    if now:
-                        close()
-                    now = {"sha": sha, "file": hashlib.sha256(), "payload": hashlib.sha256(), "bytes": 0, "tail": b"", "sum": 0, "sq": 0, "cross": 0, "last": None, "chunks": 0}
-                raw = expand.decompress(data)
-                if hashlib.sha256(raw).digest() != digest:
-                    raise ValueError(f"a chunk of medium {sha} is damaged")
-                now["file"].update(raw)
-                skip = max(0, WAV_HEADER - now["bytes"])
-                now["bytes"] += len(raw)
-                now["chunks"] += 1
-                p = raw[skip:]
-                now["payload"].update(p)
-                now["tail"] = (now["tail"] + p[-64:])[-64:]
-                if p:
-                    x = np.frombuffer(p, np.uint8)
-                    now["sum"] += int(x.sum(dtype=np.int64))
-                    now["sq"] += int((x.astype(np.int64) ** 2).sum())
-                    up = x >= 128
-                    now["cross"] += int((up[1:] != up[:-1]).sum()) + int(now["last"] is not None and now["last"] != bool(up[0]))
-                    now["last"] = bool(up[-1])
-            if len(out) > 2000:
-                yield batch()
-        if now:
-            close()
-        if out:
-            yield batch()
+        expand, reader = zstandard.ZstdDecompressor(**_with(sent.value)), PackReader(folder)
+
+        def chunks(parts):
+            for k, p in enumerate(parts):
+                follows = 0  # bytes of the next chunks, as far as they lie behind this one in its pack
+                while k + 1 < len(parts) and follows < AHEAD and (parts[k + 1]["pack"], parts[k + 1]["offset"]) == (p["pack"], p["offset"] + p["length"] + follows):
+                    k += 1
+                    follows += parts[k]["length"]
+                raw = expand.decompress(reader.read(p["pack"], p["offset"], p["length"], follows))
+                if hashlib.sha256(raw).digest() != p["digest"]:
+                    raise ValueError(f"chunk {p['digest'].hex()} is damaged")
+                yield raw
+
+        try:
+            for b in batches:
+                out = []
+                for row in range(b.num_rows):
+                    medium, parts = b.column(0)[row].as_py(), b.column(1)[row].as_py()
+                    out.append(told(medium, chunks(parts)))
+                    out[-1] = (*out[-1][:-1], f"{out[-1][-1]};chunks={len(parts)}")
+                if out:
+                    kinds = (pa.binary(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string())
+                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), kinds, strict=True)], [f.split()[0] for f in FEATURES.split(", ")])
+        finally:
+            reader.close()
 
     return parts.mapInArrow(lean(of), FEATURES)
 
@@ -233,8 +272,8 @@ def stored_texts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     """
     scratch = scratch or Scratch(docs.sparkSession, "media")
     rows = docs.select(F.col(id_col).cast("long").alias("id"), text_bytes(text_col).alias("b"))
-    trained = dictionary(rows)
-    stored = scratch.store(archive(rows, trained=trained), "archive")
-    single, several = rebuilt(stored)
-    read = features(single, trained).union(features(several, trained)).dropDuplicates(["media_sha256"])
-    return manifests(stored).select("id", "source_bytes", "media_sha256").join(read, "media_sha256")
+    trained, folder = dictionary(rows), scratch.path("packs")
+    stored = scratch.store(archive(rows, folder, trained=trained), "archive")
+    read = features(rebuilt(stored), folder, trained)
+    joined = manifests(stored).select("id", "source_bytes", "medium").join(read, "medium")
+    return joined.select("*", F.lower(F.hex("medium")).alias("stored_sha256")).drop("medium")

@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import lean, Scratch, small_batches, text_bytes
+from .common import file_system, lean, Scratch, small_batches, text_bytes
 
 MAGIC = b"\x1f\x8b\x08"
 #: Payloads below this size are never revisits (fixed value of the contract).
@@ -26,12 +26,6 @@ LEAST_REVISIT = 100
 RECORDS = "file string, offset long, record_type string, record_id string, target_uri string, refers_to string, payload_digest string, payload_bytes long, payload binary"
 
 
-def _fs(path: str):
-    from pyarrow import fs
-
-    return fs.FileSystem.from_uri(path)
-
-
 def _line(value: str) -> str:
     return re.sub(r"[\r\n\x00]", lambda m: f"%{ord(m[0]):02X}", value)
 
@@ -75,7 +69,7 @@ def write(pages: DataFrame, folder: str, date: str = "2024-01-01T00:00:00Z") ->
         for batch in batches:
             for page, url, data, digest, refers in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 if out is None:
-                    fs, path = _fs(name)
+                    fs, path = file_system(name)
                     fs.create_dir(path.rsplit("/", 1)[0], recursive=True)
                     out = fs.open_output_stream(path, compression=None)
                 r = record("response" if refers is None else "revisit", page, url, data, digest, len(data), refers, date)
@@ -122,7 +116,7 @@ class _Reader:
 
 def read_range(path: str, start: int, end: int):
     """(offset, header, block) of the records that start in [start, end) of a file."""
-    fs, name = _fs(path)
+    fs, name = file_system(path)
     with fs.open_input_file(name) as file:
         r = _Reader(file, start)
         while r.at < end:

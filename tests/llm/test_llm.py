@@ -173,9 +173,9 @@ def test_store_with_a_dictionary_rebuilds_media(spark):
     texts = [prose(r, 700) for _ in range(260)] + [None, ""]
     df = docs_of(spark, texts)
     rows = df.selectExpr("doc_id", "cast(coalesce(text, '') as binary) as b")
-    trained = media.dictionary(rows)
-    size = lambda s: s.selectExpr("sum(length(data))").first()[0]
-    assert trained and size(media.chunk_store(media.archive(rows, trained=trained))) < size(media.chunk_store(media.archive(rows)))
+    trained, folder = media.dictionary(rows), Scratch(spark, "media").path("packs")
+    size = lambda s: s.selectExpr("sum(length)").first()[0]
+    assert trained and size(media.chunk_store(media.archive(rows, folder, trained=trained))) < size(media.chunk_store(media.archive(rows, folder)))
     got = {x["id"]: x["payload_sha256"] for x in media.stored_texts(df).collect()}
     assert got == {i: hashlib.sha256(media.payload_of((t or "").encode())).hexdigest() for i, t in enumerate(texts)}
 
@@ -195,7 +195,8 @@ def test_media_store_round_trip(spark):
     assert got[2]["feature"] == got[7]["feature"] and got[0]["feature"] == got[1]["feature"]
     assert media.stored_texts(docs_of(spark, [])).count() == 0
     rows = docs_of(spark, texts).selectExpr("doc_id", "cast(coalesce(text, '') as binary) as b")
-    store = media.chunk_store(media.archive(rows))
+    folder = Scratch(spark, "media").path("packs")
+    store = media.chunk_store(media.archive(rows, folder))
     assert store.count() == store.select("digest").distinct().count()
     assert store.count() < sum(len(media.cuts(media.text_medium((t or "").encode()))) for t in texts)
 
