@@ -14,7 +14,9 @@ WORDS, PERCENT = 5, 80
 
 
 def toxic_out(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents whose toxicity reaches their language's threshold go; labelled documents are judged like others."""
+    """Documents whose toxicity reaches their language's threshold go; labelled documents are judged like others.
+    Null and empty texts are scored as texts without words, equal texts alike; rows without an id are judged too. All
+    columns of ``docs`` are returned, whatever their names; without labels nothing goes."""
     net = toxicity.train(docs, read_table(spark, sf_dir, "labels"))
     return toxicity.score(docs, net).where("not rejected").select(*docs.columns)
 
@@ -52,12 +54,14 @@ def repeats_out(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def test_passages_out(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents with a passage of the benchmark go."""
+    """Documents with a passage of the benchmark go, at whatever place of the text or the item. Null and empty texts,
+    and all documents where the benchmark is empty, stay; repeated rows are judged alike."""
     return decontam.clean(docs, read_table(spark, sf_dir, "benchmark"))
 
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Token pieces of all remaining documents in sequences of at most 4096 ids."""
+    """Token pieces of all remaining documents in sequences of at most 4096 ids. Null and empty texts are their end
+    id alone; repeated rows are packed each; pieces of one length go by document and start; no documents, no rows."""
     return packing.pack(docs, tokenizer_path())
 
 
@@ -68,6 +72,8 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The stages one after another over ``documents``; every result but the last is a Parquet table in the shared
+    folder, so that a lost executor repeats no earlier stage. An empty table passes through all of them."""
     scratch = Scratch(spark, "pipeline")
     docs = read_table(spark, sf_dir, "documents")
     for name, stage in STAGES[:-1]:
