@@ -51,6 +51,10 @@ class Scratch:
             path.getFileSystem(conf).delete(path, True)
             self.paths.remove(p)
 
+    def free(self, *names: str) -> None:
+        """Deletes the tables of these names, which nothing reads any more."""
+        self.drop(*({p.rsplit("/", 1)[1].rsplit("-", 1)[0] for p in self.paths} - set(names)))
+
 
 def file_system(uri: str):
     """(pyarrow's file system, path there) of a URI in the shared folder."""

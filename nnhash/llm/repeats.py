@@ -18,6 +18,7 @@ from __future__ import annotations
 
 import hashlib
 from dataclasses import dataclass
+from itertools import count
 
 import numpy as np
 import pyarrow as pa
@@ -216,16 +217,17 @@ def _batch(rows: list[tuple], kind: str) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(c, types[t]) for c, (_, t) in zip(cols, fields, strict=True)], [n for n, _ in fields])
 
 
-FOUND = "doc_id long, digest binary, of_words boolean, lo int, hi int"
+FOUND = "rid long, of_words boolean, lo int, hi int"
 POINTS = "seg long, pos int, k1 long, k2 long"
 
 
 def _refined_across_tasks(segments: DataFrame, units: dict[bool, Unit], scratch: Scratch) -> DataFrame:
-    """Rows FOUND of what repeats in segments (doc_id, digest, of_words, lo, bytes), a position in one of them at most.
+    """Rows FOUND of what repeats in segments (rid, of_words, lo, bytes), a position in one of them at most.
 
     The rounds are those of ``repeated_starts`` as joins: pairs of bucket numbers are counted with partial sums, each pair
     that several positions have becomes a bucket with a number of its own, and a join gives the number to its positions.
-    A task holds one segment and its bucket numbers. Buckets begin as equal q-grams by their 64-bit hash.
+    A task holds one segment and its bucket numbers. Buckets begin as equal q-grams by their 64-bit hash. What a round
+    has written is deleted when the next one no longer needs it.
     """
     segments = scratch.store(segments.withColumn("seg", F.monotonically_increasing_id()), "segments")
 
@@ -260,11 +262,12 @@ def _refined_across_tasks(segments: DataFrame, units: dict[bool, Unit], scratch:
     depths = {k: u.gram for k, u in units.items()}
     rows = segments.select("of_words", "bytes", "seg").mapInArrow(lean(first), POINTS)
     kinds = segments.select("seg", "of_words")
-    while True:
+    for turn in count():
         heads = rows.groupBy("k1", "k2").agg(F.count("*").alias("n")).where("n > 1").select("k1", "k2", F.monotonically_increasing_id().alias("bucket"))
         heads = scratch.store(heads, "buckets")
         numbered = rows.join(heads, ["k1", "k2"]).groupBy("seg").agg(F.collect_list(F.struct("pos", "bucket")).alias("at"))
-        numbered = scratch.store(numbered, "pointers")
+        numbered = scratch.store(numbered, f"pointers{turn % 2}")
+        scratch.free("buckets", f"pointers{1 - turn % 2}")
         if all(depths[k] == u.length for k, u in units.items()):
             break
         rows = numbered.join(kinds, "seg").select("seg", "of_words", "at").mapInArrow(lean(later(dict(depths))), POINTS)
@@ -273,14 +276,14 @@ def _refined_across_tasks(segments: DataFrame, units: dict[bool, Unit], scratch:
     def spans(batches):
         for b in batches:
             out = []
-            for doc, dg, words, lo, data, at in zip(*(b.column(k).to_pylist() for k in range(6)), strict=True):
+            for rid, words, lo, data, at in zip(*(b.column(k).to_pylist() for k in range(5)), strict=True):
                 sym, begin = units[words].symbols(data)
                 starts = np.sort(np.array([x["pos"] for x in at], np.int64))
-                out += [(doc, dg, words, a, z) for a, z in _spans(starts, units[words], len(sym), begin, lo, len(data))]
+                out += [(rid, words, a, z) for a, z in _spans(starts, units[words], len(sym), begin, lo, len(data))]
             if out:
                 yield _batch(out, FOUND)
 
-    done = segments.join(numbered, "seg").select("doc_id", "digest", "of_words", "lo", "bytes", "at")
+    done = segments.join(numbered, "seg").select("rid", "of_words", "lo", "bytes", "at")
     return done.mapInArrow(lean(spans), FOUND)
 
 
@@ -320,41 +323,46 @@ def find_repeats(docs: DataFrame, length: int | None = 400, words: int | None =
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(sizes, pa.int64()), pa.array(n_words, pa.int64()), *listed, digests], ["doc_id", "digest", "n_bytes", "n_words", "gram", "lo", "hi", "around"])
 
     base = texts.mapInArrow(lean(scan), "doc_id long, digest binary, n_bytes long, n_words long, gram array<long>, lo array<int>, hi array<int>, around array<binary>")
-    base = scratch.store(base, "anchors")
-    texts_of = base.groupBy("digest").agg(F.count("*").alias("copies"), F.min("doc_id").alias("rep"))
+    base = scratch.store(base.withColumn("rid", F.monotonically_increasing_id()), "anchors")
+    # anchors carry the number that their row has in the stored table; ids tells whose it is
+    ids = scratch.store(base.select("rid", "doc_id", "digest", "n_bytes", "n_words"), "ids")
+    texts_of = ids.groupBy("digest").agg(F.count("*").alias("copies"), F.min("rid").alias("rep"))
     copies = scratch.store(texts_of.where("copies > 1"), "copies")
     # copies of a text add nothing to what is found with one of them
-    again = base.select("doc_id", "digest").join(copies, "digest").where("doc_id <> rep").select("doc_id", "digest")
-    one = base.where("size(gram) > 0").join(again, ["doc_id", "digest"], "left_anti")
-    every = one.select("doc_id", "digest", F.explode(F.arrays_zip("gram", "lo", "hi", "around")).alias("x")).select("doc_id", "digest", "x.gram", "x.lo", "x.hi", "x.around")
+    again = ids.join(copies, "digest").where("rid <> rep").select("rid")
+    one = base.where("size(gram) > 0").join(again, "rid", "left_anti")
+    every = one.select("rid", F.explode(F.arrays_zip("gram", "lo", "hi", "around")).alias("x")).select("rid", "x.gram", "x.lo", "x.hi", "x.around")
     # counts are stored before they are joined: both sides of a join then come from exchanges, whose hot keys Spark splits
     often = scratch.store(every.groupBy("gram").agg(F.count("*").alias("n")).where("n > 1").select("gram"), "often")
     shared = scratch.store(every.join(often, "gram"), "shared")
-    classes = scratch.store(shared.groupBy("gram", "around").agg(F.count("*").alias("n"), F.min(F.struct("doc_id", "digest", "lo", "hi")).alias("one")), "classes")
+    scratch.free("anchors", "often")
+    classes = scratch.store(shared.groupBy("gram", "around").agg(F.count("*").alias("n"), F.min(F.struct("rid", "lo", "hi")).alias("one")), "classes")
     twice = scratch.store(classes.where("n > 1").select("gram", "around"), "twice")
     of_words = (F.col("gram") % 2 != 0).alias("of_words")
-    equal = shared.join(twice, ["gram", "around"]).select("doc_id", "digest", of_words, "lo", "hi")
+    equal = shared.join(twice, ["gram", "around"]).select("rid", of_words, "lo", "hi")
     several = scratch.store(classes.groupBy("gram").agg(F.count("*").alias("k")).where("k > 1").select("gram", (F.col("k") > most).alias("many")), "several")
     needed = scratch.store(classes.join(several, "gram").select("gram", "one.*", "many"), "needed")
+    scratch.free("classes")
 
     def around_of(many: bool) -> DataFrame:
-        """(doc_id, digest, b, places) of the texts that have surroundings to order."""
-        wanted = needed.where(F.col("many") == many).groupBy("doc_id", "digest").agg(F.collect_list(F.struct("gram", "lo", "hi")).alias("places"))
+        """(rid, b, gram, lo, hi) of the texts that have surroundings to order, the last three as arrays."""
+        wanted = needed.where(F.col("many") == many).groupBy("rid").agg(F.collect_list(F.struct("gram", "lo", "hi")).alias("places"))
+        wanted = wanted.join(ids.select("rid", "doc_id", "digest"), "rid")
         same = [F.col("t.digest") == F.col("p.digest"), F.col("t.doc_id").eqNullSafe(F.col("p.doc_id"))]
         least = min(u.length * 2 - 1 if u.words else u.length for u in units.values())  # bytes of a shortest window
         found = texts.where(F.length("b") >= least).alias("t").join(wanted.alias("p"), same)
-        return found.select("t.doc_id", "t.digest", "b", "places.gram", "places.lo", "places.hi")
+        return found.select("rid", "b", "places.gram", "places.lo", "places.hi")
 
-    near = "gram long, doc_id long, digest binary, lo int, bytes binary"
-    far = "doc_id long, digest binary, of_words boolean, lo int, bytes binary"
+    near = "gram long, rid long, lo int, bytes binary"
+    far = "rid long, of_words boolean, lo int, bytes binary"
 
     def surroundings(batches):
         for batch in batches:
             rows, size = [], 0
-            for doc, dg, data, *places in zip(*batch.columns, strict=True):
-                doc, dg, data = doc.as_py(), dg.as_py(), data.as_py()
+            for rid, data, *places in zip(*batch.columns, strict=True):
+                rid, data = rid.as_py(), data.as_py()
                 for g, a, b in zip(*(p.as_py() for p in places), strict=True):
-                    rows.append((g, doc, dg, a, data[a:b]))
+                    rows.append((g, rid, a, data[a:b]))
                     size += b - a
                     if size > 4 << 20:
                         yield _batch(rows, near)
@@ -364,28 +372,28 @@ def find_repeats(docs: DataFrame, length: int | None = 400, words: int | None =
 
     def segments(batches):
         for batch in batches:
-            for doc, dg, data, *places in zip(*batch.columns, strict=True):
-                doc, dg, data = doc.as_py(), dg.as_py(), data.as_py()
+            for rid, data, *places in zip(*batch.columns, strict=True):
+                rid, data = rid.as_py(), data.as_py()
                 found = list(zip(*(p.as_py() for p in places), strict=True))
                 for words in units:
                     own = sorted((a, b) for g, a, b in found if bool(g & 1) == words)
                     if own:
-                        yield _batch([(doc, dg, words, a, data[a:b]) for a, b in _runs(own)], far)
+                        yield _batch([(rid, words, a, data[a:b]) for a, b in _runs(own)], far)
 
     def order(batches):
         held, size, last = [], 0, None
 
         def done():
             found = _refine(held, units[bool(last & 1)])
-            return _batch([(None if doc[0] else doc[1], doc[2], bool(last & 1), lo, hi) for doc, lo, hi in found], FOUND)
+            return _batch([(rid, bool(last & 1), lo, hi) for rid, lo, hi in found], FOUND)
 
         for batch in batches:
-            for g, doc, dg, lo, data in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+            for g, rid, lo, data in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 if last is not None and g != last and (size >= batch_bytes or (g ^ last) & 1):  # a q-gram's surroundings stay together
                     yield done()
                     held, size = [], 0
                 last = g
-                held.append(((doc is None, doc or 0, dg), lo, data))
+                held.append((rid, lo, data))
                 size += len(data)
         if held:
             yield done()
@@ -395,11 +403,14 @@ def find_repeats(docs: DataFrame, length: int | None = 400, words: int | None =
     if several.where("many").limit(1).count():
         wide = around_of(True).mapInArrow(lean(segments), far)
         refined = refined.unionByName(scratch.store(_refined_across_tasks(wide, units, scratch), "across"))
-    documents = base.select("doc_id", "digest", "n_bytes", "n_words").join(copies.select("digest", "copies"), "digest", "left")
+        scratch.free("segments", "pointers0", "pointers1")
+    documents = ids.join(copies.select("digest", "copies"), "digest", "left")
     documents = documents.select("doc_id", "digest", "n_bytes", "n_words", F.col("copies").isNotNull().alias("copied"))
     parts = equal.unionByName(refined)
-    spans = parts.join(copies, "digest", "left_anti").groupBy("doc_id", "digest").agg(F.collect_set(F.struct("of_words", "lo", "hi")).alias("parts"))
-    return documents, scratch.store(spans, "spans")
+    spans = parts.groupBy("rid").agg(F.collect_set(F.struct("of_words", "lo", "hi")).alias("parts")).join(ids, "rid").join(copies, "digest", "left_anti")
+    spans = scratch.store(spans.select("doc_id", "digest", "parts"), "spans")
+    scratch.free("shared", "twice", "several", "needed", "refined", "across")
+    return documents, spans
 
 
 def _runs(parts: list[tuple[int, int]]) -> list[tuple[int, int]]:
