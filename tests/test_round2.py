@@ -2,8 +2,10 @@
 
 import duckdb
 import pyarrow as pa
+import pytest
 
 from nnhash import queries as core
+from tools.verify import as_table, plain
 
 
 def test_letter_shares_round_as_sql_does(spark, tmp_path):
@@ -14,3 +16,16 @@ def test_letter_shares_round_as_sql_does(spark, tmp_path):
     db = duckdb.connect()
     db.sql(f"CREATE VIEW documents AS SELECT * FROM '{tmp_path}/documents.parquet/*.parquet'")
     assert core.letters_features(spark, str(tmp_path)).collect()[0]["vec"] == db.sql(core.SQL["letters_features"]).fetchall()[0][1]
+
+
+GRIDS = ["lsh_success_curve"]
+
+
+@pytest.mark.parametrize("name", GRIDS)
+def test_grids_read_a_table(spark, sf, name):
+    got = core.QUERIES[name](spark, sf)
+    assert got.inputFiles()
+    db = duckdb.connect()
+    for t in ("embeddings", "lineitem"):
+        db.sql(f"CREATE VIEW {t} AS SELECT * FROM '{sf}/{t}.parquet'")
+    assert plain(got.toArrow()) == plain(as_table(db.sql(core.SQL[name])))
