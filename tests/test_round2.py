@@ -18,7 +18,7 @@ def test_letter_shares_round_as_sql_does(spark, tmp_path):
     assert core.letters_features(spark, str(tmp_path)).collect()[0]["vec"] == db.sql(core.SQL["letters_features"]).fetchall()[0][1]
 
 
-GRIDS = ["lsh_success_curve", "tables_needed_grid", "check_bound_grid", "code_bounds_grid", "family_targets_grid"]
+GRIDS = ["lsh_success_curve", "tables_needed_grid", "check_bound_grid", "code_bounds_grid", "family_targets_grid", "code_width_grid"]
 
 
 @pytest.mark.parametrize("name", GRIDS)
