@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 
 from nnhash import queries as core
 from nnhash.operators import collide, families, metrics
-from nnhash.operators.exact import exact_knn, ranked
+from nnhash.operators.exact import exact_knn, exact_knn_once, ranked
 from nnhash.operators.index import Index, build_index
 from nnhash.operators.search import candidates, coded_objects, collisions, search, verify
 from tools.verify import as_table, plain
@@ -69,3 +69,22 @@ def test_search_exchanges_no_candidates(spark):
     q = o.where("id % 7 = 0").select(F.col("id").alias("qid"), F.col("vec").alias("qvec"))
     plan = search(i, o, q, 6)._jdf.queryExecution().optimizedPlan().toString()
     assert "Join" not in plan and "qids" not in plan
+
+
+@pytest.mark.parametrize("binary", [True, False])
+def test_tally_equals_measures_of_collisions(spark, binary, monkeypatch):
+    monkeypatch.setattr(collide, "CELLS", 1 << 12)
+    o = _points(spark)
+    f = families.random_planes(np.zeros(3), 12) if binary else families.PStableFamily.draw(3, 12, 2.0)
+    i = build_index(o, f, families.draw_layout(12, 3, 5), None, None if binary else 64)
+    q = o.where("id % 7 = 0").select((F.col("id") + 10000).alias("qid"), F.col("vec").alias("qvec"))
+    truth = exact_knn(o, q, 8)
+    rows = lambda df: sorted(tuple(r) for r in df.collect())
+    assert rows(exact_knn_once(collide.distinct_vectors(o, 8), q, 8)) == rows(truth)
+    for probes in (1, 3):
+        hits = collisions(i, q, probes)
+        for coded in (coded_objects(i, o, 100), collide.with_rows(i.rows, o)):
+            facts = collide.tally(i, coded, q, truth, probes)
+            for k in (3, 8):
+                assert np.allclose(rows(metrics.tally_curve(facts, q.count(), k, i.n, 5)), rows(metrics.table_curve(hits, truth, k, i.n, 5)))
+                assert np.allclose(rows(metrics.tally_report(facts, truth, k, i.n)), rows(metrics.precision_report(hits, truth, k, i.n)))
