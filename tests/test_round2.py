@@ -88,3 +88,9 @@ def test_tally_equals_measures_of_collisions(spark, binary, monkeypatch):
             for k in (3, 8):
                 assert np.allclose(rows(metrics.tally_curve(facts, q.count(), k, i.n, 5)), rows(metrics.table_curve(hits, truth, k, i.n, 5)))
                 assert np.allclose(rows(metrics.tally_report(facts, truth, k, i.n)), rows(metrics.precision_report(hits, truth, k, i.n)))
+
+
+def test_flagship_stores_no_copies(spark, sf, monkeypatch):
+    """Before, the vectors and all index rows were written to the shared folder first."""
+    monkeypatch.setattr(core, "scratch_path", lambda *_: 1 / 0)
+    assert core.flagship(spark, sf).columns == ["qid", "id", "dist", "rank"]
