@@ -60,3 +60,25 @@ def test_buckets_of_unlike_size_are_searched_fast():
         want = np.sort(far)[:10]
         assert np.allclose(np.sort(d[q == i]), want)
     assert took < 6
+
+
+def test_embedding_candidates_are_not_held(spark, monkeypatch):
+    """Before, a task held ``count`` candidates of all queries at once, the more the larger the table."""
+    from nnhash.operators import embedding
+    from nnhash.operators.embedding import QuerySensitiveEmbedding
+
+    r = np.random.Generator(np.random.PCG64(6))
+    x = r.normal(size=(3000, 5)) ** 3
+    x[:50] = x[0]  # ties go by id
+    model = QuerySensitiveEmbedding(x[100:104], [(0, -1), (1, 2), (3, -1)], [(-9e9, 9e9), (-9e9, 9e9), (0.0, 3.0)], [1.0, 0.5, 2.0])
+    objects = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "id long, vec array<double>")
+    asked = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x[:9])], "qid long, qvec array<double>")
+    monkeypatch.setattr(embedding, "ASKED", 4)
+    got = model.candidates(objects, asked, 300).orderBy("qid", "rank").toPandas()
+    e = model.embed(x)
+    w = model.query_weights(e)
+    for i in range(9):
+        d = np.abs(e - e[i]) @ w[i]
+        want = np.lexsort((np.arange(len(x)), np.round(d, 9)))[:300]
+        assert got[got.qid == i].id.tolist() == want.tolist()
+    assert model.candidates(objects, asked, 5000).count() == 9 * 3000
