@@ -82,3 +82,17 @@ def test_embedding_candidates_are_not_held(spark, monkeypatch):
         want = np.lexsort((np.arange(len(x)), np.round(d, 9)))[:300]
         assert got[got.qid == i].id.tolist() == want.tolist()
     assert model.candidates(objects, asked, 5000).count() == 9 * 3000
+
+
+def test_words_of_a_table_are_made_once():
+    """Before, each batch sorted the queries of every table and made their words again."""
+    r = np.random.Generator(np.random.PCG64(7))
+    buckets, bucket = np.sort(r.integers(0, 9, 300)), r.integers(0, 12, 80)
+    places = r.permutation(300).astype(np.int32)
+    part = collide.Part(0, 300, [(buckets, places)])
+    known = part.bits(0)
+    for rows in (slice(0, 50), slice(50, 80)):
+        n, _, words = part.meet(0, np.arange(80)[rows], bucket[rows], known)
+        want = np.zeros((len(n), 300), bool)
+        want[:, places] = bucket[rows][:, None] == buckets[None]
+        assert (part.spell(words) == want).all() and (n == want.sum(1)).all()
